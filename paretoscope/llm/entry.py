@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import quality_rules, sql
+from . import mixing, quality_rules, sql
 
-QUERIES = {"op3_quality_rules": quality_rules.op3}
+QUERIES = {"op3_quality_rules": quality_rules.op3, "op9_mixing": mixing.op9}
 
 
 def queries():

@@ -47,12 +47,16 @@ def materialize(df: DataFrame, name: str, sort_within: list[str] | None = None)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def _plain(uri: str) -> str:
+    return "/" + uri.removeprefix("file:").lstrip("/") if uri.startswith(("file:", "/")) else uri
+
+
 def discard(*tables: DataFrame) -> None:
     """Deletes tables made by materialize() once no later plan reads them."""
     for df in tables:
         spark = df.sparkSession
         for folder in {f.rpartition("/")[0] for f in df.inputFiles()}:
-            if not folder.replace("file:///", "file:/").startswith(shared_dir(spark).replace("file:///", "file:/")):
+            if not _plain(folder).startswith(_plain(shared_dir(spark)) + "/"):
                 raise ValueError(f"not a scratch table: {folder}")
             path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(folder)
             path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
