@@ -2,9 +2,9 @@
 
 from __future__ import annotations
 
-from . import mixing, quality_rules, sql
+from . import media, mixing, packing, quality_rules, sql, warc
 
-QUERIES = {"op3_quality_rules": quality_rules.op3, "op9_mixing": mixing.op9}
+QUERIES = {"op3_quality_rules": quality_rules.op3, "op5_packing": packing.op5, "op6_media": media.op6, "op7_warc": warc.op7, "op9_mixing": mixing.op9}
 
 
 def queries():
