@@ -1,8 +1,8 @@
 """Removal of repeated passages by two-stage suffix sorting.
 
 Every byte covered by a string of `LENGTH` bytes that also starts anywhere else is removed. A string's key is the least hash
-of the grams in it, so equal strings have equal keys. Runs of starts with one key are short; only keys seen at two places
-matter. Their runs, with the text that their strings need, are dealt by key. Each task sorts its starts as suffixes, cut at
+of the grams in it, so equal strings have equal keys. Neighbouring starts share the gram and make a run; only keys seen at
+two places matter. Their runs, with the text that their strings need, are dealt by key. Each task sorts its starts as suffixes, cut at
 `LENGTH` bytes, in two stages: suffixes smaller than their successors are sorted directly, the others are induced from them by
 scanning buckets of first bytes in order. Adjacent common prefixes of `LENGTH` bytes then mark repeated starts.
 
@@ -33,8 +33,8 @@ from .session import discard, materialize, table
 
 LENGTH = 400
 GRAM = 100
-#: Starts in a run, runs in one part of a key, bytes of starts that are sorted together, bytes of text handled at once.
-RUN, BLOCK, SORTED, SLICE = 512, 512, 120_000, 2_000_000
+#: Runs in one part of a key, starts that are sorted together, bytes of text handled at once.
+BLOCK, SORTED, SLICE = 512, 120_000, 2_000_000
 #: Longest way from a suffix to the next smaller-than-successor one for which it is induced.
 CHAIN = 32
 FILTER_BITS = 1 << 22
@@ -58,12 +58,19 @@ def gram_hashes(data: np.ndarray, gram: int = GRAM) -> np.ndarray:
         size, scale = size * 2, scale * scale + np.uint64(2)
 
 
-def window_minima(values: np.ndarray, width: int) -> np.ndarray:
+def window_minima(values: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray]:
+    """The least value of each window and where it stands first."""
+    place = np.arange(len(values), dtype=np.int32)
+
+    def joined(step: int) -> tuple[np.ndarray, np.ndarray]:
+        later = values[step:] < values[:-step]
+        return np.where(later, values[step:], values[:-step]), np.where(later, place[step:], place[:-step])
+
     size = 1
     while size * 2 <= width:
-        values = np.minimum(values[:-size], values[size:])
+        values, place = joined(size)
         size *= 2
-    return values if size == width else np.minimum(values[: len(values) - (width - size)], values[width - size :])
+    return joined(width - size) if size < width else (values, place)
 
 
 def key_runs(data: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, ...]:
@@ -71,18 +78,14 @@ def key_runs(data: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, ...]:
     none = np.zeros(0, np.int64)
     if len(data) < LENGTH or not (sizes >= LENGTH).any():
         return none, none.astype(np.uint64), none, none
-    least = window_minima(gram_hashes(data), LENGTH - GRAM + 1)
+    least, where = window_minima(gram_hashes(data), LENGTH - GRAM + 1)
     n = np.maximum(sizes - LENGTH + 1, 0)
     first = np.cumsum(sizes) - sizes
     text, at = np.repeat(np.arange(len(sizes)), n), _ranges(first, n)
-    key, start = least[at], at - first[text]
-    new = np.append(True, (key[1:] != key[:-1]) | (text[1:] != text[:-1]))
-    begin = np.nonzero(new)[0]
-    long = np.diff(np.append(begin, len(key)))
-    pieces = -(-long // RUN)
-    begin = np.repeat(begin, pieces) + _ranges(np.zeros(len(pieces), np.int64), pieces) * RUN
-    end = np.append(begin[1:], len(key)) - 1
-    return text[begin], key[begin], start[begin], start[end]
+    start, where = at - first[text], where[at]
+    begin = np.nonzero(np.append(True, (where[1:] != where[:-1]) | (text[1:] != text[:-1])))[0]
+    end = np.append(begin[1:], len(at)) - 1
+    return text[begin], least[at[begin]], start[begin], start[end]
 
 
 def bytes_of(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
