@@ -16,7 +16,8 @@ A document's set holds its distinct shingles of five words, as 64-bit hashes. Th
    one component, since a link there joins nothing new. Remaining pairs are verified on whole sets.
 5. Components of all links are labelled again by alternating minimum labels.
 
-Blocks of more than `BLOCK` classes are split, and each pair of parts is one task's work, so no task grows with a block.
+Blocks are split into parts of about `BLOCK` classes; pairs of parts are dealt to tasks, so no task grows with a block. A
+block's largest component isn't paired with itself.
 
 Defined cases: null, empty and blank texts have an empty set and are linked with nothing, each a component of its own; fewer
 than five words are one shingle; repeated rows are equal documents; an empty table gives an empty result; texts of any length
@@ -357,6 +358,24 @@ def _joined(parts: list[pa.RecordBatch]) -> pa.RecordBatch:
     return parts[0] if len(parts) == 1 else pa.Table.from_batches(parts).combine_chunks().to_batches()[0]
 
 
+def block_parts(told: DataFrame) -> DataFrame:
+    """The rows of blocks with several components, dealt to pairs of parts: token, part_a, part_b, part and told's columns.
+
+    A block's largest component needs no comparison within itself: its rows (parts 0, 1, ...) meet only the others' (parts
+    -1, -2, ...), and these meet each other.
+    """
+    sizes = told.groupBy("token", "comp").agg(F.count("*").alias("c"))
+    facts = sizes.groupBy("token").agg(F.max(F.struct("c", "comp")).alias("m"), F.sum("c").alias("n"), F.count("*").alias("comps")).where("comps > 1")
+    parts = lambda x: F.ceil(x / BLOCK).cast("int")
+    split = facts.select("token", F.col("m.comp").alias("__main"), parts(F.col("m.c")).alias("__p"), parts(F.col("n") - F.col("m.c")).alias("__q"))
+    main = F.col("comp") == F.col("__main")
+    spot = F.xxhash64("fp")
+    own = told.join(split, "token").withColumn("part", F.when(main, F.pmod(spot, F.col("__p"))).otherwise(-1 - F.pmod(spot, F.col("__q"))).cast("int"))
+    others = F.sequence(-F.col("__q"), F.lit(-1))
+    met = own.withColumn("__o", F.explode(F.when(F.col("part") >= 0, others).otherwise(F.concat(others, F.sequence(F.lit(0), F.col("__p") - 1)))))
+    return met.select("token", F.least("part", "__o").alias("part_a"), F.greatest("part", "__o").alias("part_b"), "part", "fp", "comp", "n", "sig")
+
+
 def similar_components(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, class_id, component_id. class_id is the smallest doc_id with the same set."""
     base = materialize(describe(docs), "sets")
@@ -377,10 +396,7 @@ def similar_components(docs: DataFrame) -> DataFrame:
     label = components(links)
     facts = classes.select("fp", "n", "sig").join(label.withColumnRenamed("node", "fp"), "fp", "left").withColumn("comp", F.coalesce("label", "fp")).drop("label")
     told = materialize(member.select("token", "fp").join(facts, "fp"), "told")
-    mixed = told.groupBy("token").agg(F.min("comp").alias("__c"), F.max("comp").alias("__d"), F.count("*").alias("__n")).where("__c < __d").select("token", F.ceil(F.col("__n") / BLOCK).cast("int").alias("parts"))
-    open_blocks = told.join(mixed, "token").withColumn("part", F.pmod(F.xxhash64("fp"), F.col("parts")).cast("int"))
-    other = F.explode(F.sequence(F.lit(0), F.col("parts") - 1))
-    paired = open_blocks.withColumn("__o", other).select("token", F.least("part", "__o").alias("part_a"), F.greatest("part", "__o").alias("part_b"), "part", "fp", "comp", "n", "sig")
+    paired = block_parts(told)
     dealt = paired.repartition(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), "token", "part_a", "part_b").sortWithinPartitions("token", "part_a", "part_b")
     across = materialize(tree_pairs(dealt).distinct(), "tree-pairs")
     more = materialize(verified(across, sets), "tree-links")
