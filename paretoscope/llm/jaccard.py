@@ -34,7 +34,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .packing import slices
+from .packing import plain_texts, slices
 from .session import discard, materialize, table
 
 SHINGLE = 5
@@ -81,7 +81,7 @@ def word_hashes(words: pa.Array) -> np.ndarray:
 
 def shingle_sets(texts: pa.Array, width: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
     """Sorted distinct shingle hashes of all texts one after another, and each text's number of them."""
-    split = pc.ascii_split_whitespace(pc.ascii_lower(pc.fill_null(texts.cast(pa.large_string()), "")))
+    split = pc.ascii_split_whitespace(pc.ascii_lower(plain_texts(texts)))
     flat = split.flatten()
     row = np.repeat(np.arange(len(texts)), pc.list_value_length(split).to_numpy(zero_copy_only=False))
     real = pc.not_equal(pc.binary_length(flat), 0).to_numpy(zero_copy_only=False)

@@ -23,7 +23,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .packing import slices
+from .packing import plain_texts, slices
 from .session import table
 
 UNKNOWN = "und"
@@ -200,7 +200,7 @@ def predict(docs: DataFrame, learned: tuple[ByteGru, list[str]] | None) -> DataF
                 if learned is None or not letters.any():
                     yield _answers(batch, [UNKNOWN] * batch.num_rows, np.zeros(batch.num_rows))
                     continue
-                split = pc.ascii_split_whitespace(pc.utf8_lower(pc.fill_null(text, "")))
+                split = pc.ascii_split_whitespace(pc.utf8_lower(plain_texts(text)))
                 flat = split.flatten().dictionary_encode()
                 row = np.repeat(np.arange(batch.num_rows), pc.list_value_length(split).to_numpy(zero_copy_only=False))
                 distinct = flat.dictionary.cast(pa.large_binary()).to_pylist()

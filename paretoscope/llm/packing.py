@@ -13,7 +13,9 @@ result; texts of any length are tokenized whole; other columns are ignored.
 
 from __future__ import annotations
 
+import functools
 import heapq
+import os
 import zlib
 from collections.abc import Iterator
 
@@ -29,43 +31,50 @@ from .session import materialize, table
 MAX_LEN = 2048
 END_ID = 0
 #: Words whose ids a worker keeps.
-KEPT_WORDS = 400_000
+KEPT_WORDS = 300_000
 #: Characters of text handled at once.
-SLICE_CHARS = 4_000_000
+SLICE_CHARS = 2_000_000
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
 class WordTokenizer:
-    """Ids of whole texts, tokenized word by word: the vocabulary never joins across white space."""
+    """Ids of whole texts, tokenized word by word: the vocabulary never joins across white space, nor a letter and a comma
+    or full stop. Ids of seen words are kept, up to a bound."""
 
     def __init__(self, path: str):
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
         from tokenizers import Tokenizer
 
         self.own = Tokenizer.from_file(path)
+        self._forget()
+
+    def _forget(self) -> None:
         self.seen: dict[str, int] = {}
-        self.lengths, self.starts, self.flat, self.size = [], [], [], 0
+        self.starts, self.lengths, self.flat = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, "<u4")
 
     def of_words(self, words: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """For distinct words: the start and number of each one's ids in the third array."""
         new = [w for w in words if w not in self.seen]
         if len(self.seen) + len(new) > KEPT_WORDS and self.seen:
-            self.seen, self.lengths, self.starts, self.flat, self.size = {}, [], [], [], 0
+            self._forget()
             new = words
-        for i in range(0, len(new), 50_000):
-            part = new[i : i + 50_000]
-            for w, e in zip(part, self.own.encode_batch(part, add_special_tokens=False), strict=True):
-                ids = e.ids
-                self.seen[w] = len(self.lengths)
-                self.lengths.append(len(ids))
-                self.starts.append(self.size)
-                self.flat.extend(ids)
-                self.size += len(ids)
-        at = np.fromiter((self.seen[w] for w in words), np.int64, len(words))
-        return np.array(self.starts, np.int64)[at], np.array(self.lengths, np.int64)[at], np.array(self.flat, "<u4")
+        lengths, flat = [], []
+        for i in range(0, len(new), 4096):
+            for e in self.own.encode_batch(new[i : i + 4096], add_special_tokens=False):
+                lengths.append(len(ids := e.ids))
+                flat.extend(ids)
+        if new:
+            self.seen.update(zip(new, range(len(self.starts), len(self.starts) + len(new)), strict=True))
+            n = np.array(lengths, np.int64)
+            self.starts = np.concatenate([self.starts, len(self.flat) + np.cumsum(n) - n])
+            self.lengths, self.flat = np.concatenate([self.lengths, n]), np.concatenate([self.flat, np.array(flat, "<u4")])
+        at = np.fromiter(map(self.seen.__getitem__, words), np.int64, len(words))
+        return self.starts[at], self.lengths[at], self.flat
 
     def of_texts(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """All ids of the texts one after another, and each text's number of them; END_ID ends each."""
-        split = pc.ascii_split_whitespace(pc.fill_null(texts.cast(pa.large_string()), ""))
+        plain = pc.ascii_lower(plain_texts(texts))  # as the vocabulary does
+        split = pc.ascii_split_whitespace(pc.replace_substring_regex(plain, "([a-z])([.,])", r"\1 \2"))
         words = split.flatten().dictionary_encode()
         per_text = pc.list_value_length(split).to_numpy(zero_copy_only=False).astype(np.int64)
         codes = words.indices.to_numpy(zero_copy_only=False).astype(np.int64)
@@ -81,11 +90,17 @@ class WordTokenizer:
         return ids, per
 
 
+@functools.lru_cache(1)
+def tokenizer_of(path: str) -> WordTokenizer:
+    """One for all tasks of a worker."""
+    return WordTokenizer(path)
+
+
 def pieces(docs: DataFrame, tokenizer: str, max_len: int = MAX_LEN, keep_ids: bool = False) -> DataFrame:
     """A row a piece: doc_id, piece, start, length, ids_crc32, and ids if asked for."""
 
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own = WordTokenizer(tokenizer)
+        own = tokenizer_of(tokenizer)
         for whole in batches:
             for batch in slices(whole, "text"):
                 ids, per = own.of_texts(batch.column("text"))
@@ -107,6 +122,11 @@ def pieces(docs: DataFrame, tokenizer: str, max_len: int = MAX_LEN, keep_ids: bo
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(cut, PIECES + ", ids array<int>" * keep_ids)
 
 
+def plain_texts(texts: pa.Array) -> pa.Array:
+    """Strings with 64-bit offsets from 0 and no nulls. The copy matters: ascii_lower misreads offsets that begin elsewhere."""
+    return pc.fill_null(texts.cast(pa.large_string()), "").take(pa.array(np.arange(len(texts))))
+
+
 def slices(batch: pa.RecordBatch, text: str, chars: int = SLICE_CHARS) -> Iterator[pa.RecordBatch]:
     """Parts of a batch with about so many characters of text each; one row at least."""
     size = np.cumsum(pc.fill_null(pc.binary_length(batch.column(text)), 0).to_numpy(zero_copy_only=False))

@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .jaccard import _ranges, groups, mix
-from .packing import slices
+from .packing import plain_texts, slices
 from .session import discard, materialize, table
 
 LENGTH = 400
@@ -89,7 +89,7 @@ def key_runs(data: np.ndarray, sizes: np.ndarray) -> tuple[np.ndarray, ...]:
 
 
 def bytes_of(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    plain = pc.fill_null(texts.cast(pa.large_string()), "")
+    plain = plain_texts(texts)
     sizes = pc.binary_length(plain).to_numpy(zero_copy_only=False).astype(np.int64)
     offsets = np.frombuffer(plain.buffers()[1], np.int64)[plain.offset : plain.offset + len(plain) + 1]
     return np.frombuffer(plain.buffers()[2] or b"", np.uint8)[offsets[0] : offsets[-1]], sizes

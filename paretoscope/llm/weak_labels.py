@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .jaccard import word_hashes
-from .packing import slices
+from .packing import plain_texts, slices
 from .session import materialize, table
 
 #: Heuristics in the order of their votes; each has a share of something and two limits: good and bad.
@@ -73,7 +73,7 @@ class Reader:
 
     def read(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
         """Shares (rows by rules), and features as rows, buckets and weights, and number of words."""
-        split = pc.ascii_split_whitespace(pc.fill_null(texts.cast(pa.large_string()), ""))
+        split = pc.ascii_split_whitespace(plain_texts(texts))
         flat = split.flatten()
         row = np.repeat(np.arange(len(texts)), pc.list_value_length(split).to_numpy(zero_copy_only=False))
         real = pc.not_equal(pc.binary_length(flat), 0)
