@@ -31,7 +31,7 @@ from .session import materialize, table
 MAX_LEN = 2048
 END_ID = 0
 #: Words whose ids a worker keeps.
-KEPT_WORDS = 300_000
+KEPT_WORDS = 800_000
 #: Characters of text handled at once.
 SLICE_CHARS = 2_000_000
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
@@ -58,16 +58,17 @@ class WordTokenizer:
         if len(self.seen) + len(new) > KEPT_WORDS and self.seen:
             self._forget()
             new = words
-        lengths, flat = [], []
         for i in range(0, len(new), 4096):
-            for e in self.own.encode_batch(new[i : i + 4096], add_special_tokens=False):
-                lengths.append(len(ids := e.ids))
-                flat.extend(ids)
-        if new:
-            self.seen.update(zip(new, range(len(self.starts), len(self.starts) + len(new)), strict=True))
-            n = np.array(lengths, np.int64)
+            part = new[i : i + 4096]
+            found = self.own.encode(" ".join(part), add_special_tokens=False)
+            # tokens belong to the word that their first character is in
+            size = np.fromiter(map(len, part), np.int64, len(part)) + 1
+            begins = np.cumsum(size) - size
+            owner = np.searchsorted(begins, np.array(found.offsets, np.int64).reshape(-1, 2)[:, 0], "right") - 1
+            n = np.bincount(owner, minlength=len(part))
+            self.seen.update(zip(part, range(len(self.starts), len(self.starts) + len(part)), strict=True))
             self.starts = np.concatenate([self.starts, len(self.flat) + np.cumsum(n) - n])
-            self.lengths, self.flat = np.concatenate([self.lengths, n]), np.concatenate([self.flat, np.array(flat, "<u4")])
+            self.lengths, self.flat = np.concatenate([self.lengths, n]), np.concatenate([self.flat, np.array(found.ids, "<u4")])
         at = np.fromiter(map(self.seen.__getitem__, words), np.int64, len(words))
         return self.starts[at], self.lengths[at], self.flat
 
