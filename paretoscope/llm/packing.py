@@ -33,7 +33,7 @@ END_ID = 0
 #: Words whose ids a worker keeps.
 KEPT_WORDS = 800_000
 #: Characters of text handled at once.
-SLICE_CHARS = 2_000_000
+SLICE_CHARS = 1_000_000
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 

@@ -34,7 +34,7 @@ from .session import discard, materialize, table
 LENGTH = 400
 GRAM = 100
 #: Runs in one part of a key, starts that are sorted together, bytes of text handled at once.
-BLOCK, SORTED, SLICE = 512, 120_000, 2_000_000
+BLOCK, SORTED, SLICE = 512, 60_000, 500_000
 #: Longest way from a suffix to the next smaller-than-successor one for which it is induced.
 CHAIN = 32
 FILTER_BITS = 1 << 22
