@@ -3,13 +3,13 @@
 A document's set holds its distinct shingles of five words, as 64-bit hashes. The join is exact for similarity of at least
 `num / den`. Its stages, none of which gathers pairs of a group of copies:
 
-1. One pass over the texts gives each document its set's size, a 128-bit fingerprint of the set, a bitmap signature and its
-   shingles that come first in hash order. Equal sets are one class from here on.
-2. Blocks. Two similar sets share one of the first n - ceil(s n) + 1 shingles of each in any common order. The order puts
-   shingles that many documents have last (a list of fixed size, by exact counts); the rest go by hash. Each of these
-   shingles that several classes share makes a block.
-3. Stars. In each block, every class is compared with one leader of the block; links are verified on whole sets, and their
-   components labelled.
+1. One pass over the texts gives each document its set's size, a 128-bit fingerprint of the set and a bitmap signature, and
+   counts shingles that repeat. Equal sets are one class from here on.
+2. Blocks. Two similar sets share one of the first n - ceil(s n) + 1 shingles of each in any common order, whatever it is.
+   The order puts shingles that many documents have last, so that blocks stay small: those of a list of fixed size, by their
+   counts over all texts; the rest go by hash. Each of these first shingles that several classes share makes a block.
+3. Stars. In each block, every class is compared with one leader of the block, by signatures and then on whole sets; the
+   links' components are labelled.
 4. Trees. In each block whose classes are still of several components, a signature tree is built: leaves are classes in
    the order of size and signature, nodes hold the OR of bitmaps, the range of sizes, the largest number of shingles that share bits, and their component if
    it is one. A dual traversal from the root drops node pairs whose largest possible overlap is too small, and those within
@@ -40,9 +40,9 @@ from .session import discard, materialize, table
 SHINGLE = 5
 NUM, DEN = 80, 100
 #: Bits of a signature, in 64-bit words.
-SIG_WORDS = 8
-#: Shingles put last in the order: at most so many, each the prefix of at least so many documents. The list's size is fixed.
-COMMON, COMMON_LEAST = 200_000, 12
+SIG_WORDS = 16
+#: Shingles put last in the order: at most so many (a fixed size), by counts of those that repeat within so many shingles.
+COMMON, COUNTED = 400_000, 2_000_000
 #: Classes in one part of a block, leaves under a tree's lowest nodes, children of a node.
 BLOCK, LEAF, FAN = 512, 8, 8
 #: Bits of the filter for documents whose sets are fetched; a fixed size.
@@ -130,10 +130,23 @@ def _lists(values: np.ndarray, n: np.ndarray) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(n)), pa.int32()), pa.array(values.view(np.int64)))
 
 
+DESCRIBED = "doc_id long, n long, fp long, fp2 long, sig binary, tokens array<long>, times array<long>"
+
+
 def describe(docs: DataFrame) -> DataFrame:
-    """doc_id, n, fp, fp2, sig and lead: the set's size, fingerprint, signature and first shingles in hash order."""
+    """doc_id, n, fp, fp2, sig: the set's size, fingerprint and signature. Rows with tokens instead hold shingles that
+    repeat within COUNTED shingles of a task, and how often."""
+    names = ["doc_id", "n", "fp", "fp2", "sig", "tokens", "times"]
+
+    def counted(parts: list[np.ndarray]) -> pa.RecordBatch:
+        tokens, times = np.unique(np.concatenate(parts), return_counts=True)
+        many = times > 1
+        one = np.array([many.sum()])
+        nothing = [pa.nulls(1, k) for k in (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary())]
+        return pa.RecordBatch.from_arrays([*nothing, _lists(tokens[many], one), _lists(times[many], one)], names)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, size = [], 0
         for whole in batches:
             for batch in slices(whole, "text"):
                 tokens, n = shingle_sets(batch.column("text"))
@@ -141,15 +154,35 @@ def describe(docs: DataFrame) -> DataFrame:
                 some = n > 0
                 if some.any():
                     fp[some], fp2[some] = (np.add.reduceat(mix(tokens + np.uint64(k)), first[some]) for k in (1, 2))
-                p = prefix_length(n)
-                sig = _signatures(tokens, n)
-                raw = pa.FixedSizeBinaryArray.from_buffers(pa.binary(8 * SIG_WORDS), len(n), [None, pa.py_buffer(sig.tobytes())]).cast(pa.binary())
-                yield pa.RecordBatch.from_arrays(
-                    [batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(fp.view(np.int64)), pa.array(fp2.view(np.int64)), raw, _lists(tokens[_ranges(first, p)], p)],
-                    ["doc_id", "n", "fp", "fp2", "sig", "lead"],
-                )
+                raw = pa.FixedSizeBinaryArray.from_buffers(pa.binary(8 * SIG_WORDS), len(n), [None, pa.py_buffer(_signatures(tokens, n).tobytes())]).cast(pa.binary())
+                none = pa.nulls(len(n), pa.list_(pa.int64()))
+                yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(fp.view(np.int64)), pa.array(fp2.view(np.int64)), raw, none, none], names)
+                held, size = [*held, tokens], size + len(tokens)
+                if size >= COUNTED:
+                    yield counted(held)
+                    held, size = [], 0
+        if held:
+            yield counted(held)
+
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, DESCRIBED)
+
+
+def plausible(pairs: DataFrame, classes: DataFrame) -> DataFrame:
+    """The pairs (a, b) that signatures and sizes don't rule out."""
+    x, y = (classes.select(F.col("fp").alias(k), F.col("n").alias(f"n{k}"), F.col("sig").alias(f"s{k}")) for k in "ab")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            levels = []
+            for k in "ab":
+                n = batch.column(f"n{k}").to_numpy(zero_copy_only=False)
+                sig = np.frombuffer(b"".join(batch.column(f"s{k}").to_pylist()), np.uint64).reshape(-1, SIG_WORDS)
+                levels.append((sig, n, n, n - np.bitwise_count(sig).sum(1).astype(np.int64)))
+            at = np.arange(batch.num_rows)
+            apart = [(*v, at, at + 1) for v in levels]
+            yield batch.filter(pa.array(possible(apart[0], at, apart[1], at))).select(["a", "b"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n long, fp long, fp2 long, sig binary, lead array<long>")
+    return pairs.join(x, "a").join(y, "b").select("a", "b", "na", "nb", "sa", "sb").mapInArrow(run, "a long, b long")
 
 
 def block_tokens(docs: DataFrame, common: np.ndarray) -> DataFrame:
@@ -359,7 +392,7 @@ def _joined(parts: list[pa.RecordBatch]) -> pa.RecordBatch:
 
 
 def block_parts(told: DataFrame) -> DataFrame:
-    """The rows of blocks with several components, dealt to pairs of parts: token, part_a, part_b, part and told's columns.
+    """The rows of blocks with several components, dealt to pairs of parts: token, part_a, part_b, part, fp, comp.
 
     A block's largest component needs no comparison within itself: its rows (parts 0, 1, ...) meet only the others' (parts
     -1, -2, ...), and these meet each other.
@@ -373,17 +406,16 @@ def block_parts(told: DataFrame) -> DataFrame:
     own = told.join(split, "token").withColumn("part", F.when(main, F.pmod(spot, F.col("__p"))).otherwise(-1 - F.pmod(spot, F.col("__q"))).cast("int"))
     others = F.sequence(-F.col("__q"), F.lit(-1))
     met = own.withColumn("__o", F.explode(F.when(F.col("part") >= 0, others).otherwise(F.concat(others, F.sequence(F.lit(0), F.col("__p") - 1)))))
-    return met.select("token", F.least("part", "__o").alias("part_a"), F.greatest("part", "__o").alias("part_b"), "part", "fp", "comp", "n", "sig")
+    return met.select("token", F.least("part", "__o").alias("part_a"), F.greatest("part", "__o").alias("part_b"), "part", "fp", "comp")
 
 
 def similar_components(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, class_id, component_id. class_id is the smallest doc_id with the same set."""
-    base = materialize(describe(docs), "sets")
-    classes = materialize(
-        base.where("n > 0").groupBy("fp", "fp2", "n").agg(F.min("doc_id").alias("doc_id"), F.first("sig").alias("sig")), "classes"
-    )
-    counted = base.select(F.explode("lead").alias("token")).groupBy("token").count().where(F.col("count") >= COMMON_LEAST)
-    top = counted.orderBy(F.desc("count"), "token").limit(COMMON).toPandas()  # COMMON rows at most
+    told = materialize(describe(docs), "sets")
+    base = told.where("n IS NOT NULL").drop("tokens", "times")
+    classes = materialize(base.where("n > 0").groupBy("fp", "fp2", "n").agg(F.min("doc_id").alias("doc_id"), F.first("sig").alias("sig")), "classes")
+    repeats = told.where("n IS NULL").select(F.explode(F.arrays_zip("tokens", "times")).alias("r")).groupBy(F.col("r.tokens").alias("token")).agg(F.sum("r.times").alias("count"))
+    top = repeats.orderBy(F.desc("count"), "token").limit(COMMON).toPandas()  # COMMON rows at most
     common = {"token": top["token"].to_numpy(np.int64).view(np.uint64), "n": top["count"].to_numpy(np.int64)}
     placed = materialize(block_tokens(docs, common), "block-tokens")
     shared = placed.groupBy("token").agg(F.min("fp").alias("leader"), F.max("fp").alias("__last")).where("leader < __last").drop("__last")
@@ -392,11 +424,11 @@ def similar_components(docs: DataFrame) -> DataFrame:
     sets = materialize(sets_of(docs, wanted), "candidate-sets")
     discard(placed)
     star = member.where("fp <> leader").select(F.col("leader").alias("a"), F.col("fp").alias("b")).distinct()
-    links = materialize(verified(star, sets), "star-links")
+    near = materialize(plausible(star, classes), "star-pairs")
+    links = materialize(verified(near, sets), "star-links")
     label = components(links)
     facts = classes.select("fp", "n", "sig").join(label.withColumnRenamed("node", "fp"), "fp", "left").withColumn("comp", F.coalesce("label", "fp")).drop("label")
-    told = materialize(member.select("token", "fp").join(facts, "fp"), "told")
-    paired = block_parts(told)
+    paired = block_parts(member.select("token", "fp").join(facts.select("fp", "comp"), "fp")).join(facts.select("fp", "n", "sig"), "fp")
     dealt = paired.repartition(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), "token", "part_a", "part_b").sortWithinPartitions("token", "part_a", "part_b")
     across = materialize(tree_pairs(dealt).distinct(), "tree-pairs")
     more = materialize(verified(across, sets), "tree-links")
