@@ -1,0 +1,26 @@
+"""Sort-filter skyline over batches that come in dominator-first order: a row that is kept is final."""
+
+from __future__ import annotations
+
+from collections.abc import Iterator
+
+import numpy as np
+
+from .kernels import Window
+
+
+class Sfs:
+    name = "sfs"
+
+    def __init__(self, d: int, dtype=np.float64):
+        self.window = Window(d, dtype)
+        self.pages = 0
+
+    @property
+    def comparisons(self) -> int:
+        return self.window.comparisons
+
+    def run(self, blocks: Iterator[np.ndarray]) -> Iterator[np.ndarray]:
+        """Masks of the rows that stay, a block at a time."""
+        for block in blocks:
+            yield self.window.filter_sorted(block)
