@@ -196,7 +196,7 @@ _ARRAYS_SQL = "SELECT vec_id, embedding[1]::DOUBLE AS a, len(list_filter(embeddi
 
 
 def _pivot(s, d):
-    return t(s, d, "lineitem").groupBy("l_returnflag").pivot("l_linestatus", ["O", "F"]).agg(F.count("*")).select("l_returnflag", F.coalesce("O", F.lit(0)).alias("open"), F.coalesce("F", F.lit(0)).alias("final"))
+    return t(s, d, "lineitem").groupBy("l_returnflag").pivot("l_linestatus", ["O", "F"]).agg(F.count(F.lit(1))).select("l_returnflag", F.coalesce("O", F.lit(0)).alias("open"), F.coalesce("F", F.lit(0)).alias("final"))
 
 
 def _tumbling(s, d):
