@@ -217,7 +217,8 @@ def predict(docs: DataFrame, learned: tuple[ByteGru, list[str]] | None) -> DataF
                 each = sums[np.fromiter((seen[w] for w in distinct), np.int64, len(distinct))]
                 codes = flat.indices.to_numpy(zero_copy_only=False)
                 pooled = np.stack([np.bincount(row, each[codes, k].astype(np.float64), batch.num_rows) for k in range(len(names) + 1)], 1)
-                mean = pooled[:, :-1] / np.maximum(pooled[:, -1:], 1)
+                # rounded, since a word's sums differ in their last digits with the words it was read beside
+                mean = np.round(pooled[:, :-1] / np.maximum(pooled[:, -1:], 1), 5)
                 best = mean.argmax(1)
                 score = np.where(letters, np.clip(mean[np.arange(len(best)), best], 0, 1), 0.0)
                 yield _answers(batch, [names[b] if ok else UNKNOWN for b, ok in zip(best.tolist(), letters.tolist(), strict=True)], score)
