@@ -345,23 +345,63 @@ def traverse(left: SignatureTree, right: SignatureTree, same: bool) -> tuple[np.
     return left.order[i], right.order[j]
 
 
+def whole_groups(batches: Iterator[pa.RecordBatch], keys: tuple[str, ...], rows: int = 60_000) -> Iterator[tuple[pa.RecordBatch, np.ndarray]]:
+    """Batches of about so many rows that end where a group of equal keys ends, and where their groups begin."""
+
+    def begins(batch: pa.RecordBatch) -> np.ndarray:
+        cols = [batch.column(k).to_numpy(zero_copy_only=False) for k in keys]
+        return np.append(0, np.nonzero(np.any([c[1:] != c[:-1] for c in cols], axis=0))[0] + 1)
+
+    held: list[pa.RecordBatch] = []
+    for batch in batches:
+        held += [batch] * bool(batch.num_rows)
+        if sum(b.num_rows for b in held) >= rows:
+            whole = _joined(held)
+            at = begins(whole)
+            if at[-1]:
+                yield whole.slice(0, int(at[-1])), at[:-1]
+            held = [whole.slice(int(at[-1]))]
+    if held:
+        whole = _joined(held)
+        yield whole, begins(whole)
+
+
 def tree_pairs(blocks: DataFrame) -> DataFrame:
-    """a, b: candidate pairs of classes of two components. blocks: token, part_a, part_b, part, fp, comp, n, sig."""
+    """a, b: candidate pairs of classes of two components. blocks: token, part_a, part_b, part, fp, comp, n, sig.
+
+    Blocks that fit the lowest node of a tree have no other node: their leaves are compared for all such blocks at once.
+    """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for rows in groups(batches, ("token", "part_a", "part_b")):
-            part, fp, comp, n = (rows.column(c).to_numpy(zero_copy_only=False) for c in ("part", "fp", "comp", "n"))
+        for rows, begin in whole_groups(batches, ("token", "part_a", "part_b")):
+            one, two, part, fp, comp, n = (rows.column(c).to_numpy(zero_copy_only=False) for c in ("part_a", "part_b", "part", "fp", "comp", "n"))
             sig = np.frombuffer(b"".join(rows.column("sig").to_pylist()), np.uint64).reshape(-1, SIG_WORDS)
-            one = rows.column("part_a")[0].as_py()
-            two = rows.column("part_b")[0].as_py()
-            l, r = np.nonzero(part == one)[0], np.nonzero(part == two)[0]
-            if not len(l) or not len(r):
-                continue
-            trees = [SignatureTree(sig[k], n[k], comp[k]) for k in (l, r)[: 1 + (one != two)]]
-            i, j = traverse(trees[0], trees[-1], one == two)
-            a, b = fp[l[i]], fp[r[j]]
-            if len(a):
-                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b)), pa.array(np.maximum(a, b))], ["a", "b"])
+            size = np.diff(np.append(begin, len(fp)))
+            leaves = (sig, n, n, n - np.bitwise_count(sig).sum(1).astype(np.int64), comp, comp)
+            left, right = [], []
+            end = np.repeat(begin + size, size)
+            small = np.repeat(size <= 2 * LEAF, size)
+            for step in range(1, 2 * LEAF):
+                i = np.nonzero(small & (np.arange(len(fp)) + step < end))[0]
+                j = i + step
+                met = ((part[i] == one[i]) & (part[j] == two[i])) | ((part[i] == two[i]) & (part[j] == one[i]))
+                i, j = i[met], j[met]
+                keep = possible(leaves, i, leaves, j)
+                left.append(i[keep])
+                right.append(j[keep])
+            for at, k in zip(begin[size > 2 * LEAF].tolist(), size[size > 2 * LEAF].tolist(), strict=True):
+                own = np.arange(at, at + k)
+                l, r = own[part[own] == one[at]], own[part[own] == two[at]]
+                if len(l) and len(r):
+                    same = one[at] == two[at]
+                    trees = [SignatureTree(sig[x], n[x], comp[x]) for x in (l, r)[: 2 - same]]
+                    i, j = traverse(trees[0], trees[-1], same)
+                    left.append(l[i])
+                    right.append(r[j])
+            a, b = fp[np.concatenate(left)], fp[np.concatenate(right)]
+            pairs = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)], 1), axis=0)
+            if len(pairs):
+                yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(pairs[:, k])) for k in (0, 1)], ["a", "b"])
 
     return blocks.mapInArrow(run, "a long, b long")
 
