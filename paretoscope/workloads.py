@@ -78,12 +78,12 @@ WORKLOADS = {
         Workload("real5", f"SELECT {_LI}, l_tax, CAST(l_shipdate AS DATE) AS l_shipdate FROM {{lineitem}}", spec("+l_quantity", "-l_extendedprice", "+l_discount", "-l_tax", "+l_shipdate"), ("lineitem",)),
         Workload(
             "supp3",
-            "SELECT l_suppkey, SUM(CAST(ROUND(l_extendedprice * 100) AS BIGINT)) AS price, CAST(FLOOR(SUM(CAST(ROUND(l_discount * 100) AS BIGINT)) * 10000 / COUNT(*)) AS BIGINT) AS discount, CAST(FLOOR(SUM(CAST(ROUND(l_tax * 100) AS BIGINT)) * 10000 / COUNT(*)) AS BIGINT) AS tax FROM {lineitem} GROUP BY l_suppkey",
+            "SELECT l_suppkey, CAST(SUM(CAST(ROUND(l_extendedprice * 100) AS BIGINT)) AS BIGINT) AS price, CAST(FLOOR(SUM(CAST(ROUND(l_discount * 100) AS BIGINT)) * 10000 / COUNT(*)) AS BIGINT) AS discount, CAST(FLOOR(SUM(CAST(ROUND(l_tax * 100) AS BIGINT)) * 10000 / COUNT(*)) AS BIGINT) AS tax FROM {lineitem} GROUP BY l_suppkey",
             spec("-price", "-discount", "-tax", keys=("l_suppkey",)), ("lineitem",),
         ),
         Workload(
             "cust4",
-            "SELECT c_custkey, CAST(ROUND(c_acctbal * 100) AS BIGINT) AS acctbal, COALESCE(SUM(CAST(ROUND(o_totalprice * 100) AS BIGINT)), 0) AS total, COUNT(o_orderkey) AS n_orders, COALESCE(MAX(CAST(ROUND(o_totalprice * 100) AS BIGINT)), 0) AS top FROM {customer} c LEFT JOIN {orders} o ON c_custkey = o_custkey GROUP BY c_custkey, c_acctbal",
+            "SELECT c_custkey, CAST(ROUND(c_acctbal * 100) AS BIGINT) AS acctbal, CAST(COALESCE(SUM(CAST(ROUND(o_totalprice * 100) AS BIGINT)), 0) AS BIGINT) AS total, COUNT(o_orderkey) AS n_orders, COALESCE(MAX(CAST(ROUND(o_totalprice * 100) AS BIGINT)), 0) AS top FROM {customer} c LEFT JOIN {orders} o ON c_custkey = o_custkey GROUP BY c_custkey, c_acctbal",
             spec("+acctbal", "+total", "+n_orders", "-top", keys=("c_custkey",)), ("customer", "orders"),
         ),
         *(_syn("unif", d) for d in range(3, 8)), _syn("cor", 3), *(_syn("anti", d) for d in (3, 4, 5)), _syn("anti_thin", 3),
@@ -91,6 +91,6 @@ WORKLOADS = {
         Workload("doc", "SELECT doc_id, n_chars, SIZE(ARRAY_DISTINCT(SPLIT(text, ' '))) AS n_distinct FROM {documents}", spec("-n_chars", "+n_distinct", keys=("doc_id",)), ("documents",), "SELECT doc_id, n_chars, len(list_distinct(string_split(text, ' '))) AS n_distinct FROM {documents}"),
         Workload("doclab", "SELECT doc_id, n_chars, quality, toxic FROM {documents} JOIN {labels} USING (doc_id)", spec("-n_chars", "+quality", "-toxic", keys=("doc_id",)), ("documents", "labels")),
         Workload("page", "SELECT page_id, LENGTH(html) AS n_html, SIZE(SPLIT(url, '/')) AS n_parts FROM {pages}", spec("-n_html", "-n_parts", keys=("page_id",)), ("pages",), "SELECT page_id, length(html) AS n_html, len(string_split(url, '/')) AS n_parts FROM {pages}"),
-        Workload("conv", "SELECT conv_id, COUNT(*) AS turns, SUM(LENGTH(text)) AS chars FROM {conversations} GROUP BY conv_id", spec("-turns", "+chars", keys=("conv_id",)), ("conversations",)),
+        Workload("conv", "SELECT conv_id, COUNT(*) AS turns, CAST(SUM(LENGTH(text)) AS BIGINT) AS chars FROM {conversations} GROUP BY conv_id", spec("-turns", "+chars", keys=("conv_id",)), ("conversations",)),
     )
 }
