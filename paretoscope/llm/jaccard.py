@@ -167,20 +167,36 @@ def describe(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, DESCRIBED)
 
 
-def plausible(pairs: DataFrame, classes: DataFrame) -> DataFrame:
-    """The pairs (a, b) that signatures and sizes don't rule out."""
-    x, y = (classes.select(F.col("fp").alias(k), F.col("n").alias(f"n{k}"), F.col("sig").alias(f"s{k}")) for k in "ab")
+def wide_bitmap(tokens: np.ndarray) -> bytes:
+    """A bitmap of a power of two of bits, twice the set's size at least; 1024 at least."""
+    bits = 1 << max(10, int(2 * len(tokens) - 1).bit_length())
+    flags = np.zeros(bits, bool)
+    flags[(mix(tokens ^ _M3) & np.uint64(bits - 1)).astype(np.int64)] = True
+    return np.packbits(flags, bitorder="little").tobytes()
+
+
+def plausible(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """The pairs (a, b) whose bitmaps allow enough overlap. The longer bitmap of two is folded to the shorter's length.
+
+    Bitmaps grow with their sets but are thirty-two times smaller, so few whole sets travel for pairs that fail.
+    """
+    x, y = (sets.select(F.col("fp").alias(k), F.col("n").alias(f"n{k}"), F.col("wide").alias(f"s{k}")) for k in "ab")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            levels = []
-            for k in "ab":
-                n = batch.column(f"n{k}").to_numpy(zero_copy_only=False)
-                sig = np.frombuffer(b"".join(batch.column(f"s{k}").to_pylist()), np.uint64).reshape(-1, SIG_WORDS)
-                levels.append((sig, n, n, n - np.bitwise_count(sig).sum(1).astype(np.int64)))
-            at = np.arange(batch.num_rows)
-            apart = [(*v, at, at + 1) for v in levels]
-            yield batch.filter(pa.array(possible(apart[0], at, apart[1], at))).select(["a", "b"])
+            good = np.zeros(batch.num_rows, bool)
+            sizes = zip(batch.column("na").to_pylist(), batch.column("nb").to_pylist(), strict=True)
+            for i, (n, m) in enumerate(sizes):
+                if DEN * min(n, m) < NUM * max(n, m):
+                    continue
+                p, q = (np.frombuffer(batch.column(k)[i].as_buffer(), np.uint64) for k in ("sa", "sb"))
+                while len(p) > len(q):
+                    p = p[: len(p) // 2] | p[len(p) // 2 :]
+                while len(q) > len(p):
+                    q = q[: len(q) // 2] | q[len(q) // 2 :]
+                shared, own, other = (int(np.bitwise_count(z).sum()) for z in (p & q, p, q))
+                good[i] = (NUM + DEN) * (shared + min(n - own, m - other)) >= NUM * (n + m)
+            yield batch.filter(pa.array(good)).select(["a", "b"])
 
     return pairs.join(x, "a").join(y, "b").select("a", "b", "na", "nb", "sa", "sb").mapInArrow(run, "a long, b long")
 
@@ -214,7 +230,7 @@ def block_tokens(docs: DataFrame, common: np.ndarray) -> DataFrame:
 
 
 def sets_of(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """fp, n and set (bytes of sorted hashes) of one document of each wanted class. wanted: doc_id, fp.
+    """fp, n, set (bytes of sorted hashes) and wide bitmap of one document of each wanted class. wanted: doc_id, fp.
 
     A filter of fixed size, gathered from all wanted ids, keeps most other texts from being shuffled."""
     spot = F.pmod(F.xxhash64("doc_id"), F.lit(FILTER_BITS))
@@ -234,11 +250,12 @@ def sets_of(docs: DataFrame, wanted: DataFrame) -> DataFrame:
             for batch in slices(whole, "text"):
                 tokens, n = shingle_sets(batch.column("text"))
                 ends = np.cumsum(n)
-                raw = [tokens[e - k : e].tobytes() for e, k in zip(ends.tolist(), n.tolist(), strict=True)]
-                yield pa.RecordBatch.from_arrays([batch.column("fp"), pa.array(n, pa.int64()), pa.array(raw, pa.binary())], ["fp", "n", "set"])
+                own = [tokens[e - k : e] for e, k in zip(ends.tolist(), n.tolist(), strict=True)]
+                out = [batch.column("fp"), pa.array(n, pa.int64()), pa.array([x.tobytes() for x in own], pa.binary()), pa.array([wide_bitmap(x) for x in own], pa.binary())]
+                yield pa.RecordBatch.from_arrays(out, ["fp", "n", "set", "wide"])
 
     near = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").withColumn("s", spot).mapInArrow(some, "doc_id long, text string")
-    found = near.join(wanted.select("doc_id", "fp"), "doc_id").select("fp", "text").mapInArrow(run, "fp long, n long, set binary")
+    found = near.join(wanted.select("doc_id", "fp"), "doc_id").select("fp", "text").mapInArrow(run, "fp long, n long, set binary, wide binary")
     return found
 
 
@@ -464,14 +481,16 @@ def similar_components(docs: DataFrame) -> DataFrame:
     sets = materialize(sets_of(docs, wanted), "candidate-sets")
     discard(placed)
     star = member.where("fp <> leader").select(F.col("leader").alias("a"), F.col("fp").alias("b")).distinct()
-    near = materialize(plausible(star, classes), "star-pairs")
+    near = materialize(plausible(star, sets), "star-pairs")
     links = materialize(verified(near, sets), "star-links")
     label = components(links)
     facts = classes.select("fp", "n", "sig").join(label.withColumnRenamed("node", "fp"), "fp", "left").withColumn("comp", F.coalesce("label", "fp")).drop("label")
     paired = block_parts(member.select("token", "fp").join(facts.select("fp", "comp"), "fp")).join(facts.select("fp", "n", "sig"), "fp")
     dealt = paired.repartition(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), "token", "part_a", "part_b").sortWithinPartitions("token", "part_a", "part_b")
     across = materialize(tree_pairs(dealt).distinct(), "tree-pairs")
-    more = materialize(verified(across, sets), "tree-links")
+    likely = materialize(plausible(across, sets), "likely-pairs")
+    more = materialize(verified(likely, sets), "tree-links")
+    discard(across, likely, near, member)
     if more.head(1):
         label = components(links.unionByName(more))
     # nodes of the link graph are 64-bit fingerprints: two different sets that share one (2^-64 a pair) would share their label
