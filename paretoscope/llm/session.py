@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import tempfile
 import uuid
 
@@ -52,7 +53,8 @@ def _plain(uri: str) -> str:
 
 
 def discard(*tables: DataFrame) -> None:
-    """Deletes tables made by materialize() once no later plan reads them."""
+    """Deletes tables made by materialize() once no later plan reads them, and has the driver drop finished plans, whose
+    shuffle files then go too."""
     for df in tables:
         spark = df.sparkSession
         for folder in {f.rpartition("/")[0] for f in df.inputFiles()}:
@@ -60,6 +62,9 @@ def discard(*tables: DataFrame) -> None:
                 raise ValueError(f"not a scratch table: {folder}")
             path = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(folder)
             path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+    if tables:
+        gc.collect()
+        tables[0].sparkSession.sparkContext._jvm.System.gc()
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
