@@ -11,7 +11,8 @@ from paretoscope.llm.session import materialize, table
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that pass the line-first rules, with their failing lines removed."""
-    judged = quality_rules.apply_rules(docs).where("kept")
+    # written before the filter, which Spark would push through the rules and so evaluate them many times over
+    judged = materialize(quality_rules.apply_rules(docs).select(*docs.columns, "clean_text", "kept"), "judged").where("kept")
     return judged.select(*[F.col("clean_text").alias("text") if c == "text" else F.col(c) for c in docs.columns])
 
 
