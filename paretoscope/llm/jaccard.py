@@ -278,24 +278,24 @@ def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return pairs.join(x, "a").join(y, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
 
 
-def components(links: DataFrame, rounds: int = 60) -> DataFrame:
-    """node, label: the smallest node reachable by links (a, b). Alternates hooking to the smallest neighbour and pointer
-    jumping until labels stay; every round is a table in the shared folder."""
+def components(links: DataFrame) -> DataFrame:
+    """node, label: the smallest node reachable by links (a, b). Alternates hooking to the smallest neighbour, of a node and
+    of the node that its label names, and pointer jumping until no label changes; every round is a table in the shared
+    folder. Labels only fall, so the rounds end by themselves, and hooking named nodes keeps them few on long chains."""
     both = materialize(links.unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct(), "edges")
     label = materialize(both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("label")).select(F.col("a").alias("node"), "label"), "label")
-    for _ in range(rounds):
+    changed = True
+    while changed:
         near = both.join(label.select(F.col("node").alias("b"), "label"), "b").groupBy("a").agg(F.min("label").alias("near"))
-        hooked = label.join(near.withColumnRenamed("a", "node"), "node").select("node", F.col("label").alias("was"), F.least("label", "near").alias("now"))
-        hooked = materialize(hooked, "hook")
+        own = label.join(near.withColumnRenamed("a", "node"), "node").select("node", F.col("label").alias("was"), F.least("label", "near").alias("now"))
+        own = materialize(own, "near")
+        named = own.groupBy("was").agg(F.min("now").alias("low")).withColumnRenamed("was", "node")
+        hooked = materialize(own.join(named, "node", "left").select("node", "was", F.least("now", "low").alias("now")), "hook")
         up = hooked.select(F.col("node").alias("now"), F.col("now").alias("up"))
         new = materialize(hooked.join(up, "now").select("node", "was", F.least("now", "up").alias("label")), "label")
         changed = bool(new.where("label <> was").head(1))
-        discard(label, hooked)
+        discard(label, own, hooked)
         label = new
-        if not changed:
-            break
-    else:
-        raise RuntimeError("labels did not settle")
     discard(both)
     return label.select("node", "label")
 
