@@ -35,7 +35,7 @@ LENGTH = 400
 GRAM = 100
 #: Runs in one part of a key, starts that are sorted together, bytes of text handled at once.
 BLOCK, SORTED, SLICE = 512, 60_000, 500_000
-#: Longest way from a suffix to the next smaller-than-successor one for which it is induced.
+#: Longest way from a suffix to the next smaller-than-successor one for which it is induced; others are sorted directly.
 CHAIN = 32
 FILTER_BITS = 1 << 22
 _ODD = np.uint64(0x9E3779B97F4A7C15)
@@ -159,31 +159,34 @@ def contexts(docs: DataFrame, runs: DataFrame) -> DataFrame:
     return found.mapInArrow(run, "key long, part int, parts int, doc_id long, first long, starts int, text binary")
 
 
-def smaller_than_successor(data: np.ndarray) -> np.ndarray:
-    """Of each position, whether its suffix is smaller than the next one; equal bytes take the answer of the next position."""
-    rise = np.zeros(len(data), bool)
+def smaller_than_successor(data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Of each position, whether its suffix is smaller than the next one, and the position of the byte that settles it (behind
+    the data if none does); equal bytes take the answer of the next position."""
+    rise, settled = np.zeros(len(data), bool), np.full(len(data), len(data) + LENGTH)
     differ = np.nonzero(data[1:] != data[:-1])[0]
     if len(differ):
         at = np.searchsorted(differ, np.arange(len(data)))
         known = at < len(differ)
         where = differ[at[known]]
-        rise[known] = data[where] < data[where + 1]
-    return rise
+        rise[known], settled[known] = data[where] < data[where + 1], where + 1
+    return rise, settled
 
 
 def two_stage(data: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """Starts in the order of their strings of LENGTH bytes, and for each whether it equals the one before it.
 
     data ends with LENGTH + CHAIN bytes that aren't starts; starts that are induced have all positions on to the next
-    directly sorted one in data. Which starts are induced depends on their own strings only, so equal strings stand together.
+    directly sorted one in data. A start is induced only if a byte of its own string settles that its target rises, so which
+    starts are induced depends on their own strings only, and equal strings stand together.
     """
     windows = sliding_window_view(data, LENGTH)
-    rise = smaller_than_successor(data)
+    rise, settled = smaller_than_successor(data)
     up = np.nonzero(rise)[0]
     ahead = np.searchsorted(up, starts)
     target = np.where(ahead < len(up), up[np.minimum(ahead, len(up) - 1)] if len(up) else 0, starts + CHAIN + 1)
     way = target - starts
     induced = (way > 0) & (way <= CHAIN)
+    induced[induced] = settled[target[induced]] < starts[induced] + LENGTH
     # all positions that induction passes through, and the directly sorted ones it begins at
     chained = np.unique(_ranges(starts[induced], way[induced])) if induced.any() else np.zeros(0, np.int64)
     direct = np.unique(np.concatenate([starts[~induced], target[induced]]))
@@ -192,8 +195,9 @@ def two_stage(data: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndar
     strings = np.ascontiguousarray(windows[direct]).view(f"S{LENGTH}")[:, 0]
     direct = direct[np.argsort(strings, kind="stable")]
     del strings
-    alone = direct[~rise[direct]]  # too far from a rise: they induce nothing
-    direct = direct[rise[direct]]
+    own = rise[direct] & (settled[direct] < direct + LENGTH)
+    alone = direct[~own]  # too far from a rise within their strings: they induce nothing
+    direct = direct[own]
     cuts = np.searchsorted(data[direct], np.arange(257))
     heads: list[list[np.ndarray]] = [[] for _ in range(256)]
     order = [alone]

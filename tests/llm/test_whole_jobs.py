@@ -2,7 +2,7 @@
 
 import numpy as np
 
-from paretoscope.llm import jaccard
+from paretoscope.llm import jaccard, suffix
 
 
 def test_components_of_a_chain_of_versions(spark):
@@ -16,3 +16,35 @@ def test_components_of_a_chain_of_versions(spark):
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(4)
     got = {(r.n_shingles, r.component_id) for r in jaccard.similar_components(docs).select("n_shingles", "component_id").collect()}
     assert got == {(56, 0)}
+
+
+def test_long_runs_that_rise_or_fall_after_the_string(spark):
+    rng = np.random.default_rng(6)
+    prose = lambda n: "".join(rng.choice(list("abcdefgh "), n))
+    texts = []
+    for head, run in (("e", 420), ("zyxe", 399), ("q" * 3 + "e", 396), ("zyxwvutsrqponmlkjihgfe", 380), ("zyxwe", 368), ("me", 398)):
+        texts += [prose(30) + head + "-" * run + after + prose(40) for after in ("Text", "\n", "Text", "\nmore")]
+    raws = [t.encode() for t in texts]
+    count = {}
+    for r in raws:
+        for i in range(len(r) - 399):
+            count[r[i : i + 400]] = count.get(r[i : i + 400], 0) + 1
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    _, marked = suffix.repeated_runs(docs)
+    got = {r.doc_id: r.n_removed for r in suffix.cut_texts(docs, marked).collect()}
+    for k, r in enumerate(raws):
+        gone = np.zeros(len(r), bool)
+        for i in range(len(r) - 399):
+            gone[i : i + 400] |= count[r[i : i + 400]] > 1
+        assert got.get(k, 0) == gone.sum(), k
+
+
+def test_equal_strings_stand_together_whatever_follows(spark):
+    for after in (b"T", b"\n"):
+        rows = [b"e" + b"-" * 420 + x + bytes(range(65, 90)) * 3 for x in (after, b"T", b"\n")]
+        room = 421 + 400 + suffix.CHAIN + 100
+        data = np.frombuffer(b"".join(r + bytes(room - len(r)) for r in rows) + bytes(400), np.uint8)
+        starts = np.concatenate([k * room + np.arange(60) for k in range(3)])
+        ranked, same = suffix.two_stage(data, starts)
+        assert sorted(ranked.tolist()) == starts.tolist()
+        assert len(ranked) - same.sum() == len({data[i : i + 400].tobytes() for i in starts.tolist()})
