@@ -4,8 +4,9 @@ The network reads the bytes of one word (with a blank on either side) in both di
 document's probabilities are the mean over all its positions. It starts afresh at each word, so a word's sum of position
 probabilities is computed once for all its occurrences in a batch, and a document's is the sum over its words' counts.
 
-Training uses backpropagation through time over words of at most `SAMPLE_DOCS` labelled documents a language (a fixed bound on
-the learning sample); prediction reads every word of every text. Inputs are the text alone.
+Training uses backpropagation through time over at most `SAMPLE_WORDS` words a language (a fixed bound on the learning sample),
+drawn by hash from the whole texts of about `SAMPLE_DOCS` labelled documents; prediction reads every word of every text. Inputs
+are the text alone.
 
 Defined cases: null texts and texts without a letter are `und` with score 0; words longer than `LONGEST` bytes are read in
 pieces of so many bytes; equal texts get equal answers; without any labelled row everything is `und`; an empty table gives an
@@ -20,15 +21,16 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from .jaccard import mix
 from .packing import plain_texts, slices
 from .session import table
 
 UNKNOWN = "und"
 FOLDS = 5
-#: Bounds of the learning sample: documents and distinct words a language, languages.
+#: Sizes of the learning sample: documents (about) and words a language, languages at most.
 SAMPLE_DOCS, SAMPLE_WORDS, LANGUAGES = 400, 6000, 1000
 HIDDEN, LONGEST, BATCH, STEPS, RATE, SEED = 16, 24, 256, 900, 0.01, 5
 #: Words whose sums a worker keeps.
@@ -165,16 +167,12 @@ def learn(docs: DataFrame) -> tuple[ByteGru, list[str]] | None:
     for lang, n in counts.items():
         share = F.when(F.col("lang") == lang, F.lit(SAMPLE_DOCS / n)).otherwise(share)
     drawn = known.where(F.pmod(F.xxhash64("doc_id", F.lit(3)), F.lit(1 << 20)) < share * (1 << 20)).select("doc_id", "lang", "text")
-    cut = F.substring("text", 1, 20_000)  # bounds the sample's bytes; prediction reads whole texts
-    rows = drawn.select("doc_id", "lang", cut.alias("text")).orderBy("doc_id", "lang", "text").limit(2 * SAMPLE_DOCS * len(counts)).collect()
     names = sorted(counts)
-    words, labels = [], []
-    rng = np.random.default_rng(SEED)
-    for k, lang in enumerate(names):
-        own = [b for r in rows if r["lang"] == lang for w in prepared(r["text"]) for b in bits(w)]
-        pick = rng.choice(len(own), min(len(own), SAMPLE_WORDS), replace=False) if own else []
-        words += [own[i] for i in pick]
-        labels += [k] * len(pick)
+    least = Window.partitionBy("lang").orderBy("h", "word")
+    # SAMPLE_WORDS rows a language at most, whatever the texts' lengths
+    rows = drawn_words(drawn).withColumn("__n", F.row_number().over(least)).where(F.col("__n") <= SAMPLE_WORDS).orderBy("lang", "h", "word").collect()
+    words = [bytes(r["word"]) for r in rows]
+    labels = [names.index(r["lang"]) for r in rows]
     if not words:
         return None
     model = ByteGru(len(names))
@@ -182,6 +180,29 @@ def learn(docs: DataFrame) -> tuple[ByteGru, list[str]] | None:
     return model, names
 
 
+def drawn_words(docs: DataFrame) -> DataFrame:
+    """lang, h, word: of each task's whole texts the SAMPLE_WORDS words a language with the least hashes of document and place.
+    The least of all tasks' are the least of all words, however the texts are dealt."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kept: dict[str, list[tuple[int, bytes]]] = {}
+        for whole in batches:
+            for batch in slices(whole, "text"):
+                for doc, lang, text in zip(*(batch.column(c).to_pylist() for c in ("doc_id", "lang", "text")), strict=True):
+                    own = [b for w in prepared(text) for b in bits(w)]
+                    h = mix(mix(np.array([doc or 0], np.int64).view(np.uint64)) + np.arange(1, len(own) + 1, dtype=np.uint64)).view(np.int64)
+                    at = np.argsort(h, kind="stable")[:SAMPLE_WORDS].tolist()
+                    kept.setdefault(lang, []).extend((int(h[i]), own[i]) for i in at)
+                    if len(kept[lang]) > 4 * SAMPLE_WORDS:
+                        kept[lang] = sorted(kept[lang])[:SAMPLE_WORDS]
+        for lang, found in kept.items():
+            if found:
+                h, word = zip(*sorted(found)[:SAMPLE_WORDS], strict=True)
+                yield pa.RecordBatch.from_arrays([pa.array([lang] * len(h), pa.string()), pa.array(h, pa.int64()), pa.array(word, pa.binary())], ["lang", "h", "word"])
+
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "lang", "text").mapInArrow(run, "lang string, h long, word binary")
+
+
 def prepared(text: str) -> list[bytes]:
     return text.lower().encode().split()
 

@@ -2,8 +2,8 @@
 
 Overlapping heuristics vote good, bad or abstain on each document. Expectation-maximisation over the counts of vote patterns
 (a table of fixed size, whatever the corpus) estimates each heuristic's accuracy for good and bad documents and the share of
-good ones. The posteriors are the labels of a hashed linear scorer, trained by gradient descent on at most `SAMPLE` documents;
-it then scores every document from the shapes of its words.
+good ones. The posteriors are the labels of a hashed linear scorer, trained by gradient descent on about `SAMPLE` documents,
+twice as many at most; it then scores every document from the shapes of its words. Learning and scoring read whole texts.
 
 Defined cases: null, empty and blank texts vote by length alone and are scored from the length feature; equal texts get equal
 scores; an empty table gives an empty result; texts of any length are read whole; other columns are ignored.
@@ -39,7 +39,7 @@ THRESHOLD = 0.5
 PLAIN = re.compile(r"^[\w.,;:?!'’()\"«»-]*$")
 TWICE = re.compile(r"([^\w\s])\1")
 SYMBOLS = re.compile(r"[#*$%&<>{}\\^~=+_]")
-VOTES = "doc_id long, pattern int"
+FEATURES = "doc_id long, n_words long, pattern int, buckets array<int>, weights array<float>"
 
 
 def shape(word: str) -> str:
@@ -114,17 +114,6 @@ def _codes(votes: np.ndarray) -> np.ndarray:
     return votes @ (3 ** np.arange(votes.shape[1]))
 
 
-def vote_patterns(docs: DataFrame) -> DataFrame:
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        reader = Reader()
-        for whole in batches:
-            for batch in slices(whole, "text"):
-                shares = reader.read(batch.column("text"))[0]
-                yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(_codes(votes_of(shares)), pa.int32())], ["doc_id", "pattern"])
-
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, VOTES)
-
-
 def estimate(patterns: dict[int, int], rules: int = len(RULES), rounds: int = 200) -> tuple[np.ndarray, float, dict[int, float]]:
     """EM over counts of patterns: accuracy[rule, class, vote], the share of good, and each pattern's posterior of good.
 
@@ -149,16 +138,34 @@ def estimate(patterns: dict[int, int], rules: int = len(RULES), rounds: int = 20
     return accuracy, good, dict(zip(codes.tolist(), post.tolist(), strict=True))
 
 
-def train(rows: list[tuple[str | None, float]], seed: int = SEED) -> np.ndarray:
-    """Weights of a logistic scorer over hashed features; the last weight is the constant."""
+def features(docs: DataFrame) -> DataFrame:
+    """doc_id, n_words, pattern of votes, and the whole text's features: buckets and weights."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        reader = Reader()
+        for whole in batches:
+            for batch in slices(whole, "text"):
+                shares, r, b, v, n = reader.read(batch.column("text"))
+                order = np.argsort(r, kind="stable")
+                at = pa.array(np.append(0, np.cumsum(np.bincount(r, minlength=batch.num_rows))), pa.int32())
+                lists = [pa.ListArray.from_arrays(at, pa.array(x[order], k)) for x, k in ((b, pa.int32()), (v, pa.float32()))]
+                out = [batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(_codes(votes_of(shares)), pa.int32()), *lists]
+                yield pa.RecordBatch.from_arrays(out, ["doc_id", "n_words", "pattern", "buckets", "weights"])
+
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, FEATURES)
+
+
+def train(rows: Iterator[tuple[np.ndarray, np.ndarray, float]], seed: int = SEED) -> np.ndarray:
+    """Weights of a logistic scorer over hashed features, from buckets, weights and label of each row; the last weight is the
+    constant."""
     weights = np.zeros(BUCKETS + 1)
+    rows = list(rows)
     if not rows:
         return weights
-    _, r, b, v, _ = Reader().read(pa.array([t for t, _ in rows], pa.string()))
-    y = np.array([p for _, p in rows])
-    order = np.argsort(r, kind="stable")
-    r, b, v = r[order], b[order], v[order]
-    ends = np.searchsorted(r, np.arange(len(y) + 1))
+    b, v = (np.concatenate([x[k] for x in rows]) for k in (0, 1))
+    y = np.array([x[2] for x in rows])
+    ends = np.append(0, np.cumsum([len(x[0]) for x in rows]))
+    del rows
     rng, power = np.random.default_rng(seed), np.zeros(BUCKETS + 1)
     for _ in range(EPOCHS):
         mixed = rng.permutation(len(y))
@@ -177,23 +184,25 @@ def train(rows: list[tuple[str | None, float]], seed: int = SEED) -> np.ndarray:
     return weights
 
 
-def score(docs: DataFrame, weights: np.ndarray) -> DataFrame:
+def score(read: DataFrame, weights: np.ndarray) -> DataFrame:
+    """doc_id, n_words, pattern, score of the rows of features()."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        reader = Reader()
-        for whole in batches:
-            for batch in slices(whole, "text"):
-                shares, r, b, v, n = reader.read(batch.column("text"))
-                p = 1 / (1 + np.exp(-np.clip(np.bincount(r, weights[b] * v, batch.num_rows) + weights[-1], -30, 30)))
-                out = [batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(_codes(votes_of(shares)), pa.int32()), pa.array(p)]
-                yield pa.RecordBatch.from_arrays(out, ["doc_id", "n_words", "pattern", "score"])
+        for batch in batches:
+            own = batch.column("buckets")
+            row = np.repeat(np.arange(batch.num_rows), pc.list_value_length(own).to_numpy(zero_copy_only=False))
+            b, v = (batch.column(c).flatten().to_numpy(zero_copy_only=False) for c in ("buckets", "weights"))
+            p = 1 / (1 + np.exp(-np.clip(np.bincount(row, weights[b] * v, batch.num_rows) + weights[-1], -30, 30)))
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("doc_id", "n_words", "pattern")), pa.array(p, pa.float64())], ["doc_id", "n_words", "pattern", "score"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n_words long, pattern int, score double")
+    return read.mapInArrow(run, "doc_id long, n_words long, pattern int, score double")
 
 
 def classify(docs: DataFrame) -> DataFrame:
     """doc_id, n_words, posterior (of the votes), score (of the scorer), kept."""
-    votes = materialize(vote_patterns(docs), "votes")
-    patterns = {r["pattern"]: r["count"] for r in votes.groupBy("pattern").count().collect()}  # 3 ** rules rows at most
+    # every text is read once: its features, not the text, serve the votes, the learning and the scores
+    read = materialize(features(docs), "features")
+    patterns = {r["pattern"]: r["count"] for r in read.groupBy("pattern").count().collect()}  # 3 ** rules rows at most
     if not patterns:
         return docs.select(F.col("doc_id").cast("long"), F.lit(0).cast("long").alias("n_words"), F.lit(0.0).alias("posterior"), F.lit(0.0).alias("score"), F.lit(False).alias("kept"))
     _, _, posterior = estimate(patterns)
@@ -202,13 +211,11 @@ def classify(docs: DataFrame) -> DataFrame:
     bad = sum(n for p, n in patterns.items() if posterior[p] < 0.5)
     low = [p for p in patterns if posterior[p] < 0.5]
     share = F.when(F.col("pattern").isin(low), F.lit(SAMPLE / 2 / max(1, bad))).otherwise(F.lit(SAMPLE / 2 / max(1, total - bad)))
-    drawn = votes.where(F.pmod(F.xxhash64("doc_id", F.lit(4)), F.lit(1 << 20)) < share * (1 << 20)).orderBy("doc_id", "pattern").limit(2 * SAMPLE)
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.substring("text", 1, 8_000).alias("text"))
-    # the drawn ids are 2 * SAMPLE rows at most, which bounds the broadcast
-    rows = texts.join(F.broadcast(drawn), "doc_id").orderBy("doc_id", "text").limit(2 * SAMPLE)
-    weights = train([(r["text"], posterior[r["pattern"]]) for r in rows.toLocalIterator()])
+    drawn = read.where(F.pmod(F.xxhash64("doc_id", F.lit(4)), F.lit(1 << 20)) < share * (1 << 20))
+    rows = drawn.orderBy("doc_id", "pattern", "buckets", "weights").limit(2 * SAMPLE).toLocalIterator()
+    weights = train((np.array(r["buckets"], np.int32), np.array(r["weights"], np.float32), posterior[r["pattern"]]) for r in rows)
     table_of = F.create_map(*[x for p, q in posterior.items() for x in (F.lit(p), F.lit(float(q)))])
-    found = score(docs, weights).withColumn("posterior", F.element_at(table_of, F.col("pattern")))
+    found = score(read, weights).withColumn("posterior", F.element_at(table_of, F.col("pattern")))
     return found.select("doc_id", "n_words", "posterior", "score", ((F.col("score") + F.col("posterior")) / 2 >= THRESHOLD).alias("kept"))
 
 

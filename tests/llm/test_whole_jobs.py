@@ -2,7 +2,7 @@
 
 import numpy as np
 
-from paretoscope.llm import jaccard, suffix
+from paretoscope.llm import jaccard, language, suffix, weak_labels
 
 
 def test_components_of_a_chain_of_versions(spark):
@@ -48,3 +48,26 @@ def test_equal_strings_stand_together_whatever_follows(spark):
         ranked, same = suffix.two_stage(data, starts)
         assert sorted(ranked.tolist()) == starts.tolist()
         assert len(ranked) - same.sum() == len({data[i : i + 400].tobytes() for i in starts.tolist()})
+
+
+def test_scorer_learns_from_whole_texts(spark, monkeypatch):
+    rng = np.random.default_rng(8)
+    word = lambda: "".join(rng.choice(list("abcdefgh"), 5))
+    text = lambda n: " ".join(word() + ("." if i % 10 == 9 else "") for i in range(n))
+    rows = [text(100) for _ in range(40)] + [text(6000) + " @@{}@@" * 20 for _ in range(6)]
+    df = spark.createDataFrame(list(enumerate(rows)), "doc_id long, text string").repartition(3)
+    made = []
+    train = weak_labels.train
+    monkeypatch.setattr(weak_labels, "train", lambda *a: made.append(train(*a)) or made[-1])
+    assert weak_labels.classify(df).count() == 46
+    steps = weak_labels.BUCKETS - 64 + np.array([6, 12])  # log2 of 101 and of 6021 words
+    late = (weak_labels.word_hashes(weak_labels.pa.array([weak_labels.shape("@@{}@@")])) % np.uint64(weak_labels.BUCKETS - 64)).astype(int)
+    assert (made[0][steps] != 0).all() and (made[0][late] != 0).all()
+
+
+def test_language_words_come_from_whole_texts(spark):
+    texts = [("aa " * 9000 + "zz " * 9000, "x"), ("bb " * 20_000 + "yy " * 20_000, "y"), ("cc", "y"), (" ", "z")]
+    df = spark.createDataFrame([(i, t, k) for i, (t, k) in enumerate(texts)], "doc_id long, text string, lang string").repartition(2)
+    got = language.drawn_words(df).collect()
+    n = {w: sum(bytes(r.word) == w for r in got) for w in (b"aa", b"zz", b"bb", b"yy")}
+    assert all(2500 < v < 3500 for v in n.values())
