@@ -8,7 +8,8 @@ Intervals are cut at month ends and joined on pattern and month, so that a patte
 captures is spread over as many keys as it has months; what remains uneven is an equi-join, which Spark can split.
 
 Defined cases: a null or unparsable URL has no host and isn't blocked; a capture without a fetch day isn't blocked; repeated
-entries count once; on a day with both an addition and a removal of a pattern the removal holds; a pattern removed before it
+entries count once; a pattern's categories (null is one) are added and removed apart, and of several active ones the least in
+order decides; on a day with both an addition and a removal of a pattern in a category the removal holds; one removed before it
 was added is ignored; repeated captures are returned each; empty tables give empty results; other columns pass through, and
 those named like the verdict's are replaced.
 """
@@ -25,8 +26,6 @@ VERDICT = ("host", "pattern", "category", "blocked")
 #: Fixed values of the query's history: its first day, the days that captures spread over.
 FIRST_DAY, DAYS = "2023-01-01", 720
 FOREVER = "9999-12-31"
-#: Parent domains tried: those with two labels or more, of hosts with up to so many labels.
-LABELS = 8
 
 
 def host_of(url: Column) -> Column:
@@ -36,11 +35,11 @@ def host_of(url: Column) -> Column:
 
 
 def patterns_of(url: Column, host: Column) -> Column:
-    """Patterns that a URL can match, the most specific first."""
+    """Patterns that a URL can match, the most specific first: of a host every suffix of two labels or more, or the host itself."""
     first = F.regexp_extract(url, r"^[A-Za-z][A-Za-z0-9+.\-]*://[^/?#]+/([^/?#]+)", 1)
     labels = F.split(host, r"\.")
     parents = F.transform(
-        F.sequence(F.lit(1), F.greatest(F.least(F.size(labels) - 1, F.lit(LABELS)), F.lit(1))),
+        F.sequence(F.lit(1), F.greatest(F.size(labels) - 1, F.lit(1))),
         lambda i: F.array_join(F.slice(labels, i, F.size(labels)), "."),
     )
     return F.when(host.isNotNull(), F.concat(F.when(F.length(first) > 0, F.array(F.concat(host, F.lit("/"), first))).otherwise(F.array().cast("array<string>")), parents))
@@ -48,8 +47,8 @@ def patterns_of(url: Column, host: Column) -> Column:
 
 def intervals(entries: DataFrame) -> DataFrame:
     """pattern, category, since, until (exclusive) of dated entries: pattern, category, day, added."""
-    each = entries.where("pattern IS NOT NULL AND day IS NOT NULL").groupBy("pattern", "day").agg(F.min("added").alias("added"), F.min("category").alias("category"))
-    later = F.lead("day").over(W.partitionBy("pattern").orderBy("day"))
+    each = entries.where("pattern IS NOT NULL AND day IS NOT NULL").groupBy("pattern", "category", "day").agg(F.min("added").alias("added"))
+    later = F.lead("day").over(W.partitionBy("pattern", "category").orderBy("day"))
     return each.withColumn("until", F.coalesce(later, F.lit(FOREVER).cast("date"))).where("added").select("pattern", "category", F.col("day").alias("since"), "until")
 
 

@@ -1,8 +1,9 @@
 """Cases that a bounded form of an operator gets wrong."""
 
 import numpy as np
+from pyspark.sql import functions as F
 
-from paretoscope.llm import jaccard, language, suffix, weak_labels
+from paretoscope.llm import jaccard, language, suffix, url_filters, weak_labels
 
 
 def test_components_of_a_chain_of_versions(spark):
@@ -71,3 +72,11 @@ def test_language_words_come_from_whole_texts(spark):
     got = language.drawn_words(df).collect()
     n = {w: sum(bytes(r.word) == w for r in got) for w in (b"aa", b"zz", b"bb", b"yy")}
     assert all(2500 < v < 3500 for v in n.values())
+
+
+def test_deep_hosts_and_categories(spark):
+    entries = spark.sql("SELECT * FROM VALUES ('example.com', 'spam', DATE '2023-01-05', true), ('two.net', 'adult', DATE '2023-01-05', true), ('two.net', 'spam', DATE '2023-01-05', true), ('two.net', 'adult', DATE '2023-02-05', false) t(pattern, category, day, added)")
+    rows = [("http://a.b.c.d.e.f.g.h.i.example.com/x", "2023-03-01"), ("http://" + "a." * 60 + "example.com", "2023-03-01"), ("http://two.net", "2023-02-01"), ("http://two.net", "2023-03-01"), ("http://com", "2023-03-01")]
+    caps = spark.createDataFrame([(i, u, d) for i, (u, d) in enumerate(rows)], "i int, url string, fetched string").withColumn("fetched", F.to_date("fetched"))
+    got = {r.i: (r.pattern, r.category) for r in url_filters.judge(caps, entries, F.lit("2023-05-10").cast("date")).collect()}
+    assert got == {0: ("example.com", "spam"), 1: ("example.com", "spam"), 2: ("two.net", "adult"), 3: ("two.net", "spam"), 4: (None, None)}
