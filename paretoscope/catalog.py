@@ -161,7 +161,7 @@ _DELAY_SQL = f"SELECT round(max(local_sky) * 192 / 100000, 6) AS delay_ms, round
 
 
 def _fig5a(s: SparkSession, d: str) -> DataFrame:
-    rows = WORKLOADS["unif3"].load(s, d).where("k <= 100000").orderBy("k").select("x0", "x1").limit(100).collect()
+    rows = WORKLOADS["unif3"].load(s, d).orderBy("k").select("x0", "x1").limit(100).collect()
     points = [((r[0] + 1) / (RANGE + 1), (r[1] + 1) / (RANGE + 1)) for r in rows]
     return s.createDataFrame([(i, round(a, 6), round(b, 6)) for i, a, b in pruning.pruning_ranked(points)], "rank int, angle double, grid double")
 

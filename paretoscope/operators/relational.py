@@ -49,6 +49,19 @@ def _outer_sql(kind: str) -> str:
     return f"SELECT c_custkey, n FROM {base} {kind} JOIN {other} ON c_custkey = o_custkey"
 
 
+def _outer_whole(how: str):
+    def run(s, d):
+        c = t(s, d, "customer").select("c_custkey")
+        o = t(s, d, "orders").groupBy("o_custkey").agg(F.count("*").alias("n"))
+        return c.join(o, c.c_custkey == o.o_custkey, how).select("c_custkey", *(["n"] if how not in ("left_semi", "left_anti") else []))
+
+    return run
+
+
+def _outer_whole_sql(kind: str) -> str:
+    return f"SELECT c_custkey, n FROM customer {kind} JOIN (SELECT o_custkey, COUNT(*) AS n FROM orders GROUP BY o_custkey) o ON c_custkey = o_custkey"
+
+
 def as_of(left: DataFrame, right: DataFrame, key: str, lt: str, rt: str, value: str) -> DataFrame:
     """left with the value of right's last row of the same key at or before its time, by one sort of both."""
     a = left.withColumn("__t", F.col(lt)).withColumn("__side", F.lit(1)).withColumn("__v", F.lit(None).cast(right.schema[value].dataType))
@@ -114,6 +127,17 @@ def _sets_sql(op: str) -> str:
     return f"SELECT o_custkey FROM orders WHERE o_orderkey % 2 = 0 {op} SELECT o_custkey FROM orders WHERE o_orderkey % 3 = 0"
 
 
+def _sets_whole(kind: str):
+    def run(s, d):
+        return getattr(t(s, d, "customer").select(F.col("c_custkey").alias("custkey")), kind)(t(s, d, "orders").select("o_custkey"))
+
+    return run
+
+
+def _sets_whole_sql(op: str) -> str:
+    return f"SELECT c_custkey AS custkey FROM customer {op} SELECT o_custkey FROM orders"
+
+
 def _grouped(kind: str):
     def run(s, d):
         li = t(s, d, "lineitem").select("l_returnflag", "l_linestatus", F.expr(PRICE).alias("price"))
@@ -239,4 +263,15 @@ QUERIES = {
     "op_arrays": (_arrays, _ARRAYS_SQL),
     "op_json": (lambda s, d: t(s, d, "events").select("event_id", F.get_json_object("props", "$.k").cast("bigint").alias("k")), "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events"),
     "op_tumbling_window": (_tumbling, "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, event_type, COUNT(*) AS n FROM events GROUP BY 1, 2"),
+    # the same operators over whole tables
+    "op_left_join_whole": (_outer_whole("left"), _outer_whole_sql("LEFT")),
+    "op_right_join_whole": (_outer_whole("right"), _outer_whole_sql("RIGHT")),
+    "op_full_join_whole": (_outer_whole("full"), _outer_whole_sql("FULL")),
+    "op_semi_join_whole": (_outer_whole("left_semi"), "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)"),
+    "op_anti_join_whole": (_outer_whole("left_anti"), "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)"),
+    "op_union_all_whole": (_sets_whole("union"), _sets_whole_sql("UNION ALL")),
+    "op_intersect_whole": (_sets_whole("intersect"), _sets_whole_sql("INTERSECT")),
+    "op_intersect_all_whole": (_sets_whole("intersectAll"), _sets_whole_sql("INTERSECT ALL")),
+    "op_except_whole": (_sets_whole("subtract"), _sets_whole_sql("EXCEPT")),
+    "op_except_all_whole": (_sets_whole("exceptAll"), _sets_whole_sql("EXCEPT ALL")),
 }

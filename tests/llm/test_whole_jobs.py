@@ -1,9 +1,12 @@
 """Cases that a bounded form of an operator gets wrong."""
 
+import duckdb
 import numpy as np
 from pyspark.sql import functions as F
 
+from paretoscope import catalog
 from paretoscope.llm import jaccard, language, suffix, url_filters, weak_labels
+from paretoscope.operators import relational
 
 
 def test_components_of_a_chain_of_versions(spark):
@@ -80,3 +83,20 @@ def test_deep_hosts_and_categories(spark):
     caps = spark.createDataFrame([(i, u, d) for i, (u, d) in enumerate(rows)], "i int, url string, fetched string").withColumn("fetched", F.to_date("fetched"))
     got = {r.i: (r.pattern, r.category) for r in url_filters.judge(caps, entries, F.lit("2023-05-10").cast("date")).collect()}
     assert got == {0: ("example.com", "spam"), 1: ("example.com", "spam"), 2: ("two.net", "adult"), 3: ("two.net", "spam"), 4: (None, None)}
+
+
+def test_joins_and_sets_of_whole_tables(spark, tmp_path):
+    spark.range(1, 8).toDF("c_custkey").write.parquet(f"{tmp_path}/customer.parquet")
+    spark.createDataFrame([(k, c) for k, c in enumerate([1, 1, 2, 3, 3, 3, 9])], "o_orderkey long, o_custkey long").write.parquet(f"{tmp_path}/orders.parquet")
+    for name, sql in ((k, v[1]) for k, v in relational.QUERIES.items() if k.endswith("_whole")):
+        with duckdb.connect() as c:
+            for table in ("customer", "orders"):
+                c.sql(f"CREATE VIEW {table} AS SELECT * FROM '{tmp_path}/{table}.parquet/*.parquet'")
+            want = c.sql(sql).fetchall()
+        got = [tuple(r) for r in relational.QUERIES[name][0](spark, str(tmp_path)).collect()]
+        assert sorted(map(str, got)) == sorted(map(str, want)) and want, name
+
+
+def test_figure_takes_its_points_from_whole_keys(spark, tmp_path):
+    spark.range(150_000, 150_200).toDF("o_orderkey").write.parquet(f"{tmp_path}/orders.parquet")
+    assert catalog.CATALOG["pruning_fig5a"][0](spark, str(tmp_path)).count() > 0
