@@ -16,16 +16,25 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return judged.select(*[F.col("clean_text").alias("text") if c == "text" else F.col(c) for c in docs.columns])
 
 
+def numbered(docs: DataFrame) -> DataFrame:
+    """docs with a number __row for each row, written, so that null and repeated ids don't matter."""
+    return materialize(docs.withColumn("__row", F.monotonically_increasing_id()), "numbered")
+
+
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group of similar documents the one with the smallest id."""
-    found = jaccard.similar_components(docs.select("doc_id", "text"))
-    gone = materialize(found.where("component_id <> doc_id").select(F.col("doc_id").alias("__d")), "near-copies")
-    return docs.join(gone, F.col("doc_id") == F.col("__d"), "left_anti").dropDuplicates(["doc_id"])
+    """Of each group of similar documents one row with the smallest id; nulls come after all ids. Rows of one id whose texts
+    aren't similar all stay, as do rows without a word."""
+    rows = numbered(docs)
+    found = jaccard.similar_components(rows.select(F.col("__row").alias("doc_id"), "text"))
+    group = found.select(F.col("doc_id").alias("__row"), F.col("component_id").alias("__group")).join(rows.select("__row", "doc_id"), "__row")
+    first = group.groupBy("__group").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "__row")).alias("m"))
+    kept = materialize(first.select(F.col("m.__row").alias("__row")), "firsts")
+    return rows.join(kept, "__row", "left_semi").select(*docs.columns)
 
 
 def passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without passages that stand elsewhere too; those with no word left go."""
-    cut = suffix.deduplicated(docs)
+    cut = suffix.deduplicated(numbered(docs), "__row").select(*docs.columns)
     return cut.where(F.col("text").rlike(r"[^\x20\x09-\x0D]"))
 
 

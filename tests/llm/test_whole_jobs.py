@@ -4,6 +4,7 @@ import duckdb
 import numpy as np
 from pyspark.sql import functions as F
 
+import corpus_pipeline
 from paretoscope import catalog
 from paretoscope.llm import jaccard, language, suffix, url_filters, weak_labels
 from paretoscope.operators import relational
@@ -100,3 +101,15 @@ def test_joins_and_sets_of_whole_tables(spark, tmp_path):
 def test_figure_takes_its_points_from_whole_keys(spark, tmp_path):
     spark.range(150_000, 150_200).toDF("o_orderkey").write.parquet(f"{tmp_path}/orders.parquet")
     assert catalog.CATALOG["pruning_fig5a"][0](spark, str(tmp_path)).count() > 0
+
+
+def test_pipeline_keeps_rows_of_null_and_repeated_ids(spark, tmp_path):
+    rng = np.random.default_rng(9)
+    a, b, c, d, e = (" ".join("".join(rng.choice(list("abcdefgh"), 5)) for _ in range(100)) for _ in range(5))
+    rows = [(None, a), (None, b), (None, b), (3, b + " more"), (5, c), (5, d), (5, d), (2, e), (7, d + " more")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    got = corpus_pipeline.near_duplicates(spark, docs, "").collect()
+    assert sorted(map(str, got)) == sorted(map(str, spark.createDataFrame([(None, a), (3, b + " more"), (5, c), (5, d), (2, e)], docs.schema).collect()))
+    twice = spark.createDataFrame([(None, a + " x"), (None, a + " y"), (4, b), (4, c)], docs.schema)
+    cut = corpus_pipeline.passages(spark, twice, "").collect()
+    assert sorted((r.doc_id or 0, r.text) for r in cut) == sorted([(0, "x"), (0, "y"), (4, b), (4, c)])
