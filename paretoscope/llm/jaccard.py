@@ -1,26 +1,28 @@
 """Exact n-gram Jaccard self-join by signature trees, and the components of its links.
 
 A document's set holds its distinct shingles of five words, as 64-bit hashes. The join is exact for similarity of at least
-`num / den`. Its stages, none of which gathers pairs of a group of copies:
+`NUM / DEN`. Its stages, none of which gathers pairs of a group of copies:
 
-1. One pass over the texts gives each document its set's size, a 128-bit fingerprint of the set and a bitmap signature, and
-   counts shingles that repeat. Equal sets are one class from here on.
+1. One pass over the texts gives each document its set's size, a 128-bit fingerprint of the set and a bitmap of two to four
+   bits a shingle, and counts shingles that repeat. Equal sets are one class from here on.
 2. Blocks. Two similar sets share one of the first n - ceil(s n) + 1 shingles of each in any common order, whatever it is.
    The order puts shingles that many documents have last, so that blocks stay small: those of a list of fixed size, by their
-   counts over all texts; the rest go by hash. Each of these first shingles that several classes share makes a block.
-3. Stars. In each block, every class is compared with one leader of the block, by signatures and then on whole sets; the
-   links' components are labelled.
-4. Trees. In each block whose classes are still of several components, a signature tree is built: leaves are classes in
-   the order of size and signature, nodes hold the OR of bitmaps, the range of sizes, the largest number of shingles that share bits, and their component if
-   it is one. A dual traversal from the root drops node pairs whose largest possible overlap is too small, and those within
-   one component, since a link there joins nothing new. Remaining pairs are verified on whole sets.
-5. Components of all links are labelled again by alternating minimum labels.
-
-Blocks are split into parts of about `BLOCK` classes; pairs of parts are dealt to tasks, so no task grows with a block. A
-block's largest component isn't paired with itself.
+   counts over all texts; the rest go by hash. The classes that share such a shingle make a block. Near copies share most of
+   their first shingles, so blocks of the same classes are one block.
+3. Signature trees over each block: leaves are classes in the order of size, nodes hold the OR of bitmaps, the range of
+   sizes, the most shingles lost to shared bits and the range of components. A dual traversal from the roots drops node
+   pairs whose largest possible overlap is too small. Classes that stay in pairs make clusters: every link lies within one.
+4. Every class of a cluster sends its set once. Trees again, over the sets' bitmaps: the pairs that the traversal leaves are
+   verified on whole sets, but for those within one component by then. Only an edge to its component's root leaves a task.
+5. Components of these edges are labelled over all tasks.
+
+`spanned` runs 3 and 4 alike. A group of more than `BLOCK` classes or `TOKENS` shingles is split into parts, which unite by
+themselves and with the group's first class. Where that leaves several components, parts of the largest one meet only the
+others' parts, and these meet each other, so nothing is lost and no task grows with a group.
 
 Defined cases: null, empty and blank texts have an empty set and are linked with nothing, each a component of its own; fewer
-than five words are one shingle; repeated rows are equal documents; an empty table gives an empty result; texts of any length
+than five words are one shingle; repeated rows are equal documents; rows without an id link like others, and a component of
+such rows alone has no id; an empty table gives an empty result; texts of any length
 are taken whole; other columns are ignored.
 """
 
@@ -31,7 +33,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .packing import plain_texts, slices
@@ -39,12 +41,16 @@ from .session import discard, materialize, table
 
 SHINGLE = 5
 NUM, DEN = 80, 100
-#: Bits of a signature, in 64-bit words.
-SIG_WORDS = 16
+#: Least bits of a bitmap.
+LEAST_BITS = 512
 #: Shingles put last in the order: at most so many (a fixed size), by counts of those that repeat within so many shingles.
 COMMON, COUNTED = 400_000, 2_000_000
-#: Classes in one part of a block, leaves under a tree's lowest nodes, children of a node.
-BLOCK, LEAF, FAN = 512, 8, 8
+#: Classes and shingles in one part of a group, children of a tree's node.
+BLOCK, TOKENS, FAN = 2048, 4_000_000, 8
+#: Rows and shingles of whole groups that a task handles at once; node pairs opened at once, words of bitmaps compared at once.
+ROWS, HELD, OPENED, COMPARED = 50_000, 2_000_000, 1 << 14, 1 << 21
+#: Classes of the largest block that is compared with others; members in a row; sets a task remembers; rows made at once.
+RUN, MEMBERS, REMEMBERED, HELD_ROWS = 1 << 20, 4096, 1 << 20, 100_000
 #: Bits of the filter for documents whose sets are fetched; a fixed size.
 FILTER_BITS = 1 << 22
 _M1, _M2, _M3 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB), np.uint64(0x9E3779B97F4A7C15)
@@ -118,31 +124,63 @@ def _ranges(start: np.ndarray, n: np.ndarray) -> np.ndarray:
     return np.repeat(start - (np.cumsum(n) - n), n) + np.arange(n.sum())
 
 
-def _signatures(tokens: np.ndarray, n: np.ndarray) -> np.ndarray:
-    row = np.repeat(np.arange(len(n)), n)
-    bit = (mix(tokens ^ _M3) % np.uint64(64 * SIG_WORDS)).astype(np.int64)
-    flags = np.zeros((len(n), 64 * SIG_WORDS), bool)
-    flags[row, bit] = True
-    return np.packbits(flags, axis=1, bitorder="little")
+def widths(n: np.ndarray) -> np.ndarray:
+    """Bits of the bitmaps of sets of n shingles: a power of two, twice as many at least."""
+    return np.maximum(LEAST_BITS, 1 << np.ceil(np.log2(2.0 * np.maximum(n, 1))).astype(np.int64))
+
+
+def bitmaps(tokens: np.ndarray, n: np.ndarray) -> list[bytes]:
+    """The bitmap of each set. Halves of a bitmap ORed are the bitmap of half the bits."""
+    bits, first = widths(n), np.cumsum(n) - n
+    spot = (mix(tokens ^ _M3) & np.repeat(bits - 1, n).astype(np.uint64)).astype(np.int64)
+    out: list[bytes] = [b""] * len(n)
+    for w in np.unique(bits).tolist():
+        own = np.nonzero(bits == w)[0]
+        for k in range(0, len(own), step := max(1, (1 << 24) // w)):
+            part = own[k : k + step]
+            flags = np.zeros((len(part), w), bool)
+            flags[np.repeat(np.arange(len(part)), n[part]), spot[_ranges(first[part], n[part])]] = True
+            raw = np.packbits(flags, axis=1, bitorder="little").tobytes()
+            for i, row in enumerate(part.tolist()):
+                out[row] = raw[i * w // 8 : (i + 1) * w // 8]
+    return out
 
 
 def _lists(values: np.ndarray, n: np.ndarray) -> pa.Array:
     return pa.ListArray.from_arrays(pa.array(np.append(0, np.cumsum(n)), pa.int32()), pa.array(values.view(np.int64)))
 
 
-DESCRIBED = "doc_id long, n long, fp long, fp2 long, sig binary, tokens array<long>, times array<long>"
+def fingerprints(tokens: np.ndarray, n: np.ndarray, salt: int) -> np.ndarray:
+    """64 bits of each set; 0 for an empty one."""
+    out = np.zeros(len(n), np.uint64)
+    if len(tokens):
+        out[n > 0] = np.add.reduceat(mix(tokens + np.uint64(salt)), (np.cumsum(n) - n)[n > 0])
+    return out
+
+
+DESCRIBED = "doc_id long, mark long, n long, fp long, fp2 long, wide binary, tokens array<long>, times array<long>"
+
+
+def mark_of(key: Column, text: Column) -> Column:
+    """A name for a row: a hash of its id and text, so that rows without an id or with a common one have their own."""
+    return F.xxhash64(key.cast("long"), text)
+
+
+def marked(docs: DataFrame) -> DataFrame:
+    """doc_id, mark, text."""
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), mark_of(F.col("doc_id"), F.col("text")).alias("mark"), "text")
 
 
 def describe(docs: DataFrame) -> DataFrame:
-    """doc_id, n, fp, fp2, sig: the set's size, fingerprint and signature. Rows with tokens instead hold shingles that
+    """doc_id, mark, n, fp, fp2, wide: the set's size, fingerprint and bitmap. Rows with tokens instead hold shingles that
     repeat within COUNTED shingles of a task, and how often."""
-    names = ["doc_id", "n", "fp", "fp2", "sig", "tokens", "times"]
+    names = ["doc_id", "mark", "n", "fp", "fp2", "wide", "tokens", "times"]
 
     def counted(parts: list[np.ndarray]) -> pa.RecordBatch:
         tokens, times = np.unique(np.concatenate(parts), return_counts=True)
         many = times > 1
         one = np.array([many.sum()])
-        nothing = [pa.nulls(1, k) for k in (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.binary())]
+        nothing = [pa.nulls(1, k) for k in (*[pa.int64()] * 5, pa.binary())]
         return pa.RecordBatch.from_arrays([*nothing, _lists(tokens[many], one), _lists(times[many], one)], names)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -150,13 +188,8 @@ def describe(docs: DataFrame) -> DataFrame:
         for whole in batches:
             for batch in slices(whole, "text"):
                 tokens, n = shingle_sets(batch.column("text"))
-                fp, fp2, first = np.zeros(len(n), np.uint64), np.zeros(len(n), np.uint64), np.cumsum(n) - n
-                some = n > 0
-                if some.any():
-                    fp[some], fp2[some] = (np.add.reduceat(mix(tokens + np.uint64(k)), first[some]) for k in (1, 2))
-                raw = pa.FixedSizeBinaryArray.from_buffers(pa.binary(8 * SIG_WORDS), len(n), [None, pa.py_buffer(_signatures(tokens, n).tobytes())]).cast(pa.binary())
                 none = pa.nulls(len(n), pa.list_(pa.int64()))
-                yield pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(fp.view(np.int64)), pa.array(fp2.view(np.int64)), raw, none, none], names)
+                yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("mark"), pa.array(n, pa.int64()), *(pa.array(fingerprints(tokens, n, k).view(np.int64)) for k in (1, 2)), pa.array(bitmaps(tokens, n), pa.binary()), none, none], names)
                 held, size = [*held, tokens], size + len(tokens)
                 if size >= COUNTED:
                     yield counted(held)
@@ -164,57 +197,32 @@ def describe(docs: DataFrame) -> DataFrame:
         if held:
             yield counted(held)
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, DESCRIBED)
-
-
-def wide_bitmap(tokens: np.ndarray) -> bytes:
-    """A bitmap of a power of two of bits, twice the set's size at least; 1024 at least."""
-    bits = 1 << max(10, int(2 * len(tokens) - 1).bit_length())
-    flags = np.zeros(bits, bool)
-    flags[(mix(tokens ^ _M3) & np.uint64(bits - 1)).astype(np.int64)] = True
-    return np.packbits(flags, bitorder="little").tobytes()
-
-
-def plausible(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """The pairs (a, b) whose bitmaps allow enough overlap. The longer bitmap of two is folded to the shorter's length.
-
-    Bitmaps grow with their sets but are thirty-two times smaller, so few whole sets travel for pairs that fail.
-    """
-    x, y = (sets.select(F.col("fp").alias(k), F.col("n").alias(f"n{k}"), F.col("wide").alias(f"s{k}")) for k in "ab")
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            good = np.zeros(batch.num_rows, bool)
-            sizes = zip(batch.column("na").to_pylist(), batch.column("nb").to_pylist(), strict=True)
-            for i, (n, m) in enumerate(sizes):
-                if DEN * min(n, m) < NUM * max(n, m):
-                    continue
-                p, q = (np.frombuffer(batch.column(k)[i].as_buffer(), np.uint64) for k in ("sa", "sb"))
-                while len(p) > len(q):
-                    p = p[: len(p) // 2] | p[len(p) // 2 :]
-                while len(q) > len(p):
-                    q = q[: len(q) // 2] | q[len(q) // 2 :]
-                shared, own, other = (int(np.bitwise_count(z).sum()) for z in (p & q, p, q))
-                good[i] = (NUM + DEN) * (shared + min(n - own, m - other)) >= NUM * (n + m)
-            yield batch.filter(pa.array(good)).select(["a", "b"])
-
-    return pairs.join(x, "a").join(y, "b").select("a", "b", "na", "nb", "sa", "sb").mapInArrow(run, "a long, b long")
+    return marked(docs).mapInArrow(run, DESCRIBED)
 
 
 def block_tokens(docs: DataFrame, common: np.ndarray) -> DataFrame:
-    """token, fp: the first shingles of each document in the order that has the common ones last (rarest first)."""
+    """token, fp: the first shingles of each class in the order that has the common ones last (rarest first). A task leaves
+    out copies of sets that it remembers."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys = np.sort(common["token"])
         rank = np.argsort(np.argsort(-common["n"].astype(np.int64), kind="stable"), kind="stable")[np.argsort(common["token"])]
+        seen: set[int] = set()
         for whole in batches:
             for batch in slices(whole, "text"):
                 tokens, n = shingle_sets(batch.column("text"))
-                if not len(tokens):
+                fp, first = fingerprints(tokens, n, 1), np.cumsum(n) - n
+                new = np.zeros(len(n), bool)
+                for i, x in enumerate(fp.tolist()):
+                    if n[i] and x not in seen:
+                        new[i] = True
+                        seen.add(x)
+                if len(seen) > REMEMBERED:
+                    seen = set()
+                if not new.any():
                     continue
+                tokens, fp, n = tokens[_ranges(first[new], n[new])], fp[new], n[new]
                 row, first = np.repeat(np.arange(len(n)), n), np.cumsum(n) - n
-                fp = np.zeros(len(n), np.uint64)
-                fp[n > 0] = np.add.reduceat(mix(tokens + np.uint64(1)), first[n > 0])
                 late = np.zeros(len(tokens), np.int64)
                 if len(keys):
                     at = np.minimum(np.searchsorted(keys, tokens), len(keys) - 1)
@@ -222,18 +230,78 @@ def block_tokens(docs: DataFrame, common: np.ndarray) -> DataFrame:
                 # tokens are in hash order already: move the common ones of each row behind, rarest first
                 order = np.lexsort((late, row)) if late.any() else np.arange(len(tokens))
                 picked = order[_ranges(first, prefix_length(n))]
-                t, f = tokens[picked], fp[row[picked]]
-                once = np.unique(np.stack([t, f], 1), axis=0) if len(np.unique(fp)) < len(fp) else np.stack([t, f], 1)
-                yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(once[:, i]).view(np.int64)) for i in (0, 1)], ["token", "fp"])
+                yield pa.RecordBatch.from_arrays([pa.array(x.view(np.int64)) for x in (tokens[picked], fp[row[picked]])], ["token", "fp"])
 
     return docs.select("text").mapInArrow(run, "token long, fp long")
 
 
+def block_rows(g: np.ndarray, g2: np.ndarray, fp: np.ndarray, size: np.ndarray, after: int, members: int) -> pa.RecordBatch:
+    """Blocks with their classes, in rows of at most so many members, numbered from after on."""
+    begin, n = np.cumsum(size) - size, -(-size // members)
+    of, chunk = np.repeat(np.arange(len(size)), n), _ranges(np.zeros(len(size), np.int64), n)
+    left = np.minimum(size[of] - chunk * members, members)
+    lists = _lists(fp[_ranges(begin[of] + chunk * members, left)], left)
+    return pa.RecordBatch.from_arrays([pa.array(g[of].view(np.int64)), pa.array(g2[of].view(np.int64)), pa.array(chunk + after), lists], ["g", "g2", "chunk", "members"])
+
+
+def block_runs(batches: Iterator[pa.RecordBatch], run: int = RUN, held: int = HELD_ROWS, members: int = MEMBERS) -> Iterator[pa.RecordBatch]:
+    """g, g2, chunk, members of the blocks of two classes or more, from rows sorted by token and fp.
+
+    A block's name is a hash of its classes. One of more than run rows goes by its token instead, in pieces, so that a task
+    holds no more; it isn't compared with others then."""
+
+    def made(token: np.ndarray, fp: np.ndarray) -> Iterator[pa.RecordBatch]:
+        once = np.append(True, (token[1:] != token[:-1]) | (fp[1:] != fp[:-1]))
+        token, fp = token[once], fp[once].view(np.uint64)
+        begin = np.nonzero(np.append(True, token[1:] != token[:-1]))[0]
+        size = np.diff(np.append(begin, len(token)))
+        begin, size = begin[size > 1], size[size > 1]
+        if len(begin):
+            fp, begin = fp[_ranges(begin, size)], np.cumsum(size) - size
+            yield block_rows(*(np.add.reduceat(mix(mix(fp) + np.uint64(k)), begin) for k in (3, 4)), fp, size, 0, members)
+
+    def large(token: np.ndarray, fp: np.ndarray, after: int) -> Iterator[pa.RecordBatch]:
+        own, g = np.unique(fp).view(np.uint64), token[:1].view(np.uint64)
+        yield block_rows(mix(g), g, own, np.array([len(own)]), after, members)
+
+    token, fp, hot, after = np.zeros(0, np.int64), np.zeros(0, np.int64), None, 0
+    for batch in batches:
+        token, fp = (np.concatenate([x, batch.column(k).to_numpy(zero_copy_only=False)]) for x, k in ((token, "token"), (fp, "fp")))
+        if not len(token):
+            continue
+        if token[0] != hot:
+            hot, after = None, 0
+        elif token[-1] != hot:  # the large run ends here
+            end = int(np.searchsorted(token, hot, "right"))
+            yield from large(token[:end], fp[:end], after)
+            token, fp, hot, after = token[end:], fp[end:], None, 0
+        last = int(np.searchsorted(token, token[-1]))
+        if last and len(token) > held:
+            yield from made(token[:last], fp[:last])
+            token, fp, last = token[last:], fp[last:], 0
+        if not last and len(token) > run:
+            yield from large(token, fp, after)
+            hot, after, token, fp = token[0], after + len(token), token[:0], fp[:0]
+    if len(token):
+        yield from large(token, fp, after) if token[0] == hot else made(token, fp)
+
+
+def blocks(placed: DataFrame) -> DataFrame:
+    """g, fp: the distinct blocks of two classes or more, from token and fp."""
+    dealt = placed.repartition(partitions(placed), "token").sortWithinPartitions("token", "fp")
+    found = dealt.mapInArrow(block_runs, "g long, g2 long, chunk long, members array<long>").dropDuplicates(["g", "g2", "chunk"])
+    return found.select("g", F.explode("members").alias("fp"))
+
+
+def partitions(df: DataFrame) -> int:
+    return int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+
+
 def sets_of(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """fp, n, set (bytes of sorted hashes) and wide bitmap of one document of each wanted class. wanted: doc_id, fp.
+    """g, fp, n and set (bytes of sorted hashes) of one row of each wanted class. wanted: mark, g, fp.
 
-    A filter of fixed size, gathered from all wanted ids, keeps most other texts from being shuffled."""
-    spot = F.pmod(F.xxhash64("doc_id"), F.lit(FILTER_BITS))
+    A filter of fixed size, gathered from all wanted marks, keeps most other texts from being shuffled."""
+    spot = F.pmod(F.col("mark"), F.lit(FILTER_BITS))
     words = wanted.select(spot.alias("s")).groupBy(F.floor(F.col("s") / 64).cast("int").alias("w")).agg(F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), (F.col("s") % 64).cast("int"))).alias("b"))
     bits = np.zeros(FILTER_BITS // 64, np.uint64)
     for r in words.collect():  # FILTER_BITS / 64 rows at most
@@ -241,41 +309,21 @@ def sets_of(docs: DataFrame, wanted: DataFrame) -> DataFrame:
 
     def some(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            s = batch.column("s").to_numpy(zero_copy_only=False)
+            s = batch.column("mark").to_numpy(zero_copy_only=False) % FILTER_BITS
             hit = (bits[s // 64] >> (s % 64).astype(np.uint64)) & np.uint64(1)
-            yield batch.filter(pa.array(hit.astype(bool))).select(["doc_id", "text"])
+            yield batch.filter(pa.array(hit.astype(bool)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in slices(whole, "text"):
                 tokens, n = shingle_sets(batch.column("text"))
-                ends = np.cumsum(n)
-                own = [tokens[e - k : e] for e, k in zip(ends.tolist(), n.tolist(), strict=True)]
-                out = [batch.column("fp"), pa.array(n, pa.int64()), pa.array([x.tobytes() for x in own], pa.binary()), pa.array([wide_bitmap(x) for x in own], pa.binary())]
-                yield pa.RecordBatch.from_arrays(out, ["fp", "n", "set", "wide"])
-
-    near = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").withColumn("s", spot).mapInArrow(some, "doc_id long, text string")
-    found = near.join(wanted.select("doc_id", "fp"), "doc_id").select("fp", "text").mapInArrow(run, "fp long, n long, set binary, wide binary")
-    return found
-
+                # a row whose mark is another's by chance has another fingerprint
+                true = pa.array(fingerprints(tokens, n, 1).view(np.int64) == batch.column("fp").to_numpy(zero_copy_only=False))
+                own = [tokens[e - k : e].tobytes() for e, k in zip(np.cumsum(n).tolist(), n.tolist(), strict=True)]
+                yield pa.RecordBatch.from_arrays([batch.column("g"), batch.column("fp"), pa.array(n, pa.int64()), pa.array(own, pa.binary())], ["g", "fp", "n", "set"]).filter(true)
 
-def verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
-    """The pairs (a, b) of classes whose sets are similar enough. Pairs come in any order, once each."""
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            left, right = batch.column("x"), batch.column("y")
-            good = np.zeros(batch.num_rows, bool)
-            for i in range(batch.num_rows):
-                x, y = np.frombuffer(left[i].as_buffer(), np.uint64), np.frombuffer(right[i].as_buffer(), np.uint64)
-                both = np.concatenate([x, y])
-                both.sort(kind="stable")
-                shared = int((both[1:] == both[:-1]).sum())
-                good[i] = DEN * shared >= NUM * (len(x) + len(y) - shared)
-            yield batch.filter(pa.array(good)).select(["a", "b"])
-
-    x, y = (sets.select(F.col("fp").alias(k), F.col("set").alias(v)) for k, v in (("a", "x"), ("b", "y")))
-    return pairs.join(x, "a").join(y, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
+    near = marked(docs).select("mark", "text").mapInArrow(some, "mark long, text string")
+    return near.join(wanted.select("mark", "g", "fp"), "mark").select("g", "fp", "text").mapInArrow(run, "g long, fp long, n long, set binary")
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -300,129 +348,196 @@ def components(links: DataFrame) -> DataFrame:
     return label.select("node", "label")
 
 
-class SignatureTree:
-    """Nodes over rows sorted by component and size: OR of bitmaps, range of sizes, most shingles lost to shared bits, component."""
-
-    def __init__(self, sig: np.ndarray, n: np.ndarray, comp: np.ndarray):
-        self.order = np.lexsort((sig[:, 0], n, comp))
-        sig, n, comp = sig[self.order], n[self.order], comp[self.order]
-        lost = n - np.bitwise_count(sig).sum(1).astype(np.int64)
-        self.levels = [(sig, n, n, lost, comp, comp)]
-        step = LEAF
-        while len(self.levels[-1][1]) > 1:
-            sig, low, high, lost, least, most = self.levels[-1]
-            at = np.arange(0, len(low), step)
-            self.levels.append((np.bitwise_or.reduceat(sig, at), np.minimum.reduceat(low, at), np.maximum.reduceat(high, at), np.maximum.reduceat(lost, at), np.minimum.reduceat(least, at), np.maximum.reduceat(most, at)))
-            step = FAN
-
-    def fan(self, level: int) -> int:
-        return LEAF if level == 1 else FAN
+class Forest:
+    """Signature trees over many groups of rows, all of one bitmap width: nodes never span groups, and every tree has the
+    same height. A node holds the OR of bitmaps, the range of sizes, the most shingles lost to shared bits, and the range of
+    components."""
+
+    def __init__(self, words: np.ndarray, group: np.ndarray, n: np.ndarray, comp: np.ndarray, height: int):
+        self.order = np.lexsort((words[:, 0], n, group))
+        words, n, comp, group = words[self.order], n[self.order], comp[self.order], group[self.order]
+        lost = n - np.bitwise_count(words).sum(1).astype(np.int64)
+        self.levels = [(words, n, n, lost, comp, comp)]
+        self.children: list[tuple[np.ndarray, np.ndarray]] = []
+        for _ in range(height):
+            words, low, high, lost, least, most = self.levels[-1]
+            begin = np.nonzero(np.append(True, group[1:] != group[:-1]))[0]
+            size = np.diff(np.append(begin, len(group)))
+            at = np.nonzero((np.arange(len(group)) - np.repeat(begin, size)) % FAN == 0)[0]
+            self.children.append((at, np.diff(np.append(at, len(group)))))
+            joined = zip((np.bitwise_or, np.minimum, np.maximum, np.maximum, np.minimum, np.maximum), self.levels[-1], strict=True)
+            self.levels.append(tuple(f.reduceat(x, at) for f, x in joined))
+            group = group[at]
+        self.roots = group
+
+
+def height_of(sizes: np.ndarray) -> int:
+    """Levels above the leaves until the largest of so many rows has one root."""
+    left, height = int(sizes.max()), 0
+    while left > 1:
+        left, height = -(-left // FAN), height + 1
+    return height
 
 
 def possible(a: tuple, i: np.ndarray, b: tuple, j: np.ndarray, num: int = NUM, den: int = DEN) -> np.ndarray:
     """Which node pairs (i of level a, j of level b) may hold a link of two components."""
     least = np.maximum(a[1][i], b[1][j])
-    sizes = den * np.minimum(a[2][i], b[2][j]) >= num * least
-    apart = (a[4][i] != a[5][i]) | (b[4][j] != b[5][j]) | (a[4][i] != b[4][j])
-    keep = sizes & apart
-    shared = np.zeros(len(i), np.int64)
+    keep = den * np.minimum(a[2][i], b[2][j]) >= num * least
+    keep &= (a[4][i] != a[5][i]) | (b[4][j] != b[5][j]) | (a[4][i] != b[4][j])
     at = np.nonzero(keep)[0]
-    for k in range(0, len(at), 1 << 16):
-        part = at[k : k + (1 << 16)]
-        shared[part] = np.bitwise_count(a[0][i[part]] & b[0][j[part]]).sum(1)
+    shared = np.zeros(len(at), np.int64)
+    for k in range(0, len(at), step := max(1, COMPARED // a[0].shape[1])):
+        part = at[k : k + step]
+        shared[k : k + step] = np.bitwise_count(a[0][i[part]] & b[0][j[part]]).sum(1)
     # every shared shingle sets a common bit; shingles beyond those are lost to bits of their own set
+    i, j = i[at], j[at]
     overlap = np.minimum(shared + np.minimum(a[3][i], b[3][j]), np.minimum(a[2][i], b[2][j]))
-    return keep & ((num + den) * overlap >= num * (a[1][i] + b[1][j]))
-
-
-def traverse(left: SignatureTree, right: SignatureTree, same: bool) -> tuple[np.ndarray, np.ndarray]:
-    """Row pairs that the dual traversal can't rule out, as indexes into the rows the trees were built from."""
-    x, y = len(left.levels) - 1, len(right.levels) - 1
-    i, j = np.zeros(1, np.int64), np.zeros(1, np.int64)
-    while True:
-        keep = possible(left.levels[x], i, right.levels[y], j)
-        i, j = i[keep], j[keep]
-        if not len(i) or not x and not y:
-            break
-        # open the higher of the two levels, or both where they are level
-        if x >= y:
-            n = np.minimum((i + 1) * left.fan(x), len(left.levels[x - 1][1])) - i * left.fan(x)
-            i, j = _ranges(i * left.fan(x), n), np.repeat(j, n)
-            down = x == y
-            x -= 1
-            if not down:
-                continue
-        if y > x:
-            n = np.minimum((j + 1) * right.fan(y), len(right.levels[y - 1][1])) - j * right.fan(y)
-            i, j = np.repeat(i, n), _ranges(j * right.fan(y), n)
-            y -= 1
-        if same and x == y:
-            once = (i <= j) if x else (i < j)
+    keep[at] = (num + den) * overlap >= num * (a[1][i] + b[1][j])
+    return keep
+
+
+def traverse(left: Forest, right: Forest, i: np.ndarray, j: np.ndarray, same: bool) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Row pairs that the dual traversal of the trees i of left and j of right can't rule out. same: each tree with itself."""
+    top = len(left.levels) - 1
+    todo = [(top, i[k : k + OPENED], j[k : k + OPENED]) for k in range(0, len(i), OPENED)]
+    while todo:
+        level, i, j = todo.pop()
+        if same:
+            once = (i <= j) if level else (i < j)
             i, j = i[once], j[once]
-    return left.order[i], right.order[j]
-
-
-def whole_groups(batches: Iterator[pa.RecordBatch], keys: tuple[str, ...], rows: int = 60_000) -> Iterator[tuple[pa.RecordBatch, np.ndarray]]:
-    """Batches of about so many rows that end where a group of equal keys ends, and where their groups begin."""
+        keep = possible(left.levels[level], i, right.levels[level], j)
+        i, j = i[keep], j[keep]
+        if not level:
+            if len(i):
+                yield left.order[i], right.order[j]
+            continue
+        (at_i, n_i), (at_j, n_j) = left.children[level - 1], right.children[level - 1]
+        for k in range(0, len(i), OPENED):
+            p, q = i[k : k + OPENED], j[k : k + OPENED]
+            n = n_i[p] * n_j[q]
+            step = _ranges(np.zeros(len(n), np.int64), n)
+            wide = np.repeat(n_j[q], n)
+            todo.append((level - 1, np.repeat(at_i[p], n) + step // wide, np.repeat(at_j[q], n) + step % wide))
+
+
+def candidates(maps: list, group: np.ndarray, side: np.ndarray, n: np.ndarray, comp: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Row pairs of one group that trees can't rule out. side: 0 for rows that meet all others of their group, else rows meet
+    only those of another side.
+
+    Sizes of similar sets are so near that the widths of their bitmaps are equal or neighbours; the wider one is folded."""
+    bits, tree = widths(n), group * 4 + side
+    height = height_of(np.unique(tree, return_counts=True)[1])
+    narrow: Forest | None = None
+    for w in np.unique(bits).tolist():
+        own = np.nonzero(bits == w)[0]
+        words = np.frombuffer(b"".join(maps[i] for i in own.tolist()), np.uint64).reshape(len(own), -1)
+        forest = Forest(words, tree[own], n[own], comp[own], height)
+        forest.order = own[forest.order]
+        inner = np.nonzero(forest.roots % 4 == 0)[0]
+        yield from traverse(forest, forest, inner, inner, True)
+        yield from traverse(forest, forest, *met(forest, forest, True), False)
+        if narrow and (w := w // 2) == widths(n[narrow.order[:1]])[0]:
+            half = words.shape[1] // 2
+            folded = Forest(words[:, :half] | words[:, half:], tree[own], n[own], comp[own], height)
+            folded.order = own[folded.order]
+            yield from traverse(folded, narrow, *met(folded, narrow, False), False)
+        narrow = forest
+
+
+def met(left: Forest, right: Forest, one: bool) -> tuple[np.ndarray, np.ndarray]:
+    """Trees of one group that meet: of different sides, and where left isn't right also those of side 0."""
+    i, j = [], []
+    for a, b in ((1, 2),) if one else ((0, 0), (1, 2), (2, 1)):
+        x, y = np.nonzero(left.roots % 4 == a)[0], np.nonzero(right.roots % 4 == b)[0]
+        _, p, q = np.intersect1d(left.roots[x] // 4, right.roots[y] // 4, assume_unique=True, return_indices=True)
+        i.append(x[p])
+        j.append(y[q])
+    return np.concatenate(i), np.concatenate(j)
+
+
+def joined_labels(label: np.ndarray, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+    """Labels (each the smallest row of its component) once rows i and j are one component."""
+    while True:
+        a, b = label[i], label[j]
+        apart = a != b
+        if not apart.any():
+            return label
+        i, j, a, b = i[apart], j[apart], a[apart], b[apart]
+        np.minimum.at(label, np.maximum(a, b), np.minimum(a, b))
+        while (label[label] != label).any():
+            label = label[label]
+
+
+class Sets:
+    """Whole sets of some rows, as numbers of the shingles among them."""
+
+    def __init__(self, raw: list, n: np.ndarray):
+        tokens = np.frombuffer(b"".join(raw), np.uint64)
+        distinct, self.number = np.unique(tokens, return_inverse=True)
+        self.n, self.first, self.flag = n, np.cumsum(n) - n, np.zeros(len(distinct), bool)
+
+    def linked(self, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+        """Which of the row pairs are similar enough."""
+        good = np.zeros(len(i), bool)
+        by = np.argsort(i, kind="stable")
+        cuts = np.nonzero(np.append(True, i[by][1:] != i[by][:-1]))[0]
+        for at in np.split(by, cuts[1:]):
+            row, others = int(i[at[0]]), j[at]
+            mine = self.number[self.first[row] : self.first[row] + self.n[row]]
+            self.flag[mine] = True
+            n = self.n[others]
+            shared = np.add.reduceat(self.flag[self.number[_ranges(self.first[others], n)]].astype(np.int64), np.cumsum(n) - n)
+            self.flag[mine] = False
+            good[at] = DEN * shared >= NUM * (self.n[row] + n - shared)
+        return good
+
+
+def united(sets: Sets, label: np.ndarray, i: np.ndarray, j: np.ndarray) -> np.ndarray:
+    """Labels once the similar ones of the candidate pairs are joined. Each component tries few of its pairs at first and more
+    each time, so that pairs within a component that is found early are never verified."""
+    tries = 1
+    while True:
+        apart = label[i] != label[j]
+        i, j = i[apart], j[apart]
+        if not len(i):
+            return label
+        by = np.argsort(label[i], kind="stable")
+        own = label[i][by]
+        begin = np.nonzero(np.append(True, own[1:] != own[:-1]))[0]
+        now = np.zeros(len(i), bool)
+        now[by[np.arange(len(i)) - np.repeat(begin, np.diff(np.append(begin, len(own)))) < tries]] = True
+        good = sets.linked(i[now], j[now])
+        label = joined_labels(label, i[now][good], j[now][good])
+        i, j, tries = i[~now], j[~now], tries * 4
+
+
+def whole_groups(batches: Iterator[pa.RecordBatch], keys: tuple[str, ...], weight: str) -> Iterator[tuple[pa.RecordBatch, np.ndarray]]:
+    """Batches of about ROWS rows, or of HELD in the sum of a column, that end where a group of equal keys ends, and where
+    their groups begin."""
 
     def begins(batch: pa.RecordBatch) -> np.ndarray:
         cols = [batch.column(k).to_numpy(zero_copy_only=False) for k in keys]
         return np.append(0, np.nonzero(np.any([c[1:] != c[:-1] for c in cols], axis=0))[0] + 1)
 
     held: list[pa.RecordBatch] = []
+    rows = size = 0
     for batch in batches:
-        held += [batch] * bool(batch.num_rows)
-        if sum(b.num_rows for b in held) >= rows:
+        if not batch.num_rows:
+            continue
+        held.append(batch)
+        rows, size = rows + batch.num_rows, size + pc.sum(batch.column(weight)).as_py()
+        if rows >= ROWS or size >= HELD:
             whole = _joined(held)
             at = begins(whole)
             if at[-1]:
                 yield whole.slice(0, int(at[-1])), at[:-1]
             held = [whole.slice(int(at[-1]))]
+            rows, size = held[0].num_rows, pc.sum(held[0].column(weight)).as_py()
     if held:
         whole = _joined(held)
         yield whole, begins(whole)
 
 
-def tree_pairs(blocks: DataFrame) -> DataFrame:
-    """a, b: candidate pairs of classes of two components. blocks: token, part_a, part_b, part, fp, comp, n, sig.
-
-    Blocks that fit the lowest node of a tree have no other node: their leaves are compared for all such blocks at once.
-    """
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for rows, begin in whole_groups(batches, ("token", "part_a", "part_b")):
-            one, two, part, fp, comp, n = (rows.column(c).to_numpy(zero_copy_only=False) for c in ("part_a", "part_b", "part", "fp", "comp", "n"))
-            sig = np.frombuffer(b"".join(rows.column("sig").to_pylist()), np.uint64).reshape(-1, SIG_WORDS)
-            size = np.diff(np.append(begin, len(fp)))
-            leaves = (sig, n, n, n - np.bitwise_count(sig).sum(1).astype(np.int64), comp, comp)
-            left, right = [], []
-            end = np.repeat(begin + size, size)
-            small = np.repeat(size <= 2 * LEAF, size)
-            for step in range(1, 2 * LEAF):
-                i = np.nonzero(small & (np.arange(len(fp)) + step < end))[0]
-                j = i + step
-                met = ((part[i] == one[i]) & (part[j] == two[i])) | ((part[i] == two[i]) & (part[j] == one[i]))
-                i, j = i[met], j[met]
-                keep = possible(leaves, i, leaves, j)
-                left.append(i[keep])
-                right.append(j[keep])
-            for at, k in zip(begin[size > 2 * LEAF].tolist(), size[size > 2 * LEAF].tolist(), strict=True):
-                own = np.arange(at, at + k)
-                l, r = own[part[own] == one[at]], own[part[own] == two[at]]
-                if len(l) and len(r):
-                    same = one[at] == two[at]
-                    trees = [SignatureTree(sig[x], n[x], comp[x]) for x in (l, r)[: 2 - same]]
-                    i, j = traverse(trees[0], trees[-1], same)
-                    left.append(l[i])
-                    right.append(r[j])
-            a, b = fp[np.concatenate(left)], fp[np.concatenate(right)]
-            pairs = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)], 1), axis=0)
-            if len(pairs):
-                yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(pairs[:, k])) for k in (0, 1)], ["a", "b"])
-
-    return blocks.mapInArrow(run, "a long, b long")
-
-
 def groups(batches: Iterator[pa.RecordBatch], keys: tuple[str, ...]) -> Iterator[pa.RecordBatch]:
     """Runs of rows with equal keys from sorted batches; a run may span batches."""
     held: list[pa.RecordBatch] = []
@@ -448,57 +563,103 @@ def _joined(parts: list[pa.RecordBatch]) -> pa.RecordBatch:
     return parts[0] if len(parts) == 1 else pa.Table.from_batches(parts).combine_chunks().to_batches()[0]
 
 
+def tree_links(dealt: DataFrame) -> DataFrame:
+    """a, b: edges that span, in each group of rows, the components of candidate pairs of rows with bitmaps (wide), or of
+    verified pairs of rows with sets. dealt: g, part_a, part_b, part, fp, comp, n, and wide or set."""
+    verify = "set" in dealt.columns
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for rows, begin in whole_groups(batches, ("g", "part_a", "part_b"), "n"):
+            one, two, part, fp, comp, n = (rows.column(c).to_numpy(zero_copy_only=False) for c in ("part_a", "part_b", "part", "fp", "comp", "n"))
+            group = np.repeat(np.arange(len(begin)), np.diff(np.append(begin, len(fp))))
+            side = np.where(one == two, 0, np.where(part == one, 1, 2))
+            payload = [x.as_buffer() for x in rows.column("set" if verify else "wide")]
+            sets = Sets(payload, n) if verify else None
+            maps = bitmaps(np.frombuffer(b"".join(payload), np.uint64), n) if verify else payload
+            # rows of one group and component are joined from the start
+            label = joined_labels(np.arange(len(fp)), *same_component(group, comp))
+            start = label.copy()
+            for i, j in candidates(maps, group, side, n, comp):
+                label = united(sets, label, i, j) if verify else joined_labels(label, i, j)
+            changed = np.nonzero(label != start)[0]
+            pairs = np.unique(np.stack([fp[changed], fp[label[changed]]], 1), axis=0)
+            if len(pairs):
+                yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(pairs[:, k])) for k in (0, 1)], ["a", "b"])
+
+    return dealt.mapInArrow(run, "a long, b long")
+
+
+def same_component(group: np.ndarray, comp: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Each row and the first one of its group and component."""
+    order = np.lexsort((comp, group))
+    new = np.append(True, (group[order][1:] != group[order][:-1]) | (comp[order][1:] != comp[order][:-1]))
+    first = order[np.nonzero(new)[0]][np.cumsum(new) - 1]
+    return order, first
+
+
+def spanned(rows: DataFrame, payload: str) -> DataFrame:
+    """a, b: edges whose components are those of all links within groups. rows: g, fp, n and a payload.
+
+    Large groups are split, first into parts that unite by themselves and with the group's first class, then into pairs of
+    parts that still are of several components."""
+    facts = rows.groupBy("g").agg(F.count("*").alias("k"), F.sum("n").alias("t"), F.min("fp").alias("lead"))
+    parts = F.ceil(F.greatest(F.col("k") / BLOCK, F.col("t") / TOKENS)).cast("int")
+    large = materialize(facts.select("g", "lead", parts.alias("parts")).where("parts > 1"), "large-groups")
+    some = bool(large.head(1))
+    spot = F.pmod(F.xxhash64("fp"), F.col("parts")).cast("int")
+    met = rows.join(large, "g", "left").withColumn("part", F.explode(F.when(F.col("parts").isNull(), F.array(F.lit(0))).when(F.col("fp") == F.col("lead"), F.sequence(F.lit(0), F.col("parts") - 1)).otherwise(F.array(spot)))) if some else rows.withColumn("part", F.lit(0))
+    first = met.select("g", F.col("part").alias("part_a"), F.col("part").alias("part_b"), "part", "fp", F.col("fp").alias("comp"), "n", payload)
+    links = materialize(tree_links(in_groups(first)), f"{payload}-links")
+    if not some:
+        return links
+    label = components(links).withColumnRenamed("node", "fp")
+    known = rows.select("g", "fp", "n").join(large, "g").join(label, "fp", "left").select("g", "fp", "n", F.coalesce("label", "fp").alias("comp"))
+    again = block_parts(materialize(known, "large-rows")).join(rows.select("g", "fp", payload), ["g", "fp"])
+    return links.unionByName(materialize(tree_links(in_groups(again)), f"{payload}-more-links"))
+
+
+def in_groups(dealt: DataFrame) -> DataFrame:
+    return dealt.repartition(partitions(dealt), "g", "part_a", "part_b").sortWithinPartitions("g", "part_a", "part_b")
+
+
 def block_parts(told: DataFrame) -> DataFrame:
-    """The rows of blocks with several components, dealt to pairs of parts: token, part_a, part_b, part, fp, comp.
+    """The rows of groups with several components, dealt to pairs of parts: g, part_a, part_b, part, fp, comp, n.
 
-    A block's largest component needs no comparison within itself: its rows (parts 0, 1, ...) meet only the others' (parts
+    A group's largest component needs no comparison within itself: its rows (parts 0, 1, ...) meet only the others' (parts
     -1, -2, ...), and these meet each other.
     """
-    sizes = told.groupBy("token", "comp").agg(F.count("*").alias("c"))
-    facts = sizes.groupBy("token").agg(F.max(F.struct("c", "comp")).alias("m"), F.sum("c").alias("n"), F.count("*").alias("comps")).where("comps > 1")
-    parts = lambda x: F.ceil(x / BLOCK).cast("int")
-    split = facts.select("token", F.col("m.comp").alias("__main"), parts(F.col("m.c")).alias("__p"), parts(F.col("n") - F.col("m.c")).alias("__q"))
-    main = F.col("comp") == F.col("__main")
+    sizes = told.groupBy("g", "comp").agg(F.count("*").alias("c"), F.sum("n").alias("t"))
+    facts = sizes.groupBy("g").agg(F.max(F.struct("c", "comp", "t")).alias("m"), F.sum("c").alias("c"), F.sum("t").alias("t"), F.count("*").alias("comps")).where("comps > 1")
+    parts = lambda c, t: F.ceil(F.greatest(2 * c / BLOCK, 2 * t / TOKENS)).cast("int")
+    split = facts.select("g", F.col("m.comp").alias("__main"), parts(F.col("m.c"), F.col("m.t")).alias("__p"), parts(F.col("c") - F.col("m.c"), F.col("t") - F.col("m.t")).alias("__q"))
     spot = F.xxhash64("fp")
-    own = told.join(split, "token").withColumn("part", F.when(main, F.pmod(spot, F.col("__p"))).otherwise(-1 - F.pmod(spot, F.col("__q"))).cast("int"))
+    own = told.join(split, "g").withColumn("part", F.when(F.col("comp") == F.col("__main"), F.pmod(spot, F.col("__p"))).otherwise(-1 - F.pmod(spot, F.col("__q"))).cast("int"))
     others = F.sequence(-F.col("__q"), F.lit(-1))
     met = own.withColumn("__o", F.explode(F.when(F.col("part") >= 0, others).otherwise(F.concat(others, F.sequence(F.lit(0), F.col("__p") - 1)))))
-    return met.select("token", F.least("part", "__o").alias("part_a"), F.greatest("part", "__o").alias("part_b"), "part", "fp", "comp")
+    return met.select("g", F.least("part", "__o").alias("part_a"), F.greatest("part", "__o").alias("part_b"), "part", "fp", "comp", "n")
 
 
 def similar_components(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, class_id, component_id. class_id is the smallest doc_id with the same set."""
+    """doc_id, n_shingles, class_id, component_id, mark. class_id is the smallest doc_id with the same set."""
     told = materialize(describe(docs), "sets")
-    base = told.where("n IS NOT NULL").drop("tokens", "times")
-    classes = materialize(base.where("n > 0").groupBy("fp", "fp2", "n").agg(F.min("doc_id").alias("doc_id"), F.first("sig").alias("sig")), "classes")
+    base = told.where("n IS NOT NULL").select("doc_id", "mark", "n", "fp", "fp2", "wide")
+    classes = materialize(base.where("n > 0").groupBy("fp", "fp2", "n").agg(F.min("doc_id").alias("doc_id"), F.min("mark").alias("mark"), F.first("wide").alias("wide")), "classes")
     repeats = told.where("n IS NULL").select(F.explode(F.arrays_zip("tokens", "times")).alias("r")).groupBy(F.col("r.tokens").alias("token")).agg(F.sum("r.times").alias("count"))
     top = repeats.orderBy(F.desc("count"), "token").limit(COMMON).toPandas()  # COMMON rows at most
     common = {"token": top["token"].to_numpy(np.int64).view(np.uint64), "n": top["count"].to_numpy(np.int64)}
-    placed = materialize(block_tokens(docs, common), "block-tokens")
-    shared = placed.groupBy("token").agg(F.min("fp").alias("leader"), F.max("fp").alias("__last")).where("leader < __last").drop("__last")
-    member = materialize(placed.join(shared, "token").groupBy("token", "fp").agg(F.min("leader").alias("leader")), "members")
-    wanted = materialize(member.select("fp").distinct().join(classes.select("fp", "doc_id"), "fp"), "wanted")
-    discard(placed)
+    block = materialize(blocks(block_tokens(docs, common)), "blocks")
+    near = components(spanned(block.join(classes.select("fp", "n", "wide"), "fp").select("g", "fp", "n", "wide"), "wide"))
+    wanted = materialize(near.join(classes.select("fp", "mark"), near["node"] == F.col("fp")).select(F.col("label").alias("g"), "fp", "mark"), "wanted")
     sets = materialize(sets_of(docs, wanted), "candidate-sets")
-    star = member.where("fp <> leader").select(F.col("leader").alias("a"), F.col("fp").alias("b")).distinct()
-    near = materialize(plausible(star, sets), "star-pairs")
-    links = materialize(verified(near, sets), "star-links")
+    links = spanned(sets, "set")
     label = components(links)
-    facts = classes.select("fp", "n", "sig").join(label.withColumnRenamed("node", "fp"), "fp", "left").withColumn("comp", F.coalesce("label", "fp")).drop("label")
-    paired = block_parts(member.select("token", "fp").join(facts.select("fp", "comp"), "fp")).join(facts.select("fp", "n", "sig"), "fp")
-    dealt = paired.repartition(int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")), "token", "part_a", "part_b").sortWithinPartitions("token", "part_a", "part_b")
-    across = materialize(tree_pairs(dealt).distinct(), "tree-pairs")
-    likely = materialize(plausible(across, sets), "likely-pairs")
-    more = materialize(verified(likely, sets), "tree-links")
-    discard(across, likely, near, member)
-    if more.head(1):
-        label = components(links.unionByName(more))
+    discard(block, near, wanted, sets)
     # nodes of the link graph are 64-bit fingerprints: two different sets that share one (2^-64 a pair) would share their label
-    named = classes.join(label.withColumnRenamed("node", "fp"), "fp", "left").withColumn("node", F.coalesce("label", "fp"))
+    named = classes.drop("wide").join(label.withColumnRenamed("node", "fp"), "fp", "left").withColumn("node", F.coalesce("label", "fp"))
     smallest = named.groupBy("node").agg(F.min("doc_id").alias("component_id"))
     final = named.join(smallest, "node").select("fp", "fp2", F.col("n").alias("__n"), F.col("doc_id").alias("class_id"), "component_id")
-    joined = base.select("doc_id", "n", "fp", "fp2").join(final.withColumnRenamed("fp", "__f").withColumnRenamed("fp2", "__g"), (F.col("fp") == F.col("__f")) & (F.col("fp2") == F.col("__g")) & (F.col("n") == F.col("__n")), "left")
-    return joined.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("component_id", "doc_id").alias("component_id"))
+    joined = base.select("doc_id", "mark", "n", "fp", "fp2").join(final.withColumnRenamed("fp", "__f").withColumnRenamed("fp2", "__g"), (F.col("fp") == F.col("__f")) & (F.col("fp2") == F.col("__g")) & (F.col("n") == F.col("__n")), "left")
+    return joined.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("component_id", "doc_id").alias("component_id"), "mark")
 
 
 def op1(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -73,11 +73,9 @@ def measured(docs: DataFrame, text: str = "text") -> DataFrame:
     w = F.col("__w")
     windows = F.transform(F.slice(w, 1, F.greatest(F.size(w) - 2, F.lit(0))), lambda x, i: F.xxhash64(x, F.get(w, i + 1), F.get(w, i + 2)))
     hashed = named.withColumn("__h", windows)
-    # position in the low bits, hash in the others: one sort of longs brings equal windows together
-    mask = F.call_function("shiftleft", F.lit(1).cast("long"), F.length(F.bin(F.size("__h")))) - 1
-    packed = hashed.withColumn("__m", mask).withColumn("__o", F.sort_array(F.transform("__h", lambda h, i: h.bitwiseAND(F.bitwise_not("__m")).bitwiseOR(i))))
-    m = F.col("__m")
-    pairs = F.zip_with("__o", F.slice("__o", 2, F.size("__o")), lambda a, b: F.when(a.bitwiseXOR(b).between(0, m), F.array(a.bitwiseAND(m), b.bitwiseAND(m))))
+    # sorting hashes with their positions brings equal windows together
+    packed = hashed.withColumn("__o", F.sort_array(F.transform("__h", lambda h, i: F.struct(h.alias("h"), i.alias("i")))))
+    pairs = F.zip_with("__o", F.slice("__o", 2, F.size("__o")), lambda a, b: F.when(a["h"] == b["h"], F.array(a["i"], b["i"])))
     placed = packed.withColumn("__p", F.sort_array(F.array_distinct(F.flatten(F.array_compact(pairs)))))
     p = F.col("__p")
     part = F.transform(p, lambda i, j: F.least(F.lit(3), F.coalesce(F.get(p, j + 1) - i, F.lit(3))))

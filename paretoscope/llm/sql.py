@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from .quality_rules import BOILERPLATE, NAVIGATION, SYMBOLS, LineRules
-from .url_filters import DAYS, FIRST_DAY
+from .url_filters import ADDRESS, DAYS, FIRST_DAY
 
 W = r"[\x20\x09-\x0D]"
 
@@ -51,7 +51,7 @@ def _number(x: str, salt: str) -> str:
 
 URL_FILTERS = f"""
 WITH c AS (SELECT page_id, url, DATE '{FIRST_DAY}' + (page_id * 37 % {DAYS})::INT AS fetched,
-                  nullif(regexp_replace(lower(regexp_extract(url, '^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?([^/?#:]+)', 1)), '[.]+$', ''), '') AS host FROM pages),
+                  nullif(regexp_replace(lower(regexp_extract(url, '^[A-Za-z][A-Za-z0-9+.-]*://(?:[^/?#@]*@)?(\\[[^\\]/?#]*\\]|[^/?#:\\[\\]]+)', 1)), '[.]+$', ''), '') AS host FROM pages),
 h AS (SELECT DISTINCT host AS p FROM c WHERE host IS NOT NULL),
 n AS (SELECT p FROM h UNION SELECT array_to_string(string_split(p, '.')[2:], '.') FROM h WHERE len(string_split(p, '.')) > 2),
 l AS (SELECT p, {_number("p", "start")} % 400 AS d, 20 + {_number("p", "span")} % 200 AS w,
@@ -59,7 +59,8 @@ l AS (SELECT p, {_number("p", "start")} % 400 AS d, 20 + {_number("p", "span")}
 i AS (SELECT p, category, d AS since, d + w AS until FROM l UNION ALL SELECT p, category, d + w + 90, 100000 FROM l),
 t AS (SELECT *, regexp_extract(url, '^[A-Za-z][A-Za-z0-9+.-]*://[^/?#]+/([^/?#]+)', 1) AS first, string_split(host, '.') AS labels FROM c),
 m AS (SELECT page_id, 0 AS place, host || '/' || first AS p, fetched FROM t WHERE first <> ''
-      UNION ALL SELECT page_id, k, array_to_string(labels[k:], '.'), fetched FROM t, (SELECT unnest(range(1, 9)) AS k) WHERE k <= greatest(len(labels) - 1, 1)),
+      UNION ALL SELECT page_id, k, array_to_string(labels[k:], '.'), fetched FROM
+          (SELECT *, unnest(range(1, CASE WHEN regexp_matches(host, '{ADDRESS}') THEN 2 ELSE greatest(len(labels), 2) END)) AS k FROM t)),
 b AS (SELECT page_id, arg_min(p, place) AS p, arg_min(category, place) AS category FROM m JOIN i USING (p)
       WHERE fetched - DATE '{FIRST_DAY}' >= since AND fetched - DATE '{FIRST_DAY}' < until GROUP BY page_id)
 SELECT c.page_id, host, strftime(fetched, '%Y-%m-%d') AS fetched, b.p AS pattern, category, b.p IS NOT NULL AS blocked

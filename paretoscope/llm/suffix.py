@@ -4,14 +4,16 @@ Every byte covered by a string of `LENGTH` bytes that also starts anywhere else
 of the grams in it, so equal strings have equal keys. Neighbouring starts share the gram and make a run; only keys seen at
 two places matter. Their runs, with the text that their strings need, are dealt by key. Each task sorts its starts as suffixes, cut at
 `LENGTH` bytes, in two stages: suffixes smaller than their successors are sorted directly, the others are induced from them by
-scanning buckets of first bytes in order. Adjacent common prefixes of `LENGTH` bytes then mark repeated starts.
+scanning buckets of first bytes in order. Each run's text ends in a byte that is smaller than all, so its suffixes are strings
+of their own and their order is that of their first `LENGTH` bytes, whatever follows in the document. Common prefixes of
+neighbours in the order are then computed, up to `LENGTH`, and starts with one of that length are repeated.
 
 Texts that are copies of another as a whole are found by digest before, and one of them stands for all. Keys with more than
 `BLOCK` runs are split over tasks: what is repeated within a part is marked there, and each part's distinct strings are then
 counted over all parts by their 128-bit hashes, so that nothing is lost and no task grows with a key.
 
 Defined cases: null and empty texts have no bytes and nothing removed; texts shorter than `LENGTH` lose nothing; repeated
-rows are copies of each other; matches are of bytes, so a cut may fall within a character (`deduplicated` drops such halves);
+rows are copies of each other, and rows that share an id or have none are texts of their own; matches are of bytes, so a cut may fall within a character (`deduplicated` drops such halves);
 an empty table gives an empty result; texts of any length are taken whole; other columns pass through `deduplicated`.
 """
 
@@ -27,7 +29,7 @@ from numpy.lib.stride_tricks import sliding_window_view
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .jaccard import _ranges, groups, mix
+from .jaccard import _ranges, groups, mark_of, marked, mix
 from .packing import plain_texts, slices
 from .session import discard, materialize, table
 
@@ -35,8 +37,6 @@ LENGTH = 400
 GRAM = 100
 #: Runs in one part of a key, starts that are sorted together, bytes of text handled at once.
 BLOCK, SORTED, SLICE = 512, 60_000, 500_000
-#: Longest way from a suffix to the next smaller-than-successor one for which it is induced; others are sorted directly.
-CHAIN = 32
 FILTER_BITS = 1 << 22
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 _BYTE = mix(np.arange(256, dtype=np.uint64) + np.uint64(11))
@@ -96,7 +96,7 @@ def bytes_of(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
 
 
 def describe(docs: DataFrame) -> DataFrame:
-    """doc_id, n_bytes, d1 and d2 (digest), sha, and the runs: keys, firsts, lasts."""
+    """doc_id, mark, n_bytes, d1 and d2 (digest), sha, and the runs: keys, firsts, lasts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
@@ -110,17 +110,17 @@ def describe(docs: DataFrame) -> DataFrame:
                 at = pa.array(np.append(0, np.cumsum(np.bincount(text, minlength=len(sizes)))), pa.int32())
                 lists = [pa.ListArray.from_arrays(at, pa.array(x)) for x in (key.view(np.int64), first, last)]
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column("doc_id"), pa.array(sizes), pa.array(short[:, 0].copy()), pa.array(short[:, 1].copy()), pa.array([x.hex() for x in sha]), *lists],
-                    ["doc_id", "n_bytes", "d1", "d2", "sha", "keys", "firsts", "lasts"],
+                    [batch.column("doc_id"), batch.column("mark"), pa.array(sizes), pa.array(short[:, 0].copy()), pa.array(short[:, 1].copy()), pa.array([x.hex() for x in sha]), *lists],
+                    ["doc_id", "mark", "n_bytes", "d1", "d2", "sha", "keys", "firsts", "lasts"],
                 )
 
-    kinds = "doc_id long, n_bytes long, d1 long, d2 long, sha string, keys array<long>, firsts array<long>, lasts array<long>"
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, kinds)
+    kinds = "doc_id long, mark long, n_bytes long, d1 long, d2 long, sha string, keys array<long>, firsts array<long>, lasts array<long>"
+    return marked(docs).mapInArrow(run, kinds)
 
 
 def with_text(docs: DataFrame, wanted: DataFrame) -> DataFrame:
-    """wanted (doc_id and others) with the text. A filter of fixed size keeps most other texts from being shuffled."""
-    spot = F.pmod(F.xxhash64("doc_id"), F.lit(FILTER_BITS))
+    """wanted (mark and others) with the text. A filter of fixed size keeps most other texts from being shuffled."""
+    spot = F.pmod(F.col("mark"), F.lit(FILTER_BITS))
     words = wanted.select(spot.alias("s")).groupBy(F.floor(F.col("s") / 64).cast("int").alias("w")).agg(F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), (F.col("s") % 64).cast("int"))).alias("b"))
     bits = np.zeros(FILTER_BITS // 64, np.uint64)
     for r in words.collect():  # FILTER_BITS / 64 rows at most
@@ -128,16 +128,16 @@ def with_text(docs: DataFrame, wanted: DataFrame) -> DataFrame:
 
     def some(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            s = batch.column("s").to_numpy(zero_copy_only=False)
+            s = batch.column("mark").to_numpy(zero_copy_only=False) % FILTER_BITS
             hit = (bits[s // 64] >> (s % 64).astype(np.uint64)) & np.uint64(1)
-            yield batch.filter(pa.array(hit.astype(bool))).select(["doc_id", "text"])
+            yield batch.filter(pa.array(hit.astype(bool)))
 
-    near = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").withColumn("s", spot).mapInArrow(some, "doc_id long, text string")
-    return near.join(wanted, "doc_id")
+    near = marked(docs).select("mark", "text").mapInArrow(some, "mark long, text string")
+    return near.join(wanted, "mark")
 
 
 def contexts(docs: DataFrame, runs: DataFrame) -> DataFrame:
-    """key, part, parts, doc_id, first, starts and text of each run. runs: doc_id and runs array<struct<key, parts, first, last>>."""
+    """key, part, parts, mark, first, starts and text of each run. runs: mark and runs array<struct<key, parts, first, last>>."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
@@ -148,62 +148,58 @@ def contexts(docs: DataFrame, runs: DataFrame) -> DataFrame:
                 key, parts, first, last = (flat.field(k).to_numpy(zero_copy_only=False) for k in range(4))
                 data, sizes = bytes_of(batch.column("text"))
                 raw, begin = memoryview(np.ascontiguousarray(data)), (np.cumsum(sizes) - sizes)[row]
-                end = np.minimum(last + LENGTH + CHAIN, sizes[row])
+                end = last + LENGTH
                 text = [bytes(raw[a:b]) for a, b in zip((begin + first).tolist(), (begin + end).tolist(), strict=True)]
-                doc = batch.column("doc_id").to_numpy(zero_copy_only=False)[row]
+                doc = batch.column("mark").to_numpy(zero_copy_only=False)[row]
                 part = (mix(doc.astype(np.uint64) * _ODD + first.astype(np.uint64)) % parts.astype(np.uint64)).astype(np.int32)
                 out = [pa.array(x) for x in (key, part, parts.astype(np.int32), doc, first, (last - first + 1).astype(np.int32))]
-                yield pa.RecordBatch.from_arrays([*out, pa.array(text, pa.binary())], ["key", "part", "parts", "doc_id", "first", "starts", "text"])
+                yield pa.RecordBatch.from_arrays([*out, pa.array(text, pa.binary())], ["key", "part", "parts", "mark", "first", "starts", "text"])
 
-    found = with_text(docs, runs).select("doc_id", "text", "runs")
-    return found.mapInArrow(run, "key long, part int, parts int, doc_id long, first long, starts int, text binary")
+    found = with_text(docs, runs).select("mark", "text", "runs")
+    return found.mapInArrow(run, "key long, part int, parts int, mark long, first long, starts int, text binary")
 
 
-def smaller_than_successor(data: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Of each position, whether its suffix is smaller than the next one, and the position of the byte that settles it (behind
-    the data if none does); equal bytes take the answer of the next position."""
-    rise, settled = np.zeros(len(data), bool), np.full(len(data), len(data) + LENGTH)
+def smaller_than_successor(data: np.ndarray) -> np.ndarray:
+    """Of each position, whether its suffix is smaller than the next one; equal bytes take the answer of the next position. data
+    ends in 0, the smallest byte."""
+    rise = np.zeros(len(data), bool)
     differ = np.nonzero(data[1:] != data[:-1])[0]
-    if len(differ):
-        at = np.searchsorted(differ, np.arange(len(data)))
-        known = at < len(differ)
-        where = differ[at[known]]
-        rise[known], settled[known] = data[where] < data[where + 1], where + 1
-    return rise, settled
+    at = np.searchsorted(differ, np.arange(len(data)))
+    known = at < len(differ)
+    where = differ[at[known]]
+    rise[known] = data[where] < data[where + 1]
+    return rise
 
 
 def two_stage(data: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Starts in the order of their strings of LENGTH bytes, and for each whether it equals the one before it.
+    """Starts in the order of their strings of LENGTH bytes, and each one's common prefix with the one before, LENGTH at most.
 
-    data ends with LENGTH + CHAIN bytes that aren't starts; starts that are induced have all positions on to the next
-    directly sorted one in data. A start is induced only if a byte of its own string settles that its target rises, so which
-    starts are induced depends on their own strings only, and equal strings stand together.
+    data holds strings that each end in a 0, which they don't have elsewhere, and LENGTH more zeros at the end. Every start has
+    LENGTH bytes of its string. Starts, and the positions between a start and the next one that is smaller than its successor
+    or ends the string, are in the order; strings that are equal for LENGTH bytes stand together in it.
     """
     windows = sliding_window_view(data, LENGTH)
-    rise, settled = smaller_than_successor(data)
-    up = np.nonzero(rise)[0]
-    ahead = np.searchsorted(up, starts)
-    target = np.where(ahead < len(up), up[np.minimum(ahead, len(up) - 1)] if len(up) else 0, starts + CHAIN + 1)
+    rise = smaller_than_successor(data)
+    ends = data == 0
+    # bases of induction: positions smaller than their successors, and ends of strings
+    base = np.nonzero(rise | ends)[0]
+    base = base[base < len(windows)]
+    target = base[np.searchsorted(base, starts)]
     way = target - starts
-    induced = (way > 0) & (way <= CHAIN)
-    induced[induced] = settled[target[induced]] < starts[induced] + LENGTH
-    # all positions that induction passes through, and the directly sorted ones it begins at
-    chained = np.unique(_ranges(starts[induced], way[induced])) if induced.any() else np.zeros(0, np.int64)
-    direct = np.unique(np.concatenate([starts[~induced], target[induced]]))
     falling = np.zeros(len(data), bool)
-    falling[chained] = True
+    falling[np.unique(_ranges(starts[way > 0], way[way > 0]))] = True
+    target = np.unique(target)
+    last, direct = target[ends[target]], target[~ends[target]]
     strings = np.ascontiguousarray(windows[direct]).view(f"S{LENGTH}")[:, 0]
     direct = direct[np.argsort(strings, kind="stable")]
     del strings
-    own = rise[direct] & (settled[direct] < direct + LENGTH)
-    alone = direct[~own]  # too far from a rise within their strings: they induce nothing
-    direct = direct[own]
     cuts = np.searchsorted(data[direct], np.arange(257))
     heads: list[list[np.ndarray]] = [[] for _ in range(256)]
-    order = [alone]
+    order: list[np.ndarray] = []
     for byte in range(256):
+        # those larger than their successors come first, in the order of runs of the byte and then of what follows
         level = np.concatenate(heads[byte]) if heads[byte] else np.zeros(0, np.int64)
-        scanned = []
+        scanned = [last] if not byte else []
         while len(level):
             scanned.append(level)
             back = level[level > 0] - 1
@@ -223,53 +219,54 @@ def two_stage(data: np.ndarray, starts: np.ndarray) -> tuple[np.ndarray, np.ndar
     real = np.zeros(len(data), bool)
     real[starts] = True
     ranked = ranked[real[ranked]]
-    same = np.zeros(len(ranked), bool)
+    return ranked, common_prefixes(windows, ranked)
+
+
+def common_prefixes(windows: np.ndarray, ranked: np.ndarray) -> np.ndarray:
+    """Bytes that each string has in common with the one before in the order, LENGTH at most; eight at a time, then one."""
+    common = np.zeros(len(ranked), np.int64)
     for i in range(1, len(ranked), 20_000):
         j = min(i + 20_000, len(ranked))
-        x = np.ascontiguousarray(windows[ranked[i - 1 : j]]).view("<u8")
-        same[i:j] = (x[1:] == x[:-1]).all(1)
-    return ranked, same
+        rows = np.ascontiguousarray(windows[ranked[i - 1 : j]])
+        words = rows.view("<u8")
+        other = words[1:] != words[:-1]
+        word = np.where(other.any(1), other.argmax(1), words.shape[1] - 1)
+        at = np.arange(j - i)
+        gap = (words[1:][at, word] ^ words[:-1][at, word])[:, None].view(np.uint8).reshape(-1, 8) != 0
+        common[i:j] = np.where(gap.any(1), word * 8 + gap.argmax(1), LENGTH)
+    return common
 
 
 def _starts_of(rows: pa.RecordBatch) -> tuple[np.ndarray, ...]:
-    """Bytes of the runs one after another, each padded so that every chain's strings exist, and its starts."""
+    """The runs' strings one after another, each with a 0 behind it, and their starts. UTF-8 has no byte of 255, so all bytes
+    go up by one and 0 is free."""
     texts = rows.column("text").to_pylist()
     n = rows.column("starts").to_numpy(zero_copy_only=False).astype(np.int64)
-    room = n + LENGTH + CHAIN
-    data = np.frombuffer(b"".join(t + bytes(r - len(t)) for t, r in zip(texts, room.tolist(), strict=True)) + bytes(LENGTH), np.uint8)
+    room = n + LENGTH
+    data = np.frombuffer(b"".join(t + b"\xff" for t in texts) + b"\xff" * LENGTH, np.uint8) + np.uint8(1)
     first = np.cumsum(room) - room
     return data, _ranges(first, n), np.repeat(np.arange(len(n)), n), _ranges(np.zeros(len(n), np.int64), n)
 
 
 def repeated(found: DataFrame) -> DataFrame:
-    """doc_id, first, last of runs of repeated starts (h1 null), and of split keys' strings: h1, h2, doc_id, first (null if
+    """mark, first, last of runs of repeated starts (h1 null), and of split keys' strings: h1, h2, mark, first (null if
     already repeated within its part)."""
-    names = ["doc_id", "first", "last", "h1", "h2"]
+    names = ["mark", "first", "last", "h1", "h2"]
 
     def judge(parts: list[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         rows = pa.Table.from_batches(parts).combine_chunks().to_batches()[0]
         data, starts, row, step = _starts_of(rows)
-        doc, first = (rows.column(c).to_numpy(zero_copy_only=False)[row] for c in ("doc_id", "first"))
+        doc, first = (rows.column(c).to_numpy(zero_copy_only=False)[row] for c in ("mark", "first"))
         at = first + step
-        # strings of one byte alone have no rise or fall of their own
-        flat = np.zeros(len(starts), bool)
-        change = np.append(np.nonzero(data[1:] != data[:-1])[0], len(data))
-        flat = change[np.searchsorted(change, starts)] - starts >= LENGTH - 1
         number = np.zeros(len(data), np.int64)
         number[starts] = np.arange(len(starts))
         marked = np.zeros(len(starts), bool)
+        ranked, common = two_stage(data, starts)
+        i, same = number[ranked], common >= LENGTH
+        marked[i[same]] = True
+        marked[i[:-1][same[1:]]] = True
         head = np.ones(len(starts), bool)  # of each class of equal strings one
-        some = np.nonzero(~flat)[0]
-        if len(some):
-            ranked, same = two_stage(data, starts[some])
-            i = number[ranked]
-            marked[i[same]] = True
-            marked[i[:-1][same[1:]]] = True
-            head[i[same]] = False
-        for byte in np.unique(data[starts[flat]]):
-            own = np.nonzero(flat & (data[starts] == byte))[0]
-            marked[own] = len(own) > 1
-            head[own[1:]] = False
+        head[i[same]] = False
         # runs of marked starts of one text; rows hold rising starts of one text each
         ok = np.nonzero(marked)[0]
         if len(ok):
@@ -307,7 +304,7 @@ def repeated(found: DataFrame) -> DataFrame:
 
     spark = found.sparkSession
     dealt = found.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "key", "part").sortWithinPartitions("key", "part")
-    return dealt.mapInArrow(run, "doc_id long, first long, last long, h1 long, h2 long")
+    return dealt.mapInArrow(run, "mark long, first long, last long, h1 long, h2 long")
 
 
 def removed_spans(firsts: np.ndarray, lasts: np.ndarray) -> list[tuple[int, int]]:
@@ -330,48 +327,53 @@ def _rest(raw: bytes, spans: list[tuple[int, int]]) -> bytes:
 
 
 def repeated_runs(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
-    """(doc_id, n_bytes, sha, copy: whether other rows have the same text of LENGTH bytes or more), and (doc_id, runs:
-    array<struct<first, last>> of repeated starts) for texts without copies."""
+    """(doc_id, mark, n_bytes, sha, copy: whether other rows have the same text of LENGTH bytes or more), and (mark, runs:
+    array<struct<first, last>> of repeated starts) for texts without copies. docs: doc_id, text."""
     base = materialize(describe(docs), "runs")
-    same = base.where(F.col("n_bytes") >= LENGTH).groupBy("d1", "d2").agg(F.min("doc_id").alias("stands"), F.count("*").alias("copies"))
+    same = base.where(F.col("n_bytes") >= LENGTH).groupBy("d1", "d2").agg(F.min("mark").alias("mark"), F.count("*").alias("copies"))
     same = materialize(same, "texts")
-    alone = same.where("copies = 1").select(F.col("stands").alias("doc_id"), F.col("d1").alias("a1"), F.col("d2").alias("a2"))
-    one = same.select(F.col("stands").alias("doc_id"), F.col("d1").alias("a1"), F.col("d2").alias("a2"))
-    placed = base.join(one, "doc_id", "inner").where("d1 = a1 AND d2 = a2").dropDuplicates(["doc_id", "d1", "d2"])
-    each = materialize(placed.select("doc_id", F.explode(F.arrays_zip("keys", "firsts", "lasts")).alias("r")).select("doc_id", F.col("r.keys").alias("key"), F.col("r.firsts").alias("first"), F.col("r.lasts").alias("last")), "keys")
-    place = F.struct("doc_id", "first")
+    alone = same.where("copies = 1").select("mark")
+    # one row of each text; rows that repeat as a whole share a mark
+    one = same.where("copies > 1").select("mark").join(base, "mark").dropDuplicates(["mark"]).select("mark", "keys", "firsts", "lasts")
+    placed = base.join(alone, "mark").select("mark", "keys", "firsts", "lasts").unionByName(one)
+    each = materialize(placed.select("mark", F.explode(F.arrays_zip("keys", "firsts", "lasts")).alias("r")).select("mark", F.col("r.keys").alias("key"), F.col("r.firsts").alias("first"), F.col("r.lasts").alias("last")), "keys")
+    place = F.struct("mark", "first")
     twice = each.groupBy("key").agg(F.min(place).alias("__a"), F.max(place).alias("__b"), F.count("*").alias("n")).where("__a <> __b").select("key", F.ceil(F.when(F.col("n") > 2 * BLOCK, F.col("n") / BLOCK).otherwise(1)).cast("long").alias("parts"))
-    runs = each.join(twice, "key").groupBy("doc_id").agg(F.collect_list(F.struct("key", "parts", "first", "last")).alias("runs"))
-    runs = materialize(runs, "key-runs")
+    # written, so that the join has plain exchanges on both sides and a key with many runs is read by many tasks
+    twice = materialize(twice, "repeated-keys")
+    met = materialize(each.join(twice, "key").select("mark", "key", "parts", "first", "last"), "met-runs")
+    runs = materialize(met.groupBy("mark").agg(F.collect_list(F.struct("key", "parts", "first", "last")).alias("runs")), "key-runs")
+    discard(each, twice, met)
     found = materialize(repeated(contexts(docs, runs)), "repeated")
     far = found.where("h1 IS NOT NULL")
     again = far.groupBy("h1", "h2").agg(F.count("*").alias("n")).where("n > 1").select("h1", "h2")
-    late = far.where("doc_id IS NOT NULL").join(again, ["h1", "h2"]).select("doc_id", "first", "last")
-    marks = found.where("h1 IS NULL").select("doc_id", "first", "last").unionByName(late)
-    marked = materialize(marks.groupBy("doc_id").agg(F.collect_list(F.struct("first", "last")).alias("runs")).join(alone.select("doc_id"), "doc_id", "left_semi"), "marks")
+    late = far.where("mark IS NOT NULL").join(again, ["h1", "h2"]).select("mark", "first", "last")
+    marks = found.where("h1 IS NULL").select("mark", "first", "last").unionByName(late)
+    marked = materialize(marks.groupBy("mark").agg(F.collect_list(F.struct("first", "last")).alias("runs")).join(alone, "mark", "left_semi"), "marks")
     copied = same.where("copies > 1").select(F.col("d1").alias("__1"), F.col("d2").alias("__2"), F.lit(True).alias("copy"))
     known = base.join(copied, (F.col("d1") == F.col("__1")) & (F.col("d2") == F.col("__2")) & (F.col("n_bytes") >= LENGTH), "left")
-    facts = materialize(known.select("doc_id", "n_bytes", "sha", F.coalesce("copy", F.lit(False)).alias("copy")), "facts")
-    discard(base, each, found)
+    facts = materialize(known.select("doc_id", "mark", "n_bytes", "sha", F.coalesce("copy", F.lit(False)).alias("copy")), "facts")
+    discard(base, same, runs, found)
     return facts, marked
 
 
 def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    kinds = (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.string())
     for batch in batches:
         out = []
-        for doc, text, runs in zip(*(batch.column(c) for c in ("doc_id", "text", "runs")), strict=True):
+        for mark, text, runs in zip(*(batch.column(c) for c in ("mark", "text", "runs")), strict=True):
             raw = (text.as_py() or "").encode()
             first, last = (runs.values.field(k).to_numpy(zero_copy_only=False) for k in (0, 1))
             spans = removed_spans(first, last)
             rest = _rest(raw, spans)
-            out.append((doc.as_py(), len(raw) - len(rest), len(spans), hashlib.sha256(rest).hexdigest(), rest.decode("utf-8", "ignore")))
+            out.append((mark.as_py(), len(raw) - len(rest), len(spans), hashlib.sha256(rest).hexdigest(), rest.decode("utf-8", "ignore")))
         if out:
-            yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*out, strict=True), (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.string()), strict=True)], ["doc_id", "n_removed", "n_spans", "kept_sha256", "kept_text"])
+            yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*out, strict=True), kinds, strict=True)], ["mark", "n_removed", "n_spans", "kept_sha256", "kept_text"])
 
 
 def cut_texts(docs: DataFrame, marked: DataFrame) -> DataFrame:
-    """doc_id, n_removed, n_spans, kept_sha256, kept_text of texts without copies that lose something."""
-    return with_text(docs, marked).select("doc_id", "text", "runs").mapInArrow(_cut, "doc_id long, n_removed long, n_spans long, kept_sha256 string, kept_text string")
+    """mark, n_removed, n_spans, kept_sha256, kept_text of texts without copies that lose something."""
+    return with_text(docs, marked).select("mark", "text", "runs").mapInArrow(_cut, "mark long, n_removed long, n_spans long, kept_sha256 string, kept_text string")
 
 
 def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -380,7 +382,7 @@ def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
     lost = materialize(cut_texts(docs, marked).drop("kept_text"), "cut")
     nothing = hashlib.sha256(b"").hexdigest()
     copy = F.col("copy")
-    return facts.join(lost, "doc_id", "left").select(
+    return facts.join(lost, "mark", "left").select(
         "doc_id", "n_bytes",
         F.when(copy, F.col("n_bytes")).otherwise(F.coalesce("n_removed", F.lit(0))).cast("long").alias("n_removed"),
         F.when(copy, F.lit(1)).otherwise(F.coalesce("n_spans", F.lit(0))).cast("long").alias("n_spans"),
@@ -391,9 +393,11 @@ def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
 def deduplicated(docs: DataFrame, key: str = "doc_id") -> DataFrame:
     """docs with repeated passages removed from text; all rows and columns stay. Bytes of a cut character go with it."""
     named = docs.select(F.col(key).alias("doc_id"), "text")
-    facts, marked = repeated_runs(named)
-    lost = cut_texts(named, marked).select(F.col("doc_id").alias("__d"), "kept_text")
-    copies = facts.where("copy").select(F.col("doc_id").alias("__d"), F.lit("").alias("kept_text"))
-    new = lost.unionByName(copies).dropDuplicates(["__d"])
-    joined = docs.join(new, F.col(key) == F.col("__d"), "left")
-    return joined.select(*[F.coalesce("kept_text", "text").alias("text") if c == "text" else F.col(c) for c in docs.columns])
+    facts, found = repeated_runs(named)
+    lost = cut_texts(named, found).select("mark", "kept_text")
+    copies = facts.where("copy").select("mark", F.lit("").alias("kept_text"))
+    free = next(n for n in (f"__mark{k}" for k in range(len(docs.columns) + 1)) if n not in docs.columns)
+    new = free + "text"
+    changed = lost.unionByName(copies).dropDuplicates(["mark"]).toDF(free, new)
+    joined = docs.withColumn(free, mark_of(F.col(key), F.col("text"))).join(changed, free, "left")
+    return joined.select(*[F.coalesce(F.col(new), F.col("text")).alias("text") if c == "text" else F.col(f"`{c}`") for c in docs.columns])

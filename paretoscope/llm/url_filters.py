@@ -26,22 +26,26 @@ VERDICT = ("host", "pattern", "category", "blocked")
 #: Fixed values of the query's history: its first day, the days that captures spread over.
 FIRST_DAY, DAYS = "2023-01-01", 720
 FOREVER = "9999-12-31"
+#: Hosts that are addresses: numbers and full stops only, or in brackets.
+ADDRESS = r"^\[|^[0-9.]+$"
 
 
 def host_of(url: Column) -> Column:
     """Lower-case host without port, user or trailing dot; null if there is none."""
-    found = F.lower(F.regexp_extract(url, r"^[A-Za-z][A-Za-z0-9+.\-]*://(?:[^/?#@]*@)?([^/?#:]+)", 1))
+    found = F.lower(F.regexp_extract(url, r"^[A-Za-z][A-Za-z0-9+.\-]*://(?:[^/?#@]*@)?(\[[^\]/?#]*\]|[^/?#:\[\]]+)", 1))
     return F.when(F.length(found) > 0, F.regexp_replace(found, r"\.+$", ""))
 
 
 def patterns_of(url: Column, host: Column) -> Column:
-    """Patterns that a URL can match, the most specific first: of a host every suffix of two labels or more, or the host itself."""
+    """Patterns that a URL can match, the most specific first: of a host every suffix of two labels or more, or the host itself
+    if it has one label or is an address of numbers."""
     first = F.regexp_extract(url, r"^[A-Za-z][A-Za-z0-9+.\-]*://[^/?#]+/([^/?#]+)", 1)
     labels = F.split(host, r"\.")
     parents = F.transform(
         F.sequence(F.lit(1), F.greatest(F.size(labels) - 1, F.lit(1))),
         lambda i: F.array_join(F.slice(labels, i, F.size(labels)), "."),
     )
+    parents = F.when(host.rlike(ADDRESS), F.array(host)).otherwise(parents)
     return F.when(host.isNotNull(), F.concat(F.when(F.length(first) > 0, F.array(F.concat(host, F.lit("/"), first))).otherwise(F.array().cast("array<string>")), parents))
 
 
@@ -52,15 +56,18 @@ def intervals(entries: DataFrame) -> DataFrame:
     return each.withColumn("until", F.coalesce(later, F.lit(FOREVER).cast("date"))).where("added").select("pattern", "category", F.col("day").alias("since"), "until")
 
 
-def judge(captures: DataFrame, entries: DataFrame, last_day: Column | None = None) -> DataFrame:
+def judge(captures: DataFrame, entries: DataFrame) -> DataFrame:
     """captures (with url and fetched, a date) and host, pattern, category, blocked.
 
-    last_day bounds how far open intervals are laid out by month; captures after it are not expected.
+    Intervals are laid out over the months from the first capture's to the last one's.
     """
     own = [c for c in captures.columns if c not in VERDICT]
     base = captures.select(*own, host_of(F.col("url")).alias("host"))
-    end = F.least(F.date_sub("until", 1), last_day if last_day is not None else F.current_date())
-    spread = intervals(entries).where(F.col("since") <= end).withColumn("month", F.explode(F.sequence(F.trunc("since", "month"), F.trunc(end, "month"), F.expr("interval 1 month"))))
+    first, last = captures.agg(F.min("fetched"), F.max("fetched")).first()
+    day = lambda x: F.lit(x).cast("date")
+    begin, end = F.greatest("since", day(first)), F.least(F.date_sub("until", 1), day(last))
+    seen = intervals(entries).where((begin <= end) & F.lit(first is not None))
+    spread = seen.withColumn("month", F.explode(F.sequence(F.trunc(begin, "month"), F.trunc(end, "month"), F.expr("interval 1 month"))))
     # written first, so that its size is known: Spark broadcasts it below its threshold and shuffles otherwise
     listed = materialize(spread.select(F.col("pattern").alias("__p"), F.col("category").alias("__c"), "since", "until", "month"), "intervals")
     # one row for each distinct url and day, then its few patterns
@@ -99,6 +106,5 @@ def history(pages: DataFrame) -> DataFrame:
 
 def op2(spark: SparkSession, sf_dir: str) -> DataFrame:
     pages = table(spark, sf_dir, "pages").select("page_id", "url")
-    last = F.date_add(F.lit(FIRST_DAY).cast("date"), DAYS)
-    found = judge(capture_days(pages), history(pages), last)
+    found = judge(capture_days(pages), history(pages))
     return found.select("page_id", "host", F.date_format("fetched", "yyyy-MM-dd").alias("fetched"), "pattern", "category", "blocked")

@@ -70,28 +70,80 @@ def test_shingles_of_shifted_slices():
     assert (np.concatenate([p[0] for p in parts]) == whole).all() and (np.concatenate([p[1] for p in parts]) == n).all()
 
 
-def test_signature_trees_lose_no_link():
+def similar_sets(count=300):
+    """Tokens, sizes and brute-force links of groups of similar sets whose bitmaps have several widths."""
     rng = np.random.default_rng(3)
-    sets = [set(rng.choice(5000, 60, replace=False).tolist()) for _ in range(40)]
-    for i in range(60):
+    sets = [set(rng.choice(50_000, int(k), replace=False).tolist()) for k in rng.choice([40, 120, 128, 250, 260, 600], 40)]
+    for i in range(count - 40):
         s = set(sets[i % 40])
-        for _ in range(rng.integers(0, 12)):
+        for _ in range(rng.integers(0, max(2, len(s) // 8))):
             s.discard(next(iter(s)))
-            s.add(int(rng.integers(5000)))
+            s.add(int(rng.integers(50_000)))
         sets.append(s)
     tokens = [np.sort(np.fromiter(s, np.uint64, len(s))) for s in sets]
-    n = np.array([len(s) for s in sets])
-    sig = np.frombuffer(jaccard._signatures(np.concatenate(tokens), n).tobytes(), np.uint64).reshape(len(n), -1)
-    links = {(i, j) for i in range(100) for j in range(i) if 100 * len(sets[i] & sets[j]) >= 80 * len(sets[i] | sets[j])}
-    tree = jaccard.SignatureTree(sig, n, np.arange(100))
-    i, j = jaccard.traverse(tree, tree, True)
-    found = {(max(p), min(p)) for p in zip(i.tolist(), j.tolist())}
-    assert links <= found and len(found) == len(i) and len(found) < 1500 and len(links) > 20
-    k = np.arange(50)
-    two = jaccard.traverse(jaccard.SignatureTree(sig[k], n[k], k), jaccard.SignatureTree(sig[k + 50], n[k + 50], k + 50), False)
-    assert {(b + 50, a) for a, b in zip(*(x.tolist() for x in two))} >= {p for p in links if p[0] >= 50 > p[1]}
-    same = jaccard.SignatureTree(sig, n, np.zeros(100, np.int64))
-    assert not len(jaccard.traverse(same, same, True)[0])
+    links = {(j, i) for i in range(count) for j in range(i) if 100 * len(sets[i] & sets[j]) >= 80 * len(sets[i] | sets[j])}
+    return tokens, np.array([len(s) for s in sets]), links
+
+
+def test_signature_trees_lose_no_link():
+    tokens, n, links = similar_sets()
+    maps, one = jaccard.bitmaps(np.concatenate(tokens), n), np.zeros(len(n), np.int64)
+    pairs = lambda *a: [(min(p, q), max(p, q)) for i, j in jaccard.candidates(maps, *a) for p, q in zip(i.tolist(), j.tolist())]
+    found = pairs(one, one, n, np.arange(len(n)))
+    assert links <= set(found) and len(found) == len(set(found)) < 3 * len(links) and len(links) > 300
+    side = 1 + np.arange(len(n)) % 2
+    assert {p for p in links if (p[0] + p[1]) % 2} == set(pairs(one, side, n, np.arange(len(n)))) & links
+    assert not pairs(one, one, n, one) and not set(pairs(np.arange(len(n)) % 3, one, n, np.arange(len(n)))) - {p for p in found if not (p[0] - p[1]) % 3}
+
+
+def test_united_sets_have_the_components_of_links():
+    tokens, n, links = similar_sets()
+    i, j = np.triu_indices(len(n), 1)
+    whole = jaccard.joined_labels(np.arange(len(n)), *np.array(sorted(links)).T)
+    sets = jaccard.Sets([x.tobytes() for x in tokens], n)
+    assert (jaccard.united(sets, np.arange(len(n)), i, j) == whole).all()
+    good = sets.linked(i, j)
+    assert set(zip(i[good].tolist(), j[good].tolist())) == links
+
+
+def rows_of(df):
+    return sorted((r.doc_id, r.n_shingles, r.component_id) for r in df.select("doc_id", "n_shingles", "component_id").collect())
+
+
+def test_split_groups_and_large_blocks_lose_nothing(spark, odd, monkeypatch):
+    rng = np.random.default_rng(4)
+    bases = [passage(50 + k, 80).split() for k in range(3)]
+    texts = []
+    for i in range(90):
+        w = list(bases[i % 3])
+        for _ in range(rng.integers(0, 4)):
+            w[int(rng.integers(80))] = f"x{i}"
+        texts.append(" ".join(w + [f"tail{i}"] * (i % 2)))
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").unionByName(odd.select(F.col("doc_id") + 1000, "text").toDF("doc_id", "text")).repartition(3).cache()
+    before = rows_of(jaccard.similar_components(docs))
+    assert len({c for _, _, c in before}) < 40
+    monkeypatch.setattr(jaccard, "BLOCK", 5)
+    assert rows_of(jaccard.similar_components(docs)) == before
+    tokens = spark.createDataFrame([(t, f) for t in range(40) for f in range(t + 1)] + [(7, 3)] * 5, "token long, fp long")
+    want = sorted(tuple(range(t + 1)) for t in range(1, 40))
+    for run, held in ((1 << 20, 100_000), (1 << 20, 10), (16, 8)):
+        found = jaccard.block_runs(iter(batches_of(tokens.orderBy("token", "fp").toArrow(), 7)), run, held, 9)
+        got = {}
+        for batch in found:
+            for r in batch.to_pylist():
+                got.setdefault((r["g"], r["g2"]), set()).update(np.array(r["members"], np.int64).tolist())
+        assert sorted(tuple(sorted(x)) for x in got.values()) == want, (run, held)
+
+
+def batches_of(table, rows):
+    return table.combine_chunks().to_batches(max_chunksize=rows)
+
+
+def test_jaccard_rows_without_and_with_repeated_ids(spark):
+    a, b = passage(11, 80), passage(12, 80)
+    docs = spark.createDataFrame([(None, a), (None, a + " x"), (7, a + " y"), (7, b), (7, b), (None, b + " z"), (None, passage(13, 70))], "doc_id long, text string").repartition(2)
+    got = sorted((str(r.doc_id), r.n_shingles, r.component_id) for r in jaccard.similar_components(docs).collect())
+    assert got == [("7", 76, 7), ("7", 76, 7), ("7", 77, 7), ("None", 66, None), ("None", 76, 7), ("None", 77, 7), ("None", 77, 7)]
 
 
 def test_url_filters(spark):
