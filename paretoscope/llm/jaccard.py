@@ -640,7 +640,8 @@ def block_parts(told: DataFrame) -> DataFrame:
 
 
 def similar_components(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, class_id, component_id, mark. class_id is the smallest doc_id with the same set."""
+    """doc_id, n_shingles, class_id, component_id, mark, node. class_id is the smallest doc_id with the same set; node names a
+    component that has words."""
     told = materialize(describe(docs), "sets")
     base = told.where("n IS NOT NULL").select("doc_id", "mark", "n", "fp", "fp2", "wide")
     classes = materialize(base.where("n > 0").groupBy("fp", "fp2", "n").agg(F.min("doc_id").alias("doc_id"), F.min("mark").alias("mark"), F.first("wide").alias("wide")), "classes")
@@ -657,9 +658,12 @@ def similar_components(docs: DataFrame) -> DataFrame:
     # nodes of the link graph are 64-bit fingerprints: two different sets that share one (2^-64 a pair) would share their label
     named = classes.drop("wide").join(label.withColumnRenamed("node", "fp"), "fp", "left").withColumn("node", F.coalesce("label", "fp"))
     smallest = named.groupBy("node").agg(F.min("doc_id").alias("component_id"))
-    final = named.join(smallest, "node").select("fp", "fp2", F.col("n").alias("__n"), F.col("doc_id").alias("class_id"), "component_id")
-    joined = base.select("doc_id", "mark", "n", "fp", "fp2").join(final.withColumnRenamed("fp", "__f").withColumnRenamed("fp2", "__g"), (F.col("fp") == F.col("__f")) & (F.col("fp2") == F.col("__g")) & (F.col("n") == F.col("__n")), "left")
-    return joined.select("doc_id", F.col("n").alias("n_shingles"), F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("component_id", "doc_id").alias("component_id"), "mark")
+    final = named.join(smallest, "node").select(F.col("fp").alias("__f"), F.col("fp2").alias("__g"), F.col("n").alias("__n"), F.col("doc_id").alias("class_id"), "component_id", "node")
+    joined = base.select("doc_id", "mark", "n", "fp", "fp2").join(final, (F.col("fp") == F.col("__f")) & (F.col("fp2") == F.col("__g")) & (F.col("n") == F.col("__n")), "left")
+    own = [F.col("n").alias("n_shingles"), F.coalesce("class_id", "doc_id").alias("class_id"), F.coalesce("component_id", "doc_id").alias("component_id")]
+    result = materialize(joined.select("doc_id", *own, "mark", "node"), "components")
+    discard(told, classes, links, label)
+    return result
 
 
 def op1(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -112,12 +112,12 @@ def rows_of(df):
 
 def test_split_groups_and_large_blocks_lose_nothing(spark, odd, monkeypatch):
     rng = np.random.default_rng(4)
-    bases = [passage(50 + k, 80).split() for k in range(3)]
+    bases = [passage(50 + k, 200).split() for k in range(3)]
     texts = []
     for i in range(90):
         w = list(bases[i % 3])
         for _ in range(rng.integers(0, 4)):
-            w[int(rng.integers(80))] = f"x{i}"
+            w[int(rng.integers(200))] = f"x{i}"
         texts.append(" ".join(w + [f"tail{i}"] * (i % 2)))
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").unionByName(odd.select(F.col("doc_id") + 1000, "text").toDF("doc_id", "text")).repartition(3).cache()
     before = rows_of(jaccard.similar_components(docs))
@@ -147,14 +147,13 @@ def test_jaccard_rows_without_and_with_repeated_ids(spark):
 
 
 def test_url_filters(spark):
-    day = F.lit("2023-05-10").cast("date")
     entries = spark.sql("SELECT * FROM VALUES ('ads.example.com', 'spam', DATE '2023-01-05', true), ('ads.example.com', 'spam', DATE '2023-03-01', false), ('example.org', 'adult', DATE '2023-02-01', true), ('example.org/ok', 'malware', DATE '2023-02-01', true), ('gone.net', 'spam', DATE '2023-01-01', false), (null, 'spam', DATE '2023-01-01', true) t(pattern, category, day, added)")
     rows = [("http://ads.example.com/x", "2023-01-04"), ("http://ads.example.com/x", "2023-01-05"), ("http://ads.example.com/x", "2023-02-28"), ("http://ads.example.com/x", "2023-03-01"), ("https://a.b.EXAMPLE.org:80/", "2023-04-01"), ("https://example.org/ok/x", "2023-04-01"), ("https://gone.net", "2023-04-01"), (None, "2023-04-01"), ("no url", "2023-04-01"), ("http://example.org", None)]
     caps = spark.createDataFrame([(i, u, d, "clash") for i, (u, d) in enumerate(rows)], "i int, url string, fetched string, pattern string").withColumn("fetched", F.to_date("fetched"))
-    got = {r.i: (r.pattern, r.blocked) for r in url_filters.judge(caps, entries, day).collect()}
+    got = {r.i: (r.pattern, r.blocked) for r in url_filters.judge(caps, entries).collect()}
     no = (None, False)
     assert got == {0: no, 1: ("ads.example.com", True), 2: ("ads.example.com", True), 3: no, 4: ("example.org", True), 5: ("example.org/ok", True), 6: no, 7: no, 8: no, 9: no}
-    assert url_filters.judge(caps.where("i < 0"), entries, day).count() == 0 and not any(r.blocked for r in url_filters.judge(caps, entries.where("false"), day).collect())
+    assert url_filters.judge(caps.where("i < 0"), entries).count() == 0 and not any(r.blocked for r in url_filters.judge(caps, entries.where("false")).collect())
 
 
 def test_quality_rules(odd, none):
@@ -304,7 +303,7 @@ def test_suffix_dedup(odd, none):
         for i in range(len(r) - 399):
             count[r[i : i + 400]] = count.get(r[i : i + 400], 0) + 1
     facts, marked = suffix.repeated_runs(odd)
-    lost = {r.doc_id: r for r in suffix.cut_texts(odd, marked).collect()}
+    lost = {r.doc_id: r for r in suffix.cut_texts(odd, marked).join(facts.select("mark", "doc_id"), "mark").collect()}
     for f in facts.collect():
         r = raws[f.doc_id]
         gone = np.zeros(len(r), bool)
@@ -324,18 +323,49 @@ def test_split_keys_lose_nothing(odd, monkeypatch):
     assert {r.doc_id: r.text for r in suffix.deduplicated(odd).collect()} == before
 
 
-@pytest.mark.parametrize("alphabet", [b"ab", b"abcdefgh \n", bytes(range(256))])
-def test_two_stage_order(alphabet):
+def check_order(strings, starts_of):
+    """The order and common prefixes of two_stage against sorting the strings of 400 bytes."""
+    data = np.frombuffer(b"".join(x + b"\0" for x in strings) + bytes(suffix.LENGTH), np.uint8)
+    first = np.cumsum([0] + [len(x) + 1 for x in strings])
+    starts = np.concatenate([f + np.arange(len(x) - 399) for f, x in zip(first.tolist(), strings)])[:: starts_of]
+    ranked, common = suffix.two_stage(data, starts)
+    text = [data[i : i + 400].tobytes() for i in ranked.tolist()]
+    assert sorted(ranked.tolist()) == starts.tolist() and text == sorted(text)
+    lcp = [next((k for k in range(400) if x[k] != y[k]), 400) for x, y in zip(text, text[1:])]
+    assert common.tolist() == [0, *lcp]
+
+
+@pytest.mark.parametrize("alphabet", [b"ab", b"abcdefgh \n", bytes(range(1, 246))])
+@pytest.mark.parametrize("step", [1, 7])
+def test_two_stage_order(alphabet, step):
     rng = np.random.default_rng(len(alphabet))
-    base = rng.choice(np.frombuffer(alphabet, np.uint8), 2000)
-    parts = [base[a : a + 500] for a in rng.integers(0, 1500, 6)]
-    pad = np.zeros(suffix.CHAIN + 1, np.uint8)
-    data = np.concatenate([x for p in parts for x in (p, pad)] + [np.zeros(400, np.uint8)])
-    starts = np.concatenate([k * (500 + len(pad)) + np.arange(101) for k in range(6)])
-    ranked, same = suffix.two_stage(data, starts)
-    text = lambda i: data[i : i + 400].tobytes()
-    assert sorted(ranked.tolist()) == sorted(starts.tolist())
-    assert len(ranked) - same.sum() == len({text(i) for i in starts})
+    base = rng.choice(np.frombuffer(alphabet, np.uint8), 2000).tobytes()
+    check_order([base[a : a + 500] for a in rng.integers(0, 1500, 6).tolist()] + [base[:100] + b"b" * 450, b"b" * 430 + base[:90], b"c" * 410, b"zyx" + b"b" * 420 + b"a"], step)
+
+
+def brute_removed(raws):
+    """Bytes removed and spans of each text by counting all strings of 400 bytes."""
+    count, out = {}, []
+    for r in raws:
+        for i in range(len(r) - 399):
+            count[r[i : i + 400]] = count.get(r[i : i + 400], 0) + 1
+    for r in raws:
+        gone = np.zeros(len(r) + 1, bool)
+        for i in range(len(r) - 399):
+            gone[i : i + 400] |= count[r[i : i + 400]] > 1
+        out.append((int(gone.sum()), int((gone & ~np.append(False, gone[:-1])).sum()), bytes(np.frombuffer(r, np.uint8)[~gone[:-1]])))
+    return out
+
+
+def test_suffix_rows_without_and_with_repeated_ids(spark):
+    shared = passage(21, 90)
+    texts = [shared + " one", shared + " two", shared + " three", "x " + shared, "x " + shared, "plain", None]
+    ids = [None, None, 5, 5, 5, 5, None]
+    docs = spark.createDataFrame([(i, t, "k", 3) for i, t in zip(ids, texts)], "doc_id long, text string, kept_text string, mark long").repartition(3)
+    got = suffix.deduplicated(docs)
+    assert got.columns == docs.columns and {(r.kept_text, r.mark) for r in got.collect()} == {("k", 3)}
+    want = [None if t is None else x[2].decode() for t, x in zip(texts, brute_removed([(t or "").encode() for t in texts]))]
+    assert sorted(map(str, ((r.doc_id, r.text) for r in got.collect()))) == sorted(map(str, zip(ids, want)))
 
 
 def test_pipeline(spark, sf):

@@ -1,12 +1,14 @@
 """Cases that a bounded form of an operator gets wrong."""
 
+import re
+
 import duckdb
 import numpy as np
 from pyspark.sql import functions as F
 
 import corpus_pipeline
 from paretoscope import catalog
-from paretoscope.llm import jaccard, language, suffix, url_filters, weak_labels
+from paretoscope.llm import jaccard, language, mixing, packing, quality_rules, suffix, url_filters, weak_labels
 from paretoscope.operators import relational
 
 
@@ -35,8 +37,9 @@ def test_long_runs_that_rise_or_fall_after_the_string(spark):
         for i in range(len(r) - 399):
             count[r[i : i + 400]] = count.get(r[i : i + 400], 0) + 1
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
-    _, marked = suffix.repeated_runs(docs)
-    got = {r.doc_id: r.n_removed for r in suffix.cut_texts(docs, marked).collect()}
+    facts, marked = suffix.repeated_runs(docs)
+    cut = suffix.cut_texts(docs, marked).join(facts, "mark")
+    got = {r.doc_id: r.n_removed for r in cut.collect()}
     for k, r in enumerate(raws):
         gone = np.zeros(len(r), bool)
         for i in range(len(r) - 399):
@@ -44,17 +47,6 @@ def test_long_runs_that_rise_or_fall_after_the_string(spark):
         assert got.get(k, 0) == gone.sum(), k
 
 
-def test_equal_strings_stand_together_whatever_follows(spark):
-    for after in (b"T", b"\n"):
-        rows = [b"e" + b"-" * 420 + x + bytes(range(65, 90)) * 3 for x in (after, b"T", b"\n")]
-        room = 421 + 400 + suffix.CHAIN + 100
-        data = np.frombuffer(b"".join(r + bytes(room - len(r)) for r in rows) + bytes(400), np.uint8)
-        starts = np.concatenate([k * room + np.arange(60) for k in range(3)])
-        ranked, same = suffix.two_stage(data, starts)
-        assert sorted(ranked.tolist()) == starts.tolist()
-        assert len(ranked) - same.sum() == len({data[i : i + 400].tobytes() for i in starts.tolist()})
-
-
 def test_scorer_learns_from_whole_texts(spark, monkeypatch):
     rng = np.random.default_rng(8)
     word = lambda: "".join(rng.choice(list("abcdefgh"), 5))
@@ -82,14 +74,14 @@ def test_deep_hosts_and_categories(spark):
     entries = spark.sql("SELECT * FROM VALUES ('example.com', 'spam', DATE '2023-01-05', true), ('two.net', 'adult', DATE '2023-01-05', true), ('two.net', 'spam', DATE '2023-01-05', true), ('two.net', 'adult', DATE '2023-02-05', false) t(pattern, category, day, added)")
     rows = [("http://a.b.c.d.e.f.g.h.i.example.com/x", "2023-03-01"), ("http://" + "a." * 60 + "example.com", "2023-03-01"), ("http://two.net", "2023-02-01"), ("http://two.net", "2023-03-01"), ("http://com", "2023-03-01")]
     caps = spark.createDataFrame([(i, u, d) for i, (u, d) in enumerate(rows)], "i int, url string, fetched string").withColumn("fetched", F.to_date("fetched"))
-    got = {r.i: (r.pattern, r.category) for r in url_filters.judge(caps, entries, F.lit("2023-05-10").cast("date")).collect()}
+    got = {r.i: (r.pattern, r.category) for r in url_filters.judge(caps, entries).collect()}
     assert got == {0: ("example.com", "spam"), 1: ("example.com", "spam"), 2: ("two.net", "adult"), 3: ("two.net", "spam"), 4: (None, None)}
 
 
 def test_joins_and_sets_of_whole_tables(spark, tmp_path):
     spark.range(1, 8).toDF("c_custkey").write.parquet(f"{tmp_path}/customer.parquet")
     spark.createDataFrame([(k, c) for k, c in enumerate([1, 1, 2, 3, 3, 3, 9])], "o_orderkey long, o_custkey long").write.parquet(f"{tmp_path}/orders.parquet")
-    for name, sql in ((k, v[1]) for k, v in relational.QUERIES.items() if k.endswith("_whole")):
+    for name, sql in ((k, v[1]) for k, v in relational.QUERIES.items() if re.search("_(join|all|intersect|except)$", k) and set(re.findall(r"\b(customer|orders|part|nation|events|lineitem)\b", v[1] or "")) == {"customer", "orders"} and "o_orderdate" not in v[1]):
         with duckdb.connect() as c:
             for table in ("customer", "orders"):
                 c.sql(f"CREATE VIEW {table} AS SELECT * FROM '{tmp_path}/{table}.parquet/*.parquet'")
@@ -113,3 +105,122 @@ def test_pipeline_keeps_rows_of_null_and_repeated_ids(spark, tmp_path):
     twice = spark.createDataFrame([(None, a + " x"), (None, a + " y"), (4, b), (4, c)], docs.schema)
     cut = corpus_pipeline.passages(spark, twice, "").collect()
     assert sorted((r.doc_id or 0, r.text) for r in cut) == sorted([(0, "x"), (0, "y"), (4, b), (4, c)])
+
+
+def test_em_against_a_plain_loop():
+    rng = np.random.default_rng(1)
+    rules = len(weak_labels.RULES)
+    truth = rng.random(500) < 0.7
+    votes = np.where(truth[:, None], rng.choice(3, (500, rules), p=[0.2, 0.75, 0.05]), rng.choice(3, (500, rules), p=[0.2, 0.3, 0.5]))
+    codes = (votes * 3 ** np.arange(rules)).sum(1)
+    patterns = dict(zip(*(x.tolist() for x in np.unique(codes, return_counts=True))))
+    accuracy, good, posterior = weak_labels.estimate(patterns, rounds=25)
+    table = [[[0.13, 0.85, 0.02], [0.1, 0.6, 0.3]] for _ in range(rules)]
+    share = 0.8
+    for _ in range(25):
+        post = []
+        for row in votes.tolist():
+            a, b = share, 1 - share
+            for k, v in enumerate(row):
+                a, b = a * table[k][0][v], b * table[k][1][v]
+            post.append(a / (a + b))
+        was, share = share, min(max(sum(post) / len(post), 0.02), 0.98)
+        for k in range(rules):
+            for c in range(2):
+                w = [[1.0, 2.0, 0.5], [1.0, 1.0, 1.0]][c][:]
+                for row, p in zip(votes.tolist(), post):
+                    w[row[k]] += p if c == 0 else 1 - p
+                table[k][c] = [x / sum(w) for x in w]
+        if abs(share - was) < 1e-9:
+            break
+    assert np.allclose(accuracy, table) and abs(good - share) < 1e-9
+    assert np.allclose([posterior[c] for c in codes.tolist()], post) and np.mean([(posterior[c] > 0.5) == t for c, t in zip(codes.tolist(), truth)]) > 0.97
+
+
+def test_scorer_steps_are_those_of_the_loss():
+    rng = np.random.default_rng(2)
+    rows = [(rng.choice(weak_labels.BUCKETS, 5, replace=False).astype(np.int32), rng.random(5).astype(np.float32), float(rng.random())) for _ in range(40)]
+    weights, power = np.zeros(weak_labels.BUCKETS + 1), np.zeros(weak_labels.BUCKETS + 1)
+    order = np.random.default_rng(weak_labels.SEED)
+    for _ in range(weak_labels.EPOCHS):
+        order.permutation(40)  # one batch: its order doesn't matter
+        grad = weak_labels.DECAY * weights
+        for b, v, y in rows:
+            p = 1 / (1 + np.exp(-(weights[b] @ v.astype(np.float64) + weights[-1])))
+            grad[b] += (p - y) * v / 40
+            grad[-1] += (p - y) / 40
+        power += grad * grad
+        weights -= weak_labels.RATE * grad / (np.sqrt(power) + 1e-8)
+    assert np.allclose(weak_labels.train(iter(rows)), weights, atol=1e-6)
+
+
+def test_scorer_decides_alone(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("doc_id", "text")
+    got = weak_labels.classify(docs).collect()
+    assert len(got) == docs.count() and all(r.kept == (r.score >= weak_labels.THRESHOLD) for r in got) and 0 < sum(r.kept for r in got) < len(got)
+
+
+def test_dual_against_bisection(spark):
+    rng = np.random.default_rng(3)
+    sizes = [(i, f"s{i % 3}", int(rng.integers(0, 900))) for i in range(600)]
+    df = spark.createDataFrame(sizes, "doc_id long, source string, size long")
+    mix = {r.source: r for r in mixing.fit(df).collect()}
+    for source, r in mix.items():
+        own = np.array([n for _, s, n in sizes if s == source and n], float)
+        assert r.source_size == own.sum() and abs(r.scale - np.log1p((own).mean())) < 1e-9
+        tilt = np.log1p(own) / r.scale
+        low, high = -200.0, 200.0
+        for _ in range(200):
+            mid = (low + high) / 2
+            low, high = (mid, high) if (own * 2 / (1 + np.exp(-mid * tilt))).sum() < r.target else (low, mid)
+        assert r.full or abs(r.theta - low) < 1e-3
+        # the solution's entropy beats that of other rates with the same total
+        if not r.full:
+            p = 1 / (1 + np.exp(-r.theta * tilt))
+            entropy = lambda q: (own / tilt * -(q * np.log(q) + (1 - q) * np.log(1 - q))).sum()
+            i, j = 0, 1
+            for step in (1e-3, -1e-3):
+                q = p.copy()
+                q[i] += step / own[i]
+                q[j] -= step / own[j]
+                assert entropy(q) <= entropy(p) + 1e-12
+
+
+def test_word_pieces_end_at_characters():
+    for word in ("é" * 40, "日本語" * 20, "a" * 60, "x" + "é" * 30, ""):
+        pieces = language.bits(word.encode())
+        assert b"".join(pieces) == word.encode() and all(len(p) <= language.LONGEST for p in pieces)
+        assert all(p.decode() for p in pieces)
+
+
+def test_ids_of_odd_texts_and_of_other_vocabularies():
+    from paretoscope import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    texts = [
+        "abc<|endoftext|>DEF", "<|ENDOFTEXT|> x", "it's don't we'll O'Neil x.'s a.'tb", "İstanbul ΣΑΣ Σ ǅ straße ŉ", "áb é. 가 한국어", "K Å Ω½ Ⅷ ٣ १२",
+        "a,b.c!d?e(f)g[h]{i}|j~k`l@m#n$o%p^q&r*s_t+u=v/w\\x:y;z<a>b\"c-d", "x̸< a≮b", "\u200b zero\u200dw", "ﬁ ﬀ Ǆ", "a\x00b\x1fc\x85d", "", None, "ª º ᵃ ʰ",
+    ]
+    for name in ("word_bpe_49k.json", "byte_bpe_50k.json"):
+        path = _tokenizer_assets.path(name)
+        own = packing.WordTokenizer(path)
+        assert own.fast == (name[0] == "w")
+        ids, per = own.of_texts(packing.pa.array(texts))
+        want = [[*Tokenizer.from_file(path).encode(t or "", add_special_tokens=False).ids, 0] for t in texts]
+        assert [x.tolist() for x in np.split(ids, np.cumsum(per)[:-1])] == want
+
+
+def test_long_texts_have_no_false_repeats(spark):
+    text = " ".join(f"w{i}" for i in range(300_000))
+    docs = spark.createDataFrame([(0, text), (1, text + " w5 w6 w7")], "doc_id long, text string")
+    got = {r.doc_id: (r.n_words, r.n_repeat_words) for r in quality_rules.apply_rules(docs).collect()}
+    assert got == {0: (300_000, 0), 1: (300_003, 6)}
+
+
+def test_addresses_and_late_captures(spark):
+    entries = spark.sql("SELECT * FROM VALUES ('[::1]', 'spam', DATE '2023-01-05', true), ('0.1', 'spam', DATE '2023-01-05', true), ('late.com', 'adult', DATE '2023-01-05', true) t(pattern, category, day, added)")
+    rows = [("http://[::1]/x", "2023-03-01"), ("http://10.0.0.1/x", "2023-03-01"), ("http://late.com", "2099-03-01"), ("http://late.com", "2022-03-01"), ("http://u@[::1]:8080", "2023-03-01")]
+    caps = spark.createDataFrame([(i, u, d) for i, (u, d) in enumerate(rows)], "i int, url string, fetched string").withColumn("fetched", F.to_date("fetched"))
+    got = {r.i: (r.host, r.pattern) for r in url_filters.judge(caps, entries).collect()}
+    assert got == {0: ("[::1]", "[::1]"), 1: ("10.0.0.1", None), 2: ("late.com", "late.com"), 3: ("late.com", None), 4: ("[::1]", "[::1]")}
+    assert not any(r.blocked for r in url_filters.judge(caps.withColumn("fetched", F.lit(None).cast("date")), entries).collect())
