@@ -15,6 +15,8 @@ from __future__ import annotations
 
 import functools
 import heapq
+import itertools
+import json
 import os
 import zlib
 from collections.abc import Iterator
@@ -31,51 +33,110 @@ from .session import materialize, table
 MAX_LEN = 2048
 END_ID = 0
 #: Words whose ids a worker keeps.
-KEPT_WORDS = 800_000
+KEPT_WORDS = 1_200_000
 #: Characters of text handled at once.
 SLICE_CHARS = 1_000_000
+TOKEN_CHARS = 4_000_000
+#: Fixed values of the vocabularies that are tokenized word by word: the pattern of their pieces, and their normalizers' kinds.
+PIECE_PATTERN = r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+"
+NORMALIZERS = {"NFC", "Replace", "Lowercase"}
+#: A letter and a mark behind it are always two pieces; an apostrophe may begin one with letters.
+LETTER_MARK = r"(\p{L})([!-&(-/:-@\[-`{-~])"
+#: Letters below this code point never compose with each other.
+SIMPLE = "\u0500"
 PIECES = "doc_id long, piece int, start long, length long, ids_crc32 long"
 
 
+def by_words(path: str) -> bool:
+    """Whether the file's rules are those under which a text's ids are those of its words: lower case, pieces by
+    PIECE_PATTERN, nothing across white space."""
+    with open(path) as f:
+        rules = json.load(f)
+    norm, pre = (rules[k] or {} for k in ("normalizer", "pre_tokenizer"))
+    parts = pre.get("pretokenizers", [pre])
+    pattern = parts[0].get("pattern", {}).get("Regex")
+    kinds = {x.get("type") for x in norm.get("normalizers", [norm])}
+    plain = len(parts) == 2 and parts[1].get("type") == "ByteLevel" and not parts[1].get("add_prefix_space") and not parts[1].get("use_regex")
+    return kinds == NORMALIZERS and pattern == PIECE_PATTERN and plain and rules["post_processor"] is None and rules["model"]["type"] == "BPE"
+
+
 class WordTokenizer:
-    """Ids of whole texts, tokenized word by word: the vocabulary never joins across white space, nor a letter and a comma
-    or full stop. Ids of seen words are kept, up to a bound."""
+    """Ids of whole texts, tokenized word by word where the vocabulary's rules allow it, and ids of seen words kept, up to a
+    bound. Texts that hold a special token, and all texts under other rules, are encoded whole."""
 
     def __init__(self, path: str):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"  # a task has one core
         from tokenizers import Tokenizer
 
         self.own = Tokenizer.from_file(path)
+        self.fast = by_words(path)
+        self.special = [x.content for x in self.own.get_added_tokens_decoder().values()]
+        # letters as the model has them: lower case, bytes as characters
+        self.letters: dict[int, str] = {}
+        for c in map(chr, range(ord("a"), ord(SIMPLE))) if self.fast else ():
+            pieces = self.own.pre_tokenizer.pre_tokenize_str(self.own.normalizer.normalize_str(c)) if c.isalpha() else []
+            if len(pieces) == 1:
+                self.letters[ord(c)] = pieces[0][0]
         self._forget()
 
     def _forget(self) -> None:
         self.seen: dict[str, int] = {}
         self.starts, self.lengths, self.flat = np.zeros(0, np.int64), np.zeros(0, np.int64), np.zeros(0, "<u4")
 
+    def _new(self, words: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """The number of each word's ids, and all ids one after another."""
+        out: list[list[int]] = [[]] * len(words)
+        rest = []
+        tokenize, letters = self.own.model.tokenize, self.letters
+        for i, w in enumerate(words):
+            if w.isalpha() and max(w) < SIMPLE and (w.isascii() or all(ord(c) in letters for c in w)):
+                out[i] = [t.id for t in tokenize(w if w.isascii() else w.translate(letters))]
+            else:
+                rest.append(i)
+        for k in range(0, len(rest), 4096):
+            part = [words[i] for i in rest[k : k + 4096]]
+            found = self.own.encode(" ".join(part), add_special_tokens=False)
+            # tokens belong to the word that their first character is in
+            size = np.fromiter(map(len, part), np.int64, len(part)) + 1
+            owner = np.searchsorted(np.cumsum(size) - size, np.array(found.offsets, np.int64).reshape(-1, 2)[:, 0], "right") - 1
+            ends = np.cumsum(np.bincount(owner, minlength=len(part))).tolist()
+            for i, a, b in zip(rest[k : k + 4096], [0, *ends], ends):
+                out[i] = found.ids[a:b] if b - a else []
+        n = np.fromiter(map(len, out), np.int64, len(out))
+        return n, np.fromiter(itertools.chain.from_iterable(out), "<u4", int(n.sum()))
+
     def of_words(self, words: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """For distinct words: the start and number of each one's ids in the third array."""
         new = [w for w in words if w not in self.seen]
         if len(self.seen) + len(new) > KEPT_WORDS and self.seen:
             self._forget()
             new = words
-        for i in range(0, len(new), 4096):
-            part = new[i : i + 4096]
-            found = self.own.encode(" ".join(part), add_special_tokens=False)
-            # tokens belong to the word that their first character is in
-            size = np.fromiter(map(len, part), np.int64, len(part)) + 1
-            begins = np.cumsum(size) - size
-            owner = np.searchsorted(begins, np.array(found.offsets, np.int64).reshape(-1, 2)[:, 0], "right") - 1
-            n = np.bincount(owner, minlength=len(part))
-            self.seen.update(zip(part, range(len(self.starts), len(self.starts) + len(part)), strict=True))
+        if new:
+            n, ids = self._new(new)
+            self.seen.update(zip(new, range(len(self.starts), len(self.starts) + len(new)), strict=True))
             self.starts = np.concatenate([self.starts, len(self.flat) + np.cumsum(n) - n])
-            self.lengths, self.flat = np.concatenate([self.lengths, n]), np.concatenate([self.flat, np.array(found.ids, "<u4")])
+            self.lengths, self.flat = np.concatenate([self.lengths, n]), np.concatenate([self.flat, ids])
         at = np.fromiter(map(self.seen.__getitem__, words), np.int64, len(words))
         return self.starts[at], self.lengths[at], self.flat
 
     def of_texts(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """All ids of the texts one after another, and each text's number of them; END_ID ends each."""
-        plain = pc.ascii_lower(plain_texts(texts))  # as the vocabulary does
-        split = pc.ascii_split_whitespace(pc.replace_substring_regex(plain, "([a-z])([.,])", r"\1 \2"))
+        plain = plain_texts(texts)
+        whole = np.full(len(plain), not self.fast)
+        for x in self.special if self.fast else ():
+            whole |= pc.match_substring(plain, x).to_numpy(zero_copy_only=False)
+        if not whole.any():
+            return self._by_words(plain)
+        ids, per = self._by_words(pc.if_else(pa.array(whole), "", plain)) if self.fast else (np.zeros(0, "<u4"), np.zeros(len(plain), np.int64))
+        ends = np.cumsum(per)
+        parts = [ids[e - n : e] for e, n in zip(ends.tolist(), per.tolist(), strict=True)]
+        for i in np.nonzero(whole)[0].tolist():
+            parts[i] = np.array([*self.own.encode(plain[i].as_py(), add_special_tokens=False).ids, END_ID], "<u4")
+        return np.concatenate(parts), np.array([len(x) for x in parts], np.int64)
+
+    def _by_words(self, plain: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        plain = pc.ascii_lower(plain_texts(plain))  # as the vocabulary does
+        split = pc.ascii_split_whitespace(pc.replace_substring_regex(plain, LETTER_MARK, r"\1 \2"))
         words = split.flatten().dictionary_encode()
         per_text = pc.list_value_length(split).to_numpy(zero_copy_only=False).astype(np.int64)
         codes = words.indices.to_numpy(zero_copy_only=False).astype(np.int64)
@@ -103,7 +164,7 @@ def pieces(docs: DataFrame, tokenizer: str, max_len: int = MAX_LEN, keep_ids: bo
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own = tokenizer_of(tokenizer)
         for whole in batches:
-            for batch in slices(whole, "text"):
+            for batch in slices(whole, "text", TOKEN_CHARS):
                 ids, per = own.of_texts(batch.column("text"))
                 n = np.maximum(1, -(-per // max_len))
                 row = np.repeat(np.arange(len(per)), n)
