@@ -30,8 +30,8 @@ from .session import table
 
 UNKNOWN = "und"
 FOLDS = 5
-#: Sizes of the learning sample: documents (about) and words a language, languages at most.
-SAMPLE_DOCS, SAMPLE_WORDS, LANGUAGES = 400, 6000, 1000
+#: Sizes of the learning sample: documents (about) and words a language, words of all languages, languages at most.
+SAMPLE_DOCS, SAMPLE_WORDS, ALL_WORDS, LANGUAGES = 400, 6000, 600_000, 1000
 HIDDEN, LONGEST, BATCH, STEPS, RATE, SEED = 16, 24, 256, 900, 0.01, 5
 #: Words whose sums a worker keeps.
 KEPT_WORDS = 300_000
@@ -151,7 +151,17 @@ def padded(words: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
 
 
 def bits(word: bytes) -> list[bytes]:
-    return [word[i : i + LONGEST] for i in range(0, len(word), LONGEST)]
+    """Pieces of at most LONGEST bytes that don't cut a character."""
+    if len(word) <= LONGEST:
+        return [word] if word else []
+    out, at = [], 0
+    while at < len(word):
+        end = min(at + LONGEST, len(word))
+        while end < len(word) and word[end] & 0xC0 == 0x80 and end > at + LONGEST - 4:
+            end -= 1
+        out.append(word[at:end])
+        at = end
+    return out
 
 
 def learn(docs: DataFrame) -> tuple[ByteGru, list[str]] | None:
@@ -169,8 +179,9 @@ def learn(docs: DataFrame) -> tuple[ByteGru, list[str]] | None:
     drawn = known.where(F.pmod(F.xxhash64("doc_id", F.lit(3)), F.lit(1 << 20)) < share * (1 << 20)).select("doc_id", "lang", "text")
     names = sorted(counts)
     least = Window.partitionBy("lang").orderBy("h", "word")
-    # SAMPLE_WORDS rows a language at most, whatever the texts' lengths
-    rows = drawn_words(drawn).withColumn("__n", F.row_number().over(least)).where(F.col("__n") <= SAMPLE_WORDS).orderBy("lang", "h", "word").collect()
+    # so many rows a language at most, whatever the texts' lengths
+    most = min(SAMPLE_WORDS, ALL_WORDS // len(names))
+    rows = drawn_words(drawn).withColumn("__n", F.row_number().over(least)).where(F.col("__n") <= most).orderBy("lang", "h", "word").collect()
     words = [bytes(r["word"]) for r in rows]
     labels = [names.index(r["lang"]) for r in rows]
     if not words:

@@ -1,9 +1,11 @@
 """Mixing sources to target weights by entropy balancing, in DataFrame functions only.
 
-Each source gets a token target. Document rates are 2 / (1 + exp(-theta * tilt)), where tilt grows with the document's
-length and theta is the source's dual variable: the solution of the convex dual of a bounded-entropy problem whose only
-constraint is that a source's expected tokens meet its target. Newton steps, kept inside a bracket, run over counts of
-documents by source and size, so no step reads texts again. Rates become copies by a fixed hash of the document id, and
+Each source gets a token target. A document's rate is between 0 and 2; with p half of it, the problem is to maximise the sum
+over a source's documents of w * (-p log p - (1 - p) log(1 - p)) subject to the sum of size * 2p being the target. The weights
+are w = size / tilt, tilt = log(1 + size) / scale, so that a long document is held near its even rate more firmly and long ones
+don't take or lose all the mass. The dual's one variable a source, theta, gives p = 1 / (1 + exp(-theta * tilt)), and the dual's
+gradient is expected tokens less the target. Newton steps, kept inside a bracket, run over counts of documents by source and
+size, so no step reads texts again; a dual that doesn't settle raises. Rates become copies by a fixed hash of the document id, and
 one cut per source moves the last documents in or out so that the source's total comes next to its target.
 
 Defined cases: a null text has size 0; a null source is a source of its own, last in order; repeated rows count each
@@ -104,6 +106,8 @@ def fit(sizes: DataFrame, key: str = "doc_id", most: float = MOST) -> DataFrame:
         discard(before)
         if not state.where("NOT done").head(1):
             break
+    else:
+        raise RuntimeError(f"a source's dual has not settled after {STEPS} steps")
     drawn = _rated(sizes, state, key, most)
     bins = drawn.where("whole < 2 AND size > 0").groupBy("source", "bin").agg(F.sum("size").alias("size"))
     base = drawn.groupBy("source").agg(F.sum(F.col("whole") * F.col("size")).alias("base"))

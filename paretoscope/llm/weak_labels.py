@@ -199,7 +199,7 @@ def score(read: DataFrame, weights: np.ndarray) -> DataFrame:
 
 
 def classify(docs: DataFrame) -> DataFrame:
-    """doc_id, n_words, posterior (of the votes), score (of the scorer), kept."""
+    """doc_id, n_words, posterior (of the votes), score (of the scorer), kept (by the score alone)."""
     # every text is read once: its features, not the text, serve the votes, the learning and the scores
     read = materialize(features(docs), "features")
     patterns = {r["pattern"]: r["count"] for r in read.groupBy("pattern").count().collect()}  # 3 ** rules rows at most
@@ -216,7 +216,7 @@ def classify(docs: DataFrame) -> DataFrame:
     weights = train((np.array(r["buckets"], np.int32), np.array(r["weights"], np.float32), posterior[r["pattern"]]) for r in rows)
     table_of = F.create_map(*[x for p, q in posterior.items() for x in (F.lit(p), F.lit(float(q)))])
     found = score(read, weights).withColumn("posterior", F.element_at(table_of, F.col("pattern")))
-    return found.select("doc_id", "n_words", "posterior", "score", ((F.col("score") + F.col("posterior")) / 2 >= THRESHOLD).alias("kept"))
+    return found.select("doc_id", "n_words", "posterior", "score", (F.col("score") >= THRESHOLD).alias("kept"))
 
 
 def op4(spark: SparkSession, sf_dir: str) -> DataFrame:
