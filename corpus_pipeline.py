@@ -1,4 +1,9 @@
-"""A corpus pipeline of five of the training-data operators, each stage written and reread before the next."""
+"""A corpus pipeline of five of the training-data operators, each stage written and reread before the next.
+
+Defined cases, for every stage: columns of any names pass through as they are, those named like an operator's own too; rows with
+a null id or a common one are rows of their own, told apart by a hash of id and text; rows repeated as a whole are copies; an
+empty table gives an empty table; texts of any length are read whole.
+"""
 
 from __future__ import annotations
 
@@ -9,41 +14,48 @@ from paretoscope.llm import jaccard, mixing, packing, quality_rules, suffix
 from paretoscope.llm.session import materialize, table
 
 
-def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that pass the line-first rules, with their failing lines removed."""
-    # written before the filter, which Spark would push through the rules and so evaluate them many times over
-    judged = materialize(quality_rules.apply_rules(docs).select(*docs.columns, "clean_text", "kept"), "judged").where("kept")
-    return judged.select(*[F.col("clean_text").alias("text") if c == "text" else F.col(c) for c in docs.columns])
+def _row(docs: DataFrame):
+    """All columns as one, which no operator's own columns clash with."""
+    return F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("__row")
 
 
-def numbered(docs: DataFrame) -> DataFrame:
-    """docs with a number __row for each row, written, so that null and repeated ids don't matter."""
-    return materialize(docs.withColumn("__row", F.monotonically_increasing_id()), "numbered")
+def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that pass the line-first rules, with their failing lines removed. Null and blank texts go."""
+    judged = quality_rules.apply_rules(docs.select(_row(docs), "text"))
+    # a generator rather than a filter, which Spark would push through the rules and so evaluate them many times over; an outer
+    # one, of which no filter is inferred
+    passed = judged.select("__row", F.explode_outer(F.when(F.col("kept"), F.array("clean_text"))).alias("__clean")).where("__clean IS NOT NULL")
+    return passed.select(*[F.col("__clean").alias("text") if c == "text" else F.col(f"__row.`{c}`") for c in docs.columns])
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Of each group of similar documents one row with the smallest id; nulls come after all ids. Rows of one id whose texts
     aren't similar all stay, as do rows without a word."""
-    rows = numbered(docs)
-    found = jaccard.similar_components(rows.select(F.col("__row").alias("doc_id"), "text"))
-    group = found.select(F.col("doc_id").alias("__row"), F.col("component_id").alias("__group")).join(rows.select("__row", "doc_id"), "__row")
-    first = group.groupBy("__group").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "__row")).alias("m"))
-    kept = materialize(first.select(F.col("m.__row").alias("__row")), "firsts")
-    return rows.join(kept, "__row", "left_semi").select(*docs.columns)
+    found = jaccard.similar_components(docs.select("doc_id", "text"))
+    words = found.where("node IS NOT NULL")
+    least = words.groupBy("node").agg(F.min(F.struct(F.col("doc_id").isNull().alias("none"), "doc_id", "mark")).alias("m"))
+    kept = least.select(F.col("m.mark").alias("mark"), F.lit(True).alias("kept"))
+    counts = words.groupBy("mark").agg(F.count("*").alias("n")).join(kept, "mark", "left").where("kept IS NULL OR n > 1")
+    # marks whose rows go, and those of which one row stays
+    other = materialize(counts.select("mark", F.coalesce("kept", F.lit(False)).alias("kept")), "other-marks")
+    mark = next(n for n in (f"__mark{k}" for k in range(len(docs.columns) + 1)) if n not in docs.columns)
+    rows = docs.withColumn(mark, jaccard.mark_of(F.col("doc_id"), F.col("text")))
+    single = rows.join(other.select(F.col("mark").alias(mark)), mark, "left_anti")
+    one = rows.join(other.where("kept").select(F.col("mark").alias(mark)), mark, "left_semi").dropDuplicates([mark])
+    own = [F.col(f"`{c}`") for c in docs.columns]
+    return single.select(*own).unionByName(one.select(*own))
 
 
 def passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents without passages that stand elsewhere too; those with no word left go."""
-    cut = suffix.deduplicated(numbered(docs), "__row").select(*docs.columns)
-    return cut.where(F.col("text").rlike(r"[^\x20\x09-\x0D]"))
+    return suffix.deduplicated(docs).where(F.col("text").rlike(r"[^\x20\x09-\x0D]"))
 
 
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents as often as the mix of sources takes them."""
-    sized = mixing.sized(docs)
-    mix = mixing.fit(materialize(sized.select("doc_id", "source", "size"), "sizes"))
-    taken = mixing.apply(sized, mix).where("copies > 0")
-    return taken.withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("copies")))).select(*docs.columns)
+    mix = mixing.fit(materialize(mixing.sized(docs.select("doc_id", "source", "text")).select("doc_id", "source", "size"), "sizes"))
+    taken = mixing.apply(mixing.sized(docs.select(_row(docs), "doc_id", "source", "text")), mix).where("copies > 0")
+    return taken.withColumn("__copy", F.explode(F.sequence(F.lit(1), F.col("copies")))).select("__row.*")
 
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
