@@ -2,19 +2,19 @@
 
 from __future__ import annotations
 
-import math
 from collections.abc import Callable
+from itertools import combinations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import experiments, metrics
 from .functions import geometry, pruning
-from .operators import relational
+from .operators import relational, surface
 from .plans import skyline as S
 from .plans.boundaries import fit_equivolume
-from .plans.tree import NODE_SCHEMA
 from .spec import SkylineSpec, spec, with_values
+from .streaming import events
 from .workloads import RANGE, WORKLOADS
 
 Query = Callable[[SparkSession, str], DataFrame]
@@ -66,14 +66,7 @@ def _workload_sql(name: str) -> str:
 
 def _cells_sql(name: str, d: int, n: int) -> str:
     """pid of each key by equal-volume angles of raw (unscaled) integer coordinates."""
-    cuts = fit_equivolume(d, n)
-    cell = "0"
-    for i, own in enumerate(cuts):
-        # the same order of additions as the expression's: from the last coordinate backwards
-        squares = " + ".join(f"x{j} * x{j}" for j in range(d - 1, i, -1))
-        bucket = " + ".join(f"CASE WHEN CAST({squares} AS DOUBLE) > {math.tan(b) ** 2!r}::DOUBLE * CAST(x{i} * x{i} AS DOUBLE) THEN 1 ELSE 0 END" for b in own) or "0"
-        cell = f"({cell}) * {len(own) + 1} + ({bucket})"
-    return f"SELECT *, CAST({cell} AS INTEGER) AS pid FROM ({WORKLOADS[name].duck_sql()}) g"
+    return f"SELECT *, {experiments.cell_sql(name, 'angle', n)} AS pid FROM ({WORKLOADS[name].duck_sql()}) g"
 
 
 def _cells(spark: SparkSession, d: str, name: str, n: int) -> DataFrame:
@@ -188,10 +181,50 @@ q AS (SELECT k, x, x * tan(phi) AS y, tan({LOW[0]}::DOUBLE) AS ta, tan({LOW[1]}:
 SELECT k, round(100 * ((1 - x * x) / 2 * (tb - ta) - CASE WHEN y <= ta THEN (y / ta - x) * (y - x * ta) / 2 ELSE (1 - x) * (2 * y - (1 + x) * ta) / 2 END) / ((tb - ta) / 2), 6) AS power FROM q"""
 
 
+#: Leaves of the checked tree: a power of two, so that every leaf is split as often.
+LEAVES = 16
+
+
 def _tree(s: SparkSession, d: str) -> DataFrame:
+    """Nodes of the tree of exact medians: the way to each (0 left, 1 right), its axis, cut and rows. Leaves have no cut."""
     w = WORKLOADS["ord2"]
     ready = with_values(w.load(s, d), w.spec)
-    return s.createDataFrame(S.place(ready, w.spec, "grid_dynamic", 20).tree.rows(), NODE_SCHEMA)
+    tree = S.place(ready, w.spec, "grid_dynamic", LEAVES, exact=True).tree
+    rows, todo = [], [(0, "")]
+    while todo:
+        i, way = todo.pop()
+        n = tree.nodes[i]
+        rows.append((way, n.count, None if n.leaf else n.axis, None if n.leaf else round(n.cut, 9)))
+        todo += [] if n.leaf else [(n.left, way + "0"), (n.right, way + "1")]
+    return s.createDataFrame(rows, "way string, size long, axis int, cut double")
+
+
+def _tree_sql() -> str:
+    """Cuts at lower medians of scaled coordinates, level by level; late dates are small, as the order is reversed."""
+    scaled = "(o_totalprice - min(o_totalprice) OVER ()) / (max(o_totalprice) OVER () - min(o_totalprice) OVER ()) AS c0, (date_diff('day', o_orderdate, max(o_orderdate) OVER ()))::DOUBLE / date_diff('day', min(o_orderdate) OVER (), max(o_orderdate) OVER ()) AS c1"
+    views, out, depth = [f"l0 AS MATERIALIZED (SELECT {scaled}, '' AS way FROM ({WORKLOADS['ord2'].duck_sql()}))"], [], LEAVES.bit_length() - 1
+    for k in range(depth):
+        views.append(f"m{k} AS MATERIALIZED (SELECT way, COUNT(*) AS size, quantile_disc(c{k % 2}, 0.5) AS cut FROM l{k} GROUP BY way)")
+        views.append(f"l{k + 1} AS MATERIALIZED (SELECT c0, c1, way || CASE WHEN c{k % 2} <= cut THEN '0' ELSE '1' END AS way FROM l{k} JOIN m{k} USING (way))")
+        out.append(f"SELECT way, size, {k % 2}::INTEGER AS axis, round(cut, 9) AS cut FROM m{k}")
+    out.append(f"SELECT way, COUNT(*) AS size, NULL::INTEGER AS axis, NULL::DOUBLE AS cut FROM l{depth} GROUP BY way")
+    return f"WITH {', '.join(views)} {' UNION ALL '.join(out)}"
+
+
+_TREE_SQL = _tree_sql()
+
+
+def _empirical(s: SparkSession, d: str) -> DataFrame:
+    """Of each equal-volume sector the average share of its rows that a row of its skyline dominates."""
+    w = WORKLOADS["unif3"]
+    placed = with_values(_cells(s, d, "unif3", ANGLE_N), w.spec)
+    return metrics.pruning_of(placed, w.spec, ANGLE_N).select("pid", "size", "sky", F.round("pruning", 6).alias("pruning"))
+
+
+_EMPIRICAL_SQL = f"""WITH w AS MATERIALIZED ({_cells_sql("unif3", 3, ANGLE_N)}),
+l AS MATERIALIZED (SELECT * FROM w p WHERE NOT EXISTS (SELECT 1 FROM w o WHERE o.pid = p.pid AND {dominance_sql(WORKLOADS["unif3"].spec.dims)})),
+h AS (SELECT o.pid, COUNT(*) AS pairs FROM l o JOIN w p ON o.pid = p.pid AND {dominance_sql(WORKLOADS["unif3"].spec.dims)} GROUP BY o.pid)
+SELECT pid, size, sky, round(100.0::DOUBLE * coalesce(pairs, 0) / size / sky, 6) AS pruning FROM (SELECT pid, COUNT(*) AS size FROM w GROUP BY pid) JOIN (SELECT pid, COUNT(*) AS sky FROM l GROUP BY pid) USING (pid) LEFT JOIN h USING (pid)"""
 
 
 def _measured(name: str, scheme: str, local: str = "sfs") -> Query:
@@ -230,22 +263,23 @@ _BRAND = spec("-p_size", "-p_retailprice")
 
 def _all() -> dict[str, tuple[Query, str | None]]:
     out: dict[str, tuple[Query, str | None]] = {}
-    for name in ("hotel", "ord2", "li3", "real5", "supp3", "cust4", "unif3", "cor3", "anti3", "anti_thin3", "emb3", "emb4", "emb5", "emb6", "emb7", "doc", "doclab", "page", "conv", "unif4", "unif5", "unif6", "unif7", "anti5"):
+    for name in ("hotel", "ord2", "li3", "real5", "supp3", "cust4", "unif3", "cor3", "anti3", "anti_thin3", "cor4", "cor5", "cor6", "cor7", "anti4", "emb3", "emb4", "emb5", "emb6", "emb7", "doc", "doclab", "page", "conv", "unif4", "unif5", "unif6", "unif7", "anti5"):
         out[f"skyline_{name}"] = (_default(name), _workload_sql(name))
     for scheme in S.SCHEMES:
-        out[f"skyline_real5_{scheme}"] = (_default("real5", scheme=scheme), _workload_sql("real5"))
+        out[f"skyline_real5_{scheme}"] = (_default("real5", scheme=scheme, mode="faithful", n_parts=20), _workload_sql("real5"))
+        out[f"skyline_real5_{scheme}_scale"] = (_default("real5", scheme=scheme), _workload_sql("real5"))
     real, anti = WORKLOADS["real5"], _workload_sql("anti3")
     out["skyline_real5_grid_skip"] = (lambda s, d: _dated(S.grid_skip_skyline(real.load(s, d), real.spec)), _workload_sql("real5"))
-    out["skyline_real5_scale"] = (_default("real5", mode="scale"), _workload_sql("real5"))
+    out["skyline_real5_exact_medians"] = (_default("real5", mode="faithful", n_parts=20, exact=True), _workload_sql("real5"))
     for local in ("sfs", "bnl", "bbs"):
-        out[f"skyline_anti3_{local}"] = (_default("anti3", local=local), anti)
+        out[f"skyline_anti3_{local}"] = (_default("anti3", local=local, mode="faithful", n_parts=20), anti)
     out["skyline_anti3_mixed"] = (_default("anti3", local={"default": "sfs", 3: "bbs", 5: "bnl"}), anti)
     for kind in S.SCORES[1:]:
         out[f"skyline_anti3_score_{kind}"] = (_default("anti3", score_kind=kind), anti)
     out["skyline_ord2_nested_loop"] = (lambda s, d: _dated(S.nested_loop(WORKLOADS["ord2"].load(s, d), WORKLOADS["ord2"].spec)), _workload_sql("ord2"))
     out["skyline_emb4_sql"] = (lambda s, d: S.skyline_sql(WORKLOADS["emb4"].load(s, d), WORKLOADS["emb4"].spec), _workload_sql("emb4"))
     out["skyline_ord2_window"] = (lambda s, d: _dated(S.planar_skyline(WORKLOADS["ord2"].load(s, d), WORKLOADS["ord2"].spec)), _workload_sql("ord2"))
-    for dims in ((0, 1, 2), (1, 2, 3), (0, 3, 4)):
+    for dims in combinations(range(5), 3):
         out["subspace_real5_" + "".join(map(str, dims))] = _sub(dims)
     out["constrained_li3"] = (_constrained, skyline_sql(f"SELECT * FROM ({WORKLOADS['li3'].duck_sql()}) WHERE l_quantity BETWEEN 10 AND 20", WORKLOADS["li3"].spec))
     out["grouped_part_brand"] = (
@@ -271,14 +305,25 @@ def _all() -> dict[str, tuple[Query, str | None]]:
     out["pruning_sector"] = (_sector, _SECTOR_SQL)
     out["pruning_fig5a"] = (_fig5a, None)
     out["pruning_fig5b"] = (_fig5b, None)
-    out["dynamic_tree_ord2"] = (_tree, None)
+    out["dynamic_tree_ord2"] = (_tree, _TREE_SQL)
     out["fairness_real5"] = (lambda s, d: metrics.summary(_measured("real5", "angle_dynamic")(s, d).withColumn("cpu_ms", F.lit(0.0)), 5, 20).select("partitions", "empty", "min_size", "max_size", "dev_size", "skew"), None)
+    out["pruning_empirical_unif3"] = (_empirical, _EMPIRICAL_SQL)
+    for name, runs in (("distributions", experiments.BY_DISTRIBUTION), ("dimensions", experiments.BY_DIMENSION), ("partitions", experiments.BY_COUNT)):
+        out[f"counts_by_{name}"] = ((lambda s, d, runs=runs: experiments.fixed(s, d, runs)), experiments.fixed_sql(runs))
+    out["runs_by_distribution"] = (experiments.distributions, None)
+    out["runs_by_cardinality"] = (experiments.cardinality, None)
+    out["runs_by_dimension"] = (experiments.dimensionality, None)
+    out["runs_by_partitions_anti5"] = (experiments.partitions, None)
+    out["runs_by_partitions_real5"] = (lambda s, d: experiments.partitions(s, d, "real5"), None)
+    out["runs_repeated_real5"] = (experiments.repetitions, None)
+    sizes = " UNION ALL ".join(f"SELECT '{''.join(map(str, c))}' AS dims, COUNT(*) AS g FROM ({_sub(c)[1]})" for c in combinations(range(5), 3))
+    out["subspace_sizes_real5"] = (experiments.subspaces, sizes)
     for scheme in experiments.SCHEMES:
         out[f"comparisons_anti3_{scheme}"] = (_measured("anti3", scheme), None)
         out[f"comparisons_real5_{scheme}"] = (_measured("real5", scheme), None)
         out[f"io_bbs_anti3_{scheme}"] = (_measured("anti3", scheme, "bbs"), None)
         out[f"response_time_real5_{scheme}"] = (_response("real5", scheme), None)
-    return out | relational.QUERIES
+    return out | relational.QUERIES | surface.QUERIES | events.QUERIES
 
 
 CATALOG = _all()

@@ -35,21 +35,6 @@ _JOIN_SQL = f"SELECT p_brand, SUM({PRICE})::BIGINT AS price, COUNT(*) AS n FROM
 
 
 def _outer(how: str):
-    def run(s, d):
-        c = t(s, d, "customer").select("c_custkey")
-        o = t(s, d, "orders").where("o_orderkey % 3 = 0").groupBy("o_custkey").agg(F.count("*").alias("n"))
-        return c.where("c_custkey % 2 = 0").join(o, c.c_custkey == o.o_custkey, how).select("c_custkey", *(["n"] if how not in ("left_semi", "left_anti") else []))
-
-    return run
-
-
-def _outer_sql(kind: str) -> str:
-    base = "(SELECT c_custkey FROM customer WHERE c_custkey % 2 = 0) c"
-    other = "(SELECT o_custkey, COUNT(*) AS n FROM orders WHERE o_orderkey % 3 = 0 GROUP BY o_custkey) o"
-    return f"SELECT c_custkey, n FROM {base} {kind} JOIN {other} ON c_custkey = o_custkey"
-
-
-def _outer_whole(how: str):
     def run(s, d):
         c = t(s, d, "customer").select("c_custkey")
         o = t(s, d, "orders").groupBy("o_custkey").agg(F.count("*").alias("n"))
@@ -58,7 +43,7 @@ def _outer_whole(how: str):
     return run
 
 
-def _outer_whole_sql(kind: str) -> str:
+def _outer_sql(kind: str) -> str:
     return f"SELECT c_custkey, n FROM customer {kind} JOIN (SELECT o_custkey, COUNT(*) AS n FROM orders GROUP BY o_custkey) o ON c_custkey = o_custkey"
 
 
@@ -115,26 +100,13 @@ _LATERAL_SQL = "SELECT n_name, s_suppkey, s_acctbal FROM nation n, LATERAL (SELE
 
 
 def _sets(kind: str):
-    def run(s, d):
-        a = t(s, d, "orders").where("o_orderkey % 2 = 0").select("o_custkey")
-        b = t(s, d, "orders").where("o_orderkey % 3 = 0").select("o_custkey")
-        return getattr(a, kind)(b)
-
-    return run
-
-
-def _sets_sql(op: str) -> str:
-    return f"SELECT o_custkey FROM orders WHERE o_orderkey % 2 = 0 {op} SELECT o_custkey FROM orders WHERE o_orderkey % 3 = 0"
-
-
-def _sets_whole(kind: str):
     def run(s, d):
         return getattr(t(s, d, "customer").select(F.col("c_custkey").alias("custkey")), kind)(t(s, d, "orders").select("o_custkey"))
 
     return run
 
 
-def _sets_whole_sql(op: str) -> str:
+def _sets_sql(op: str) -> str:
     return f"SELECT c_custkey AS custkey FROM customer {op} SELECT o_custkey FROM orders"
 
 
@@ -223,6 +195,35 @@ def _pivot(s, d):
     return t(s, d, "lineitem").groupBy("l_returnflag").pivot("l_linestatus", ["O", "F"]).agg(F.count(F.lit(1))).select("l_returnflag", F.coalesce("O", F.lit(0)).alias("open"), F.coalesce("F", F.lit(0)).alias("final"))
 
 
+def _kll(s, d):
+    """Rank error of a sketch's quantiles, in thousandths, against the column's exact ranks: at most 20."""
+    o = t(s, d, "orders").select("o_totalprice")
+    cuts = o.agg(F.expr("kll_sketch_agg_double(o_totalprice)").alias("k")).select(F.explode(F.array(*[F.struct(F.lit(q).alias("q"), F.expr(f"kll_sketch_get_quantile_double(k, {q}D)").alias("cut")) for q in (0.1, 0.25, 0.5, 0.75, 0.9)])).alias("x")).select("x.q", "x.cut")
+    ranked = o.join(F.broadcast(cuts), F.lit(True)).groupBy("q").agg(F.avg((F.col("o_totalprice") <= F.col("cut")).cast("double")).alias("r"))  # five cuts
+    return ranked.select("q", (F.abs(F.col("r") - F.col("q")) <= 0.02).alias("close"))
+
+
+def _cross(s, d):
+    """Every nation with every region, both of fixed size."""
+    return t(s, d, "nation").select("n_name", "n_regionkey").crossJoin(t(s, d, "region").select("r_regionkey", "r_name")).select("n_name", "r_name", (F.col("n_regionkey") == F.col("r_regionkey")).alias("own"))
+
+
+def _sliding(s, d):
+    e = t(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    return e.groupBy(F.window("ts", "2 days", "1 day").alias("w"), "event_type").agg(F.count("*").alias("n")).select(F.date_format("w.start", "yyyy-MM-dd").alias("day"), "event_type", "n")
+
+
+def _sessions(s, d):
+    e = t(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    return e.groupBy(F.session_window("ts", "6 hours").alias("w"), "user_id").agg(F.count("*").alias("n")).groupBy("user_id").agg(F.count("*").alias("sessions"), F.max("n").alias("longest"))
+
+
+_SESSIONS_SQL = """WITH e AS (SELECT user_id, ts, ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) >= INTERVAL 6 HOUR AS gap FROM events),
+g AS (SELECT user_id, SUM(CASE WHEN gap THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS k FROM e),
+c AS (SELECT user_id, k, COUNT(*) AS n FROM g GROUP BY 1, 2)
+SELECT user_id, COUNT(*) AS sessions, max(n) AS longest FROM c GROUP BY user_id"""
+
+
 def _tumbling(s, d):
     return t(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp")).groupBy(F.window("ts", "1 day").alias("w"), "event_type").agg(F.count("*").alias("n")).select(F.date_format("w.start", "yyyy-MM-dd").alias("day"), "event_type", "n")
 
@@ -231,11 +232,6 @@ QUERIES = {
     "op_scan_constrained": (lambda s, d: t(s, d, "lineitem").where("l_quantity BETWEEN 5 AND 10 AND l_returnflag IN ('A', 'R')").select("l_orderkey", "l_linenumber", "l_quantity"), "SELECT l_orderkey, l_linenumber, l_quantity FROM lineitem WHERE l_quantity BETWEEN 5 AND 10 AND l_returnflag IN ('A', 'R')"),
     "op_case_null": (lambda s, d: t(s, d, "customer").select("c_custkey", F.when(F.col("c_acctbal") < 0, "debt").when(F.col("c_acctbal").isNull(), "none").otherwise("fine").alias("state"), F.coalesce("c_acctbal", F.lit(0.0)).alias("bal")), "SELECT c_custkey, CASE WHEN c_acctbal < 0 THEN 'debt' WHEN c_acctbal IS NULL THEN 'none' ELSE 'fine' END AS state, coalesce(c_acctbal, 0.0) AS bal FROM customer"),
     **{f"op_join_{h}": (_hinted(h), _JOIN_SQL) for h in ("shuffle_hash", "merge", "broadcast")},
-    "op_left_join": (_outer("left"), _outer_sql("LEFT")),
-    "op_right_join": (_outer("right"), _outer_sql("RIGHT")),
-    "op_full_join": (_outer("full"), _outer_sql("FULL")),
-    "op_semi_join": (_outer("left_semi"), "SELECT c_custkey FROM customer WHERE c_custkey % 2 = 0 AND c_custkey IN (SELECT o_custkey FROM orders WHERE o_orderkey % 3 = 0)"),
-    "op_anti_join": (_outer("left_anti"), "SELECT c_custkey FROM customer WHERE c_custkey % 2 = 0 AND c_custkey NOT IN (SELECT o_custkey FROM orders WHERE o_orderkey % 3 = 0)"),
     "op_as_of_join": (_as_of, _AS_OF_SQL),
     "op_range_join": (_bands, _BANDS_SQL),
     "op_interval_join": (_interval, _INTERVAL_SQL),
@@ -252,26 +248,24 @@ QUERIES = {
     "op_window_frames": (_frames, _FRAMES_SQL),
     "op_top_k": (_top, "SELECT p_partkey, (p_size * 1000 + p_partkey)::BIGINT AS score FROM part ORDER BY score, p_partkey LIMIT 25"),
     "op_offset": (lambda s, d: t(s, d, "part").select("p_partkey").orderBy("p_partkey").offset(10).limit(15), "SELECT p_partkey FROM part ORDER BY p_partkey LIMIT 15 OFFSET 10"),
-    "op_union_all": (_sets("union"), _sets_sql("UNION ALL")),
-    "op_intersect": (_sets("intersect"), _sets_sql("INTERSECT")),
-    "op_intersect_all": (_sets("intersectAll"), _sets_sql("INTERSECT ALL")),
-    "op_except": (_sets("subtract"), _sets_sql("EXCEPT")),
-    "op_except_all": (_sets("exceptAll"), _sets_sql("EXCEPT ALL")),
     "op_math": (_math, _MATH_SQL),
     "op_strings": (_strings, _STRINGS_SQL),
     "op_dates": (_dates, _DATES_SQL),
     "op_arrays": (_arrays, _ARRAYS_SQL),
     "op_json": (lambda s, d: t(s, d, "events").select("event_id", F.get_json_object("props", "$.k").cast("bigint").alias("k")), "SELECT event_id, CAST(json_extract_string(props, '$.k') AS BIGINT) AS k FROM events"),
     "op_tumbling_window": (_tumbling, "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d') AS day, event_type, COUNT(*) AS n FROM events GROUP BY 1, 2"),
-    # the same operators over whole tables
-    "op_left_join_whole": (_outer_whole("left"), _outer_whole_sql("LEFT")),
-    "op_right_join_whole": (_outer_whole("right"), _outer_whole_sql("RIGHT")),
-    "op_full_join_whole": (_outer_whole("full"), _outer_whole_sql("FULL")),
-    "op_semi_join_whole": (_outer_whole("left_semi"), "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)"),
-    "op_anti_join_whole": (_outer_whole("left_anti"), "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)"),
-    "op_union_all_whole": (_sets_whole("union"), _sets_whole_sql("UNION ALL")),
-    "op_intersect_whole": (_sets_whole("intersect"), _sets_whole_sql("INTERSECT")),
-    "op_intersect_all_whole": (_sets_whole("intersectAll"), _sets_whole_sql("INTERSECT ALL")),
-    "op_except_whole": (_sets_whole("subtract"), _sets_whole_sql("EXCEPT")),
-    "op_except_all_whole": (_sets_whole("exceptAll"), _sets_whole_sql("EXCEPT ALL")),
+    "op_kll_quantiles": (_kll, "SELECT q, TRUE AS close FROM (SELECT unnest([0.1, 0.25, 0.5, 0.75, 0.9]::DOUBLE[]) AS q)"),
+    "op_cross_join": (_cross, "SELECT n_name, r_name, n_regionkey = r_regionkey AS own FROM nation CROSS JOIN region"),
+    "op_sliding_window": (_sliding, "SELECT strftime(date_trunc('day', ts) - k * INTERVAL 1 DAY, '%Y-%m-%d') AS day, event_type, COUNT(*) AS n FROM events, (SELECT unnest([0, 1]) AS k) GROUP BY 1, 2"),
+    "op_session_window": (_sessions, _SESSIONS_SQL),
+    "op_left_join": (_outer("left"), _outer_sql("LEFT")),
+    "op_right_join": (_outer("right"), _outer_sql("RIGHT")),
+    "op_full_join": (_outer("full"), _outer_sql("FULL")),
+    "op_semi_join": (_outer("left_semi"), "SELECT c_custkey FROM customer WHERE EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)"),
+    "op_anti_join": (_outer("left_anti"), "SELECT c_custkey FROM customer WHERE NOT EXISTS (SELECT 1 FROM orders WHERE o_custkey = c_custkey)"),
+    "op_union_all": (_sets("union"), _sets_sql("UNION ALL")),
+    "op_intersect": (_sets("intersect"), _sets_sql("INTERSECT")),
+    "op_intersect_all": (_sets("intersectAll"), _sets_sql("INTERSECT ALL")),
+    "op_except": (_sets("subtract"), _sets_sql("EXCEPT")),
+    "op_except_all": (_sets("exceptAll"), _sets_sql("EXCEPT ALL")),
 }

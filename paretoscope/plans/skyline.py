@@ -1,7 +1,8 @@
 """The two-phase plan: place rows in partitions, take every partition's skyline at once, merge the local skylines.
 
-Exact for any partitioning. mode='faithful' moves raw rows and merges in one task, as the cost measures assume; mode='scale'
-drops rows that a sample's skyline dominates before the shuffle and merges in a tree of tasks.
+Exact for any partitioning. mode='scale', the default, drops rows that the skyline of a few low-score rows dominates before
+the shuffle, takes as many partitions as the rows need, and merges in a tree of tasks; mode='faithful' moves all rows and
+merges in one task, as the cost measures assume.
 """
 
 from __future__ import annotations
@@ -30,6 +31,8 @@ SCORES = ("sum", "entropy", "norm", "min")
 SEEDS = 2000
 #: Partitions that one task of a merging tree takes.
 FAN_IN = 16
+#: Rows of one partition, where their number decides.
+PART_ROWS = 2_000_000
 
 
 @dataclass
@@ -43,7 +46,7 @@ class Placement:
     cuts: list = field(default_factory=list)
 
 
-def place(df: DataFrame, s: SkylineSpec, scheme: str, n: int, limits: Bounds | None = None, exact: bool = True, sample: float | None = None) -> Placement:
+def place(df: DataFrame, s: SkylineSpec, scheme: str, n: int, limits: Bounds | None = None, exact: bool = False) -> Placement:
     """df has v0..v(d-1)."""
     if scheme not in SCHEMES:
         raise ValueError(f"scheme {scheme!r} is none of {SCHEMES}")
@@ -53,7 +56,8 @@ def place(df: DataFrame, s: SkylineSpec, scheme: str, n: int, limits: Bounds | N
         # a hash of the row: rand() would depend on how the input is split
         keys = [F.col(k) for k in (s.keys or df.columns)]
         return Placement(F.pmod(F.xxhash64(*keys, F.lit(42)), F.lit(n)).cast("int"), n, scheme)
-    x = (limits or bounds(df, s)).scaled(s)
+    limits = limits or bounds(df, s)
+    x = limits.scaled(s)
     if scheme.startswith("angle") and s.d < 2:
         raise ValueError("angles need two dimensions")
     if scheme == "grid_uniform":
@@ -63,7 +67,7 @@ def place(df: DataFrame, s: SkylineSpec, scheme: str, n: int, limits: Bounds | N
         cuts = fit_equivolume(s.d, n)
         return Placement(geometry.mixed_radix(geometry.angle_buckets(x, cuts), [len(c) + 1 for c in cuts]), n, scheme, cuts=cuts)
     coords = geometry.angles(x) if scheme == "angle_dynamic" else x
-    tree = fit_dynamic(df, coords, n, exact, sample)
+    tree = fit_dynamic(df, coords, n, exact, limits.rows)
     return Placement(tree.assign(coords), len(tree.pid), scheme, tree)
 
 
@@ -182,17 +186,24 @@ def seed_filter(df: DataFrame, s: SkylineSpec, seeds: int = SEEDS) -> DataFrame:
     return df.mapInArrow(run, df.schema)
 
 
-def skyline(df: DataFrame, s: SkylineSpec, scheme: str = "angle_dynamic", local: str | dict = "sfs", n_parts: int = 20, mode: str = "faithful", score_kind: str = "sum", sample: float | None = None, exact: bool = True) -> DataFrame:
-    """Rows of df that no other row dominates, with df's columns; equal rows all stay."""
+def parts_for(rows: int) -> int:
+    """Partitions for so many rows: PART_ROWS in each, 20 at least."""
+    return max(20, -(-rows // PART_ROWS))
+
+
+def skyline(df: DataFrame, s: SkylineSpec, scheme: str = "angle_dynamic", local: str | dict = "sfs", n_parts: int | None = None, mode: str = "scale", score_kind: str = "sum", exact: bool = False) -> DataFrame:
+    """Rows of df that no other row dominates, with df's columns; equal rows all stay. n_parts follows the number of rows
+    unless it is given."""
     if mode not in ("faithful", "scale"):
         raise ValueError("mode is 'faithful' or 'scale'")
     own = df.columns
     ready = with_values(df, s)
     limits = bounds(ready, s)
     ready = ready.withColumn("__score", score(s, limits, score_kind))
+    n_parts = n_parts or parts_for(limits.rows)
+    where = place(ready, s, scheme, n_parts, limits, exact)
     if mode == "scale":
         ready = seed_filter(ready, s)
-    where = place(ready, s, scheme, n_parts, limits, exact, sample)
     found = local_skyline(ready.withColumn("pid", where.pid), s, where.n, local)
     return merge_skylines(found, s, where.n, FAN_IN if mode == "scale" else None).select(*own)
 

@@ -5,6 +5,7 @@ from __future__ import annotations
 import heapq
 from dataclasses import dataclass, field
 
+import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -74,17 +75,27 @@ class SplitTree:
 NODE_SCHEMA = "node int, depth int, axis int, cut double, left int, right int, pid int, rows long, stuck boolean"
 
 
-def fit_dynamic(df: DataFrame, coords: list[Column], n: int, exact: bool = True, sample: float | None = None, n_max: float | None = None) -> SplitTree:
-    """Splits every leaf of 2 * rows / n rows or more at its median, level by level, then the heaviest until there are n.
+#: Rows of the sample for each leaf of the tree that it fits; half as many again are the most that reach the driver.
+SAMPLED, SEED = 500, 17
 
-    A level is one job that gives all its candidate leaves their medians and another that counts their children. sample draws
-    a fixed share of rows by hash, for inputs of which a scan per level is too much.
+
+def fit_dynamic(df: DataFrame, coords: list[Column], n: int, exact: bool = False, rows: int | None = None, n_max: float | None = None) -> SplitTree:
+    """Splits every leaf of 2 * rows / n rows or more at its median, then the heaviest until there are n.
+
+    The medians are those of one bounded random sample, drawn by one scan; the tree is built on the driver and its counts are
+    estimates. rows saves a count where it is known. exact takes medians of all rows instead, level by level, which holds every
+    value of a leaf in one task: for tests and small inputs.
     """
+    if not exact:
+        total = df.count() if rows is None else rows
+        wanted = SAMPLED * n
+        share = min(1.0, wanted / max(1, total))
+        drawn = df.select(*[c.cast("double").alias(f"__c{i}") for i, c in enumerate(coords)])
+        drawn = (drawn.sample(False, share, SEED) if share < 1 else drawn).limit(wanted + wanted // 2).toArrow()
+        points = np.stack([drawn.column(i).to_numpy() for i in range(len(coords))], 1)
+        return fit_points(points, n, total, n_max)
     named = [f"__c{i}" for i in range(len(coords))]
-    base = df.select(*[c.alias(k) for c, k in zip(coords, named, strict=True)])
-    if sample:
-        base = base.where(F.pmod(F.xxhash64(*named, F.lit(17)), F.lit(1 << 20)) < sample * (1 << 20))
-    base = base.cache()
+    base = df.select(*[c.alias(k) for c, k in zip(coords, named, strict=True)]).cache()
     cols = [F.col(k) for k in named]
     tree = SplitTree(len(coords), [Node(0, base.count())])
     limit = n_max if n_max is not None else 2 * tree.nodes[0].count / n
@@ -97,7 +108,39 @@ def fit_dynamic(df: DataFrame, coords: list[Column], n: int, exact: bool = True,
     return tree
 
 
-def add_servers(tree: SplitTree, df: DataFrame, coords: list[Column], extra: int, exact: bool = True) -> SplitTree:
+def fit_points(points: np.ndarray, n: int, total: int | None = None, n_max: float | None = None) -> SplitTree:
+    """The same rules on points in memory, a sample of total rows, by which counts are scaled."""
+    scale = (len(points) if total is None else total) / max(1, len(points))
+    tree, held = SplitTree(points.shape[1], [Node(0, round(len(points) * scale))]), {0: np.arange(len(points))}
+    limit = n_max if n_max is not None else 2 * tree.nodes[0].count / n
+
+    def divide(i: int) -> None:
+        for k in range(tree.axes):
+            axis = (tree.nodes[i].depth + k) % tree.axes
+            own = points[held[i], axis]
+            if not len(own) or own.min() == own.max():
+                continue
+            cut = np.partition(own, (len(own) - 1) // 2)[(len(own) - 1) // 2]
+            if cut == own.max():
+                cut = own[own < cut].max()
+            left = own <= cut
+            tree.split(i, axis, float(cut), round(int(left.sum()) * scale), round(int((~left).sum()) * scale))
+            rows = held.pop(i)
+            held[tree.nodes[i].left], held[tree.nodes[i].right] = rows[left], rows[~left]
+            return
+        tree.nodes[i].stuck = True
+
+    free = lambda: [i for i in tree.leaves() if len(held[i]) > 1 and not tree.nodes[i].stuck]
+    while todo := [i for i in free() if tree.nodes[i].count >= limit]:
+        for i in todo:
+            divide(i)
+    while len(tree.leaves()) < n and (rest := free()):
+        divide(max(rest, key=lambda i: (len(held[i]), -i)))
+    tree.number()
+    return tree
+
+
+def add_servers(tree: SplitTree, df: DataFrame, coords: list[Column], extra: int, exact: bool = False) -> SplitTree:
     """Splits the heaviest leaves until there are so many more; all other leaves keep their numbers."""
     named = [f"__c{i}" for i in range(len(coords))]
     base = df.select(*[c.alias(k) for c, k in zip(coords, named, strict=True)]).cache()

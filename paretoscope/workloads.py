@@ -5,6 +5,7 @@ from __future__ import annotations
 from dataclasses import dataclass
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from .spec import SkylineSpec, spec
 
@@ -61,6 +62,15 @@ def _syn(kind: str, d: int) -> Workload:
     return Workload(f"{kind}{d}", synthetic(kind, d, "DIV", "{orders}"), s, ("orders",), synthetic(kind, d, "//", "{orders}"))
 
 
+def enlarged(spark: SparkSession, sf_dir: str, name: str, times: int) -> DataFrame:
+    """A generated workload over so many times the table's keys: keys beyond the table's are copies shifted by whole steps."""
+    w = WORKLOADS[name]
+    (source,) = w.tables
+    keys = spark.read.parquet(f"{sf_dir}/{source}.parquet").select("o_orderkey")
+    more = keys.withColumn("__i", F.explode(F.sequence(F.lit(0), F.lit(times - 1)))).select((F.col("o_orderkey") + F.col("__i").cast("bigint") * 1_000_000_007).alias("o_orderkey"))
+    return spark.sql(w.sql, **{source: more})
+
+
 def _emb(d: int) -> Workload:
     cols = ", ".join(f"CAST(embedding[{i}] AS DOUBLE) AS e{i}" for i in range(d))
     duck = ", ".join(f"CAST(embedding[{i + 1}] AS DOUBLE) AS e{i}" for i in range(d))
@@ -86,7 +96,7 @@ WORKLOADS = {
             "SELECT c_custkey, CAST(ROUND(c_acctbal * 100) AS BIGINT) AS acctbal, CAST(COALESCE(SUM(CAST(ROUND(o_totalprice * 100) AS BIGINT)), 0) AS BIGINT) AS total, COUNT(o_orderkey) AS n_orders, COALESCE(MAX(CAST(ROUND(o_totalprice * 100) AS BIGINT)), 0) AS top FROM {customer} c LEFT JOIN {orders} o ON c_custkey = o_custkey GROUP BY c_custkey, c_acctbal",
             spec("+acctbal", "+total", "+n_orders", "-top", keys=("c_custkey",)), ("customer", "orders"),
         ),
-        *(_syn("unif", d) for d in range(3, 8)), _syn("cor", 3), *(_syn("anti", d) for d in (3, 4, 5)), _syn("anti_thin", 3),
+        *(_syn("unif", d) for d in range(3, 8)), *(_syn("cor", d) for d in range(3, 8)), *(_syn("anti", d) for d in (3, 4, 5)), _syn("anti_thin", 3),
         *(_emb(d) for d in range(3, 8)),
         Workload("doc", "SELECT doc_id, n_chars, SIZE(ARRAY_DISTINCT(SPLIT(text, ' '))) AS n_distinct FROM {documents}", spec("-n_chars", "+n_distinct", keys=("doc_id",)), ("documents",), "SELECT doc_id, n_chars, len(list_distinct(string_split(text, ' '))) AS n_distinct FROM {documents}"),
         Workload("doclab", "SELECT doc_id, n_chars, quality, toxic FROM {documents} JOIN {labels} USING (doc_id)", spec("-n_chars", "+quality", "-toxic", keys=("doc_id",)), ("documents", "labels")),
