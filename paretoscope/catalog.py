@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 from itertools import combinations
 
@@ -11,6 +12,7 @@ from pyspark.sql import functions as F
 from . import experiments, metrics
 from .functions import geometry, pruning
 from .operators import relational, surface
+from .plans import index
 from .plans import skyline as S
 from .plans.boundaries import fit_equivolume
 from .spec import SkylineSpec, spec, with_values
@@ -163,6 +165,38 @@ def _fig5b(s: SparkSession, d: str) -> DataFrame:
     return s.createDataFrame([tuple(round(v, 6) for v in r) for r in pruning.pruning_curve()], "x double, first double, diagonal double, average double, grid double")
 
 
+def _sectors_sql(n: int) -> str:
+    rows = ", ".join(f"({i}, {a!r}::DOUBLE, {b!r}::DOUBLE, {math.tan(a)!r}::DOUBLE, {math.tan(b)!r}::DOUBLE, {math.tan(math.pi / 2 - b)!r}::DOUBLE, {math.tan(math.pi / 2 - a)!r}::DOUBLE)" for i, (a, b) in enumerate(pruning.sectors(n)))
+    return f"(VALUES {rows}) s(i, a, b, ta, tb, cb, ca)"
+
+
+def _power_sql(x: str, y: str) -> str:
+    """Pruning power of (x, y) in the unit square's sector s, below, above or across the diagonal."""
+
+    def low(u: str, v: str, t: str, w: str) -> str:
+        return f"(1 - {u} * {u}) / 2 * ({w} - {t}) - CASE WHEN {t} > 0 AND {v} <= {t} THEN 0.5 * ({v} / {t} - {u}) * ({v} - {u} * {t}) ELSE 0.5 * (1 - {u}) * (2 * {v} - (1 + {u}) * {t}) END"
+
+    top, q = f"greatest({x}, {y})", repr(math.pi / 4)
+    return (
+        f"CASE WHEN b <= {q} THEN 100 * ({low(x, y, 'ta', 'tb')}) / (0.5 * (tb - ta)) WHEN a >= {q} THEN 100 * ({low(y, x, 'cb', 'ca')}) / (0.5 * (ca - cb)) "
+        f"ELSE 100 * ({low(top, y, 'ta', '1')} + {low(top, x, 'cb', '1')}) / (0.5 * (2 - ta - cb)) END"
+    )
+
+
+def _cell_power_sql(x: str, y: str, k: int) -> str:
+    u, v = (f"least(floor({c} * {k}), {k - 1})" for c in (x, y))
+    return f"100 * (({u} + 1) / {k} - {x}) * (({v} + 1) / {k} - {y}) * {k * k}"
+
+
+_FIG5A_SQL = f"""WITH u AS (SELECT (x0 + 1)::DOUBLE / {RANGE + 1} AS x, (x1 + 1)::DOUBLE / {RANGE + 1} AS y FROM ({WORKLOADS["unif3"].duck_sql()}) ORDER BY k LIMIT 100),
+p AS (SELECT {_power_sql("x", "y")} AS angle, {_cell_power_sql("x", "y", 4)} AS grid FROM u JOIN {_sectors_sql(16)} ON atan2(y, x) >= a AND atan2(y, x) < b)
+SELECT rank::INTEGER AS rank, round(angle, 6) AS angle, round(grid, 6) AS grid FROM (SELECT angle, row_number() OVER (ORDER BY angle) - 1 AS rank FROM p) JOIN (SELECT grid, row_number() OVER (ORDER BY grid) - 1 AS rank FROM p) USING (rank)"""
+
+_FIG5B_SQL = f"""WITH g AS (SELECT k / 20.0::DOUBLE AS x, k / 20.0::DOUBLE * tan(b) AS y, s.* FROM range(1, 20) r(k), {_sectors_sql(16)} WHERE b <= {math.pi / 4 + 1e-12!r}),
+p AS (SELECT x, i, greatest(0, {_power_sql("x", "y")}) AS angle, {_cell_power_sql("x", "y", 4)} AS grid FROM (SELECT * REPLACE (least(b, {math.pi / 4!r}::DOUBLE) AS b) FROM g))
+SELECT x, round(max(angle) FILTER (WHERE i = 0), 6) AS first, round(max(angle) FILTER (WHERE i = (SELECT max(i) FROM p)), 6) AS diagonal, round(avg(angle), 6) AS average, round(avg(grid), 6) AS grid FROM p GROUP BY x"""
+
+
 #: Sector of the low-sector check, in radians.
 LOW = (0.2, 0.6)
 
@@ -185,6 +219,19 @@ SELECT k, round(100 * ((1 - x * x) / 2 * (tb - ta) - CASE WHEN y <= ta THEN (y /
 LEAVES = 16
 
 
+def _all_sectors(s: SparkSession, d: str) -> DataFrame:
+    """Pruning power of every point in its own one of 15 sectors, one of which crosses the diagonal, as an expression."""
+    u = WORKLOADS["unif3"].load(s, d)
+    x, y = ((F.col(c) + 1) / F.lit(float(RANGE + 1)) for c in ("x0", "x1"))
+    return u.select("k", F.round(pruning.power_column(x, y, pruning.sectors(ODD)), 6).alias("power"))
+
+
+#: An odd number of sectors: the middle one crosses the diagonal.
+ODD = 15
+_ALL_SECTORS_SQL = f"""WITH u AS (SELECT k, (x0 + 1)::DOUBLE / {RANGE + 1} AS x, (x1 + 1)::DOUBLE / {RANGE + 1} AS y FROM ({WORKLOADS["unif3"].duck_sql()}))
+SELECT k, round({_power_sql("x", "y")}, 6) AS power FROM u JOIN {_sectors_sql(ODD)} ON atan2(y, x) >= a AND atan2(y, x) < b"""
+
+
 def _tree(s: SparkSession, d: str) -> DataFrame:
     """Nodes of the tree of exact medians: the way to each (0 left, 1 right), its axis, cut and rows. Leaves have no cut."""
     w = WORKLOADS["ord2"]
@@ -227,6 +274,18 @@ h AS (SELECT o.pid, COUNT(*) AS pairs FROM l o JOIN w p ON o.pid = p.pid AND {do
 SELECT pid, size, sky, round(100.0::DOUBLE * coalesce(pairs, 0) / size / sky, 6) AS pruning FROM (SELECT pid, COUNT(*) AS size FROM w GROUP BY pid) JOIN (SELECT pid, COUNT(*) AS sky FROM l GROUP BY pid) USING (pid) LEFT JOIN h USING (pid)"""
 
 
+def _indexed(s: SparkSession, d: str) -> DataFrame:
+    df = ANTI.load(s, d)
+    return index.indexed_skyline(df, index.build_index(df, ANTI.spec, events.scratch(s, "rtree"), n=20), ANTI.spec)
+
+
+def _index_io(s: SparkSession, d: str) -> DataFrame:
+    """Pages in each stored tree, and those that its skyline reads from the file."""
+    built = index.build_index(ANTI.load(s, d), ANTI.spec, events.scratch(s, "rtree"), n=20)
+    read = index.indexed_local(built, ANTI.spec).where("key IS NULL").select("pid", "comparisons", F.col("pages").alias("read"))
+    return built.select("pid", "rows", "pages").join(read, "pid")
+
+
 def _measured(name: str, scheme: str, local: str = "sfs") -> Query:
     w = WORKLOADS[name]
     return lambda s, d: metrics.measure(w.load(s, d), w.spec, scheme, local=local)[0].select("pid", "size", "local_sky", "global_local", "comparisons", "pages")
@@ -273,6 +332,8 @@ def _all() -> dict[str, tuple[Query, str | None]]:
     out["skyline_real5_exact_medians"] = (_default("real5", mode="faithful", n_parts=20, exact=True), _workload_sql("real5"))
     for local in ("sfs", "bnl", "bbs"):
         out[f"skyline_anti3_{local}"] = (_default("anti3", local=local, mode="faithful", n_parts=20), anti)
+    out["skyline_anti3_bbs_stored"] = (_indexed, anti)
+    out["io_bbs_stored_anti3"] = (_index_io, None)
     out["skyline_anti3_mixed"] = (_default("anti3", local={"default": "sfs", 3: "bbs", 5: "bnl"}), anti)
     for kind in S.SCORES[1:]:
         out[f"skyline_anti3_score_{kind}"] = (_default("anti3", score_kind=kind), anti)
@@ -303,10 +364,13 @@ def _all() -> dict[str, tuple[Query, str | None]]:
     out["improvement_anti3"] = (_improvement, _IMPROVEMENT_SQL)
     out["network_delay_anti3"] = (_delay, _DELAY_SQL)
     out["pruning_sector"] = (_sector, _SECTOR_SQL)
-    out["pruning_fig5a"] = (_fig5a, None)
-    out["pruning_fig5b"] = (_fig5b, None)
+    out["pruning_sectors"] = (_all_sectors, _ALL_SECTORS_SQL)
+    out["pruning_fig5a"] = (_fig5a, _FIG5A_SQL)
+    out["pruning_fig5b"] = (_fig5b, _FIG5B_SQL)
     out["dynamic_tree_ord2"] = (_tree, _TREE_SQL)
     out["fairness_real5"] = (lambda s, d: metrics.summary(_measured("real5", "angle_dynamic")(s, d).withColumn("cpu_ms", F.lit(0.0)), 5, 20).select("partitions", "empty", "min_size", "max_size", "dev_size", "skew"), None)
+    leaves = lambda s, d: _tree(s, d).where("axis IS NULL").agg(F.count("*").alias("leaves"), F.min("size").alias("least"), F.max("size").alias("most"), F.round(F.stddev_samp("size"), 6).alias("dev"), F.round(F.max("size") / F.avg("size"), 6).alias("skew"))
+    out["fairness_ord2"] = (leaves, f"SELECT COUNT(*) AS leaves, min(size) AS least, max(size) AS most, round(stddev_samp(size), 6) AS dev, round(max(size) / avg(size), 6) AS skew FROM ({_TREE_SQL}) WHERE axis IS NULL")
     out["pruning_empirical_unif3"] = (_empirical, _EMPIRICAL_SQL)
     for name, runs in (("distributions", experiments.BY_DISTRIBUTION), ("dimensions", experiments.BY_DIMENSION), ("partitions", experiments.BY_COUNT)):
         out[f"counts_by_{name}"] = ((lambda s, d, runs=runs: experiments.fixed(s, d, runs)), experiments.fixed_sql(runs))

@@ -111,3 +111,26 @@ def low_sector_power_column(x: Column, y: Column, a: Column, b: Column) -> Colum
     triangle = F.when(ta > 0, (y / ta - x) * (y - x * ta) / 2)
     trapezoid = (1 - x) * (2 * y - (1 + x) * ta) / 2
     return 100 * (whole - F.when((ta > 0) & (y <= ta), triangle).otherwise(trapezoid)) / ((tb - ta) / 2)
+
+
+def power_column(x: Column, y: Column, parts: list[tuple[float, float]]) -> Column:
+    """pruning_power_angle of the unit square's points, each in the one of these sectors that holds it, as an expression."""
+
+    def low(u: Column, v: Column, a: float, b: float) -> Column:
+        ta, tb = math.tan(a), math.tan(b)
+        trapezoid = 0.5 * (1 - u) * (2 * v - (1 + u) * ta)
+        less = F.when(v <= ta, 0.5 * (v / ta - u) * (v - u * ta)).otherwise(trapezoid) if ta > 0 else trapezoid
+        return (1 - u * u) / 2 * (tb - ta) - less
+
+    def area(a: float, b: float) -> Column:
+        if b <= QUARTER:
+            return low(x, y, a, b)
+        if a >= QUARTER:
+            return low(y, x, HALF - b, HALF - a)
+        top = F.greatest(x, y)
+        return low(top, y, a, QUARTER) + low(top, x, HALF - b, QUARTER)
+
+    phi, out = F.atan2(y, x), F.lit(None).cast("double")
+    for a, b in reversed(parts):
+        out = F.when((phi >= a) & (phi < b), 100 * area(a, b) / sector_area(a, b)).otherwise(out)
+    return out

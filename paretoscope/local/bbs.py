@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import heapq
+from collections.abc import Iterator
 
 import numpy as np
 
@@ -10,6 +11,27 @@ from .kernels import Window, first_dominator
 from .rtree import BUFFER_PAGES, PAGE_BYTES, Buffer, pack
 
 
+class MemoryTree:
+    """Pages over rows in memory, with the reading of a stored tree."""
+
+    def __init__(self, rows: np.ndarray, page_bytes: int, buffer_pages: int):
+        self.rows, self.buffer = rows, Buffer(pack(rows, page_bytes), buffer_pages)
+        self.low, self.high, self.root = rows.min(0), rows.max(0), len(self.buffer.pages) - 1
+
+    @property
+    def misses(self) -> int:
+        return self.buffer.misses
+
+    @property
+    def reads(self) -> int:
+        return self.buffer.reads
+
+    def open(self, i: int) -> tuple[bool, np.ndarray, np.ndarray]:
+        page = self.buffer.read(i)
+        leaf = page.level == 0
+        return leaf, self.rows[page.children] if leaf else np.array([self.buffer.pages[c].low for c in page.children]), page.children
+
+
 class Bbs:
     name = "bbs"
 
@@ -18,35 +40,36 @@ class Bbs:
         self.comparisons = self.pages = self.nodes = 0
 
     def skyline(self, rows: np.ndarray) -> np.ndarray:
-        """Indexes of the skyline rows, in the order they are found. rows: int64 or float64, compared as they are.
+        """Indexes of the skyline rows, in the order they are found. rows: int64 or float64, compared as they are."""
+        if not len(rows):
+            return np.zeros(0, np.int64)
+        return np.array([i for i, _ in self.search(MemoryTree(rows, self.page_bytes, self.buffer_pages))], np.int64)
+
+    def search(self, tree) -> Iterator[tuple[int, np.ndarray]]:
+        """Keys and values of skyline points as they are found.
 
         Corners are kept in the rows' own type, so pruning is exact; sums only order the heap. On equal sums nodes come before
         points, and points in the order of their values: rounding may give a dominator its victim's sum.
         """
-        if not len(rows):
-            return np.zeros(0, np.int64)
-        low, high = rows.min(0).astype(np.float64), rows.max(0).astype(np.float64)
+        low, high = tree.low.astype(np.float64), tree.high.astype(np.float64)
         scale = np.where(high > low, high - low, 1.0)
         key = lambda x: float(((x.astype(np.float64) - low) / scale).sum())
-        tree = Buffer(pack(rows, self.page_bytes), self.buffer_pages)
-        heap: list[tuple] = [(key(tree.pages[-1].low), 0, (), len(tree.pages) - 1)]
-        window, found = Window(self.d, rows.dtype), []
+        heap: list[tuple] = [(key(tree.low), 0, (), tree.root, tree.low)] if tree.root >= 0 else []
+        window = Window(self.d, tree.low.dtype)
         while heap:
-            _, is_point, _, i = heapq.heappop(heap)
-            corner = rows[i] if is_point else tree.pages[i].low
+            _, is_point, _, i, corner = heapq.heappop(heap)
             if self._shaded(corner[None, :], window)[0]:
                 continue
             if is_point:
-                found.append(i)
-                window.add(rows[i : i + 1])
+                window.add(corner[None, :])
+                yield i, corner
                 continue
-            page = tree.read(i)
-            corners = rows[page.children] if page.level == 0 else np.array([tree.pages[c].low for c in page.children])
-            for c, x, gone in zip(page.children.tolist(), corners, self._shaded(corners, window).tolist(), strict=True):
+            leaf, corners, below = tree.open(i)
+            for c, x, gone in zip(below.tolist(), corners, self._shaded(corners, window).tolist(), strict=True):
                 if not gone:
-                    heapq.heappush(heap, (key(x), 1, tuple(x.tolist()), c) if page.level == 0 else (key(x), 0, (), c))
+                    heapq.heappush(heap, (key(x), 1, tuple(x.tolist()), c, x) if leaf else (key(x), 0, (self.nodes, c), c, x))
+            self.nodes += 1
         self.pages, self.nodes = tree.misses, tree.reads
-        return np.array(found, np.int64)
 
     def _shaded(self, corners: np.ndarray, window: Window) -> np.ndarray:
         """Which corners a found point dominates. An equal corner isn't dominated, so a node may still hold an equal point."""
