@@ -20,10 +20,14 @@ from .session import WHITE, table, without, words_of
 #: Characters that count as symbols, marks between entries of menus and tables.
 SYMBOLS = "#*$%&|<>"
 NAVIGATION = "|»›•·>"
-#: Phrases of boilerplate lines, in lower case.
+#: Marks of punctuation, and a run of them.
+MARKS, RUN = ".,;:!?", r"[.,;:!?]{2}"
+LETTER = r"\p{L}"
+#: Phrases of boilerplate lines, in lower case and of ASCII letters, for English, German, French and Spanish.
 BOILERPLATE = (
     "all rights reserved", "terms of use", "privacy policy", "cookie policy", "accept cookies", "click here", "read more",
-    "sign in", "log in", "subscribe to", "share this", "javascript", "lorem ipsum",
+    "sign in", "log in", "subscribe to", "share this", "javascript", "lorem ipsum", "alle rechte vorbehalten", "nutzungsbedingungen", "impressum", "hier klicken",
+    "weiterlesen", "tous droits", "cliquez ici", "lire la suite", "todos los derechos", "aviso legal", "haga clic", "inicie sesi",
 )
 
 MEASURES = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
@@ -41,6 +45,8 @@ class LineRules:
     words_per_mark: int = 3
     #: A line fails if it has more than this share of exclamation marks to words.
     max_shout_percent: int = 30
+    #: A line with a run of punctuation fails if it has more than this share of marks to words.
+    max_marks_percent: int = 150
     #: Lines of at most so many characters fail if they hold a boilerplate phrase.
     boilerplate_chars: int = 120
     #: A document is rejected if its removed lines hold more than this share of its word characters.
@@ -91,7 +97,8 @@ def measured(docs: DataFrame, text: str = "text") -> DataFrame:
 
 
 def failing_line(line: Column, rules: LineRules) -> Column:
-    """True for a line with words that fails a rule. Lines without any mark skip the counting rules."""
+    """True for a line with words that fails a rule: too many symbols, menus and tables, shouting, runs of punctuation, no letter
+    at all, or a short line with a boilerplate phrase. Lines without any mark skip the counting rules."""
     words = F.size(words_of(line))
     marks = _count(line, NAVIGATION)
     counted = (
@@ -101,7 +108,9 @@ def failing_line(line: Column, rules: LineRules) -> Column:
     )
     marked = line.rlike(_one_of(SYMBOLS + NAVIGATION + "!"))
     phrase = line.rlike("(?i)" + "|".join(BOILERPLATE))
-    return (marked & (_ink(line) > 0) & counted) | ((F.length(line) <= rules.boilerplate_chars) & phrase)
+    punctuated = line.rlike(RUN) & (_count(line, MARKS) * 100 > words * rules.max_marks_percent)
+    bare = ~line.rlike(LETTER) & (_ink(line) > 0)
+    return (marked & (_ink(line) > 0) & counted) | punctuated | bare | ((F.length(line) <= rules.boilerplate_chars) & phrase)
 
 
 def apply_rules(docs: DataFrame, rules: LineRules | None = None, text: str = "text") -> DataFrame:

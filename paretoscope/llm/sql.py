@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from .quality_rules import BOILERPLATE, NAVIGATION, SYMBOLS, LineRules
+from .quality_rules import BOILERPLATE, LETTER, MARKS, NAVIGATION, RUN, SYMBOLS, LineRules
 from .url_filters import ADDRESS, DAYS, FIRST_DAY
 
 W = r"[\x20\x09-\x0D]"
@@ -28,10 +28,11 @@ l AS (SELECT doc_id, unnest(string_split(t, chr(10))) AS l FROM d),
 m AS (SELECT doc_id, l, length(l) AS len, length(regexp_replace(l, '{W}', '', 'g')) AS chars,
              len(list_filter(regexp_split_to_array(l, '{W}+'), lambda x: x <> '')) AS n,
              {_count("l", SYMBOLS)} AS symbols, {_count("l", NAVIGATION)} AS marks, {_count("l", "!")} AS shouts,
+             {_count("l", MARKS)} AS points, regexp_matches(l, '{RUN}') AS run, regexp_matches(l, '{LETTER}') AS letter,
              ({phrase}) AS phrase FROM l),
 f AS (SELECT doc_id, l, chars, chars > 0 AND (symbols * 100 > chars * {r.max_symbol_percent}
              OR (marks >= {r.navigation_marks} AND marks * {r.words_per_mark} >= n)
-             OR shouts * 100 > n * {r.max_shout_percent} OR (phrase AND len <= {r.boilerplate_chars})) AS failed FROM m),
+             OR shouts * 100 > n * {r.max_shout_percent} OR (run AND points * 100 > n * {r.max_marks_percent}) OR NOT letter OR (phrase AND len <= {r.boilerplate_chars})) AS failed FROM m),
 s AS (SELECT doc_id, coalesce(sum(chars) FILTER (WHERE failed), 0) AS removed,
              count(*) FILTER (WHERE chars > 0) - count(DISTINCT l) FILTER (WHERE chars > 0) AS n_dup_lines FROM f GROUP BY doc_id),
 a AS (SELECT d.doc_id, len(w)::BIGINT AS n_words, length(regexp_replace(t, '{W}', '', 'g'))::BIGINT AS word_chars,

@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 import corpus_pipeline
 from paretoscope import catalog
-from paretoscope.llm import jaccard, language, mixing, packing, quality_rules, suffix, url_filters, weak_labels
+from paretoscope.llm import jaccard, language, mixing, packing, quality_rules, sql, suffix, url_filters, weak_labels
 from paretoscope.operators import relational
 
 
@@ -134,7 +134,11 @@ def test_em_against_a_plain_loop():
         if abs(share - was) < 1e-9:
             break
     assert np.allclose(accuracy, table) and abs(good - share) < 1e-9
-    assert np.allclose([posterior[c] for c in codes.tolist()], post) and np.mean([(posterior[c] > 0.5) == t for c, t in zip(codes.tolist(), truth)]) > 0.97
+    assert np.allclose([posterior[c] for c in codes.tolist()], post)
+    # nearly as good as knowing the labellers' true accuracies
+    true = np.log(np.array([[0.2, 0.75, 0.05], [0.2, 0.3, 0.5]]))
+    best = np.mean((np.log(0.7) + true[0][votes].sum(1) > np.log(0.3) + true[1][votes].sum(1)) == truth)
+    assert np.mean([(posterior[c] > 0.5) == t for c, t in zip(codes.tolist(), truth)]) > best - 0.02
 
 
 def test_scorer_steps_are_those_of_the_loss():
@@ -224,3 +228,92 @@ def test_addresses_and_late_captures(spark):
     got = {r.i: (r.host, r.pattern) for r in url_filters.judge(caps, entries).collect()}
     assert got == {0: ("[::1]", "[::1]"), 1: ("10.0.0.1", None), 2: ("late.com", "late.com"), 3: ("late.com", None), 4: ("[::1]", "[::1]")}
     assert not any(r.blocked for r in url_filters.judge(caps.withColumn("fetched", F.lit(None).cast("date")), entries).collect())
+
+
+def plain_pipeline(rows):
+    """The first three stages by brute force: (doc_id, text, source, n) of what each leaves."""
+    words = lambda t: re.findall(r"[^\x20\x09-\x0D]+", t or "")
+    with duckdb.connect() as c:
+        c.execute("CREATE TABLE d (doc_id BIGINT, text VARCHAR)")
+        c.executemany("INSERT INTO d VALUES (?, ?)", [(i, r[1]) for i, r in enumerate(rows)])
+        kept = {r[0] for r in c.sql(sql.quality_rules_sql("d")).fetchall() if r[-1]}
+
+    def failing(line):
+        ink, n = sum(map(len, words(line))), len(words(line))
+        count = lambda chars: sum(line.count(x) for x in chars)
+        marks = count(quality_rules.NAVIGATION)
+        bad = count(quality_rules.SYMBOLS) * 100 > ink * 8 or marks >= 3 and marks * 3 >= n or line.count("!") * 100 > n * 30 or not any(c.isalpha() for c in line)
+        bad = bad or re.search("[.,;:!?]{2}", line) and count(".,;:!?") * 100 > n * 150
+        return ink > 0 and (bad or len(line) <= 120 and any(p in line.lower() for p in quality_rules.BOILERPLATE))
+
+    first = [(d, "\n".join(x for x in t.split("\n") if not failing(x)), *rest) for i, (d, t, *rest) in enumerate(rows) if i in kept]
+    sets = []
+    for r in first:
+        w = words(re.sub("[A-Z]", lambda m: m[0].lower(), r[1]))
+        sets.append({tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))})
+    label = list(range(len(first)))
+    for _ in first:
+        for i, x in enumerate(sets):
+            for j, y in enumerate(sets):
+                if 100 * len(x & y) >= 80 * len(x | y):
+                    label[i] = label[j] = min(label[i], label[j])
+    second = []
+    for k in set(label):
+        group = [r for r, own in zip(first, label) if own == k]
+        second.append(min(group, key=lambda r: (r[0] is None, r[0] or 0)))
+    raws = [r[1].encode() for r in second]
+    count = {}
+    for r in raws:
+        for i in range(len(r) - 399):
+            count[r[i : i + 400]] = count.get(r[i : i + 400], 0) + 1
+    third = []
+    for r, raw in zip(second, raws):
+        gone = np.zeros(len(raw), bool)
+        for i in range(len(raw) - 399):
+            gone[i : i + 400] |= count[raw[i : i + 400]] > 1
+        text = np.frombuffer(raw, np.uint8)[~gone].tobytes().decode("utf-8", "ignore")
+        if words(text):
+            third.append((r[0], text, *r[2:]))
+    return first, second, third
+
+
+def test_pipeline_against_brute_force(spark):
+    rng = np.random.default_rng(11)
+    prose = lambda n: " ".join("".join(rng.choice(list("abcdefghé"), 5)) for _ in range(n))
+    base, shared, long = prose(120), prose(90), prose(9000)
+    near = base.split()
+    near[7], near[60] = "changed", "other"
+    texts = [
+        (0, base), (1, base), (2, " ".join(near)), (2, prose(80)), (None, prose(90)), (None, base + " end"), (3, shared + " " + prose(300)), (4, prose(300) + " " + shared), (5, long), (6, long + " more"),
+        (7, None), (8, ""), (9, "one two"), (10, "hot words! " * 60), (11, prose(70) + "\nclick here to subscribe to us\n" + prose(20) + "\n--- 12 ---\nso ... it ,, goes ;;; on !!\nTous droits x\n" + prose(9)), (12, prose(60) + "\n" + "Home | News | Sport | Mail\n" * 40), (13, prose(75)), (13, prose(75)),
+        *((20 + i, prose(int(rng.integers(55, 200)))) for i in range(30)),
+    ]
+    rows = [(d, t, ("a", None, "b")[i % 3], i, f"k{i}", "w", 0.5, "x") for i, (d, t) in enumerate(texts)]
+    schema = "doc_id long, text string, source string, n_words long, kept string, clean_text string, rate double, kept_text string"
+    docs = spark.createDataFrame(rows, schema).repartition(3)
+    left = [tuple(r) for r in rows]
+    for want, (name, stage) in zip(plain_pipeline(left), corpus_pipeline.STAGES):
+        docs = corpus_pipeline.materialize(stage(spark, docs, ""), "stage")
+        assert docs.columns == schema.replace(",", "").split()[::2], name
+        got = [tuple(r) for r in docs.collect()]
+        keep = slice(None) if name != "n-gram Jaccard join" else slice(0, 2)  # copies of one id differ in the other columns only
+        assert sorted(map(str, (r[keep] for r in got))) == sorted(map(str, (r[keep] for r in want))), name
+    docs = corpus_pipeline.materialize(corpus_pipeline.STAGES[3][1](spark, docs, ""), "stage")
+    taken = [tuple(r) for r in docs.collect()]
+    times = {r: taken.count(r) for r in got}
+    assert set(taken) <= set(got) and sum(times.values()) == len(taken) and max(times.values()) <= 2
+    size = lambda r: len(re.findall(r"[^\x20\x09-\x0D]+", r[1]))
+    of = {s: sum(size(r) for r in got if r[2] == s) for s in ("a", "b", None)}
+    targets = {r.source: r.target for r in mixing.targets(spark.createDataFrame([(s, n) for s, n in of.items()], "source string, size long")).collect()}
+    for s in of:
+        assert abs(sum(size(r) for r in taken if r[2] == s) - targets[s]) <= max(size(r) for r in got if r[2] == s)
+    pieces = corpus_pipeline.STAGES[4][1](spark, docs, "").collect()
+    ids, per = packing.tokenizer_of(packing.default_tokenizer()).of_texts(packing.pa.array([r[1] for r in taken]))
+    assert sum(p.length for p in pieces) == per.sum() and len(pieces) == sum(-(-n // packing.MAX_LEN) for n in per.tolist())
+
+
+def test_pipeline_of_an_empty_table(spark):
+    docs = spark.createDataFrame([], "doc_id long, text string, lang string, source string, n_chars long")
+    for name, stage in corpus_pipeline.STAGES:
+        docs = corpus_pipeline.materialize(stage(spark, docs, ""), "stage")
+        assert docs.count() == 0, name
