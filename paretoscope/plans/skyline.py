@@ -7,6 +7,7 @@ merges in one task, as the cost measures assume.
 
 from __future__ import annotations
 
+import itertools
 import time
 from collections.abc import Iterator
 from dataclasses import dataclass, field
@@ -100,7 +101,8 @@ def _algorithm(name: str, d: int):
 
 
 def _kernel(s: SkylineSpec, choose: dict, counted: bool):
-    """A mapInArrow function over partitions of rows with pid; SFS streams, the others hold a partition."""
+    """A mapInArrow function over partitions of rows with pid; sort-filter and block-nested-loop stream, branch-and-bound holds a
+    partition."""
     names, d = s.names, s.d
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -116,6 +118,12 @@ def _kernel(s: SkylineSpec, choose: dict, counted: bool):
             facts = pa.array([{"pid": pid, "comparisons": comparisons, "pages": pages, "cpu_ms": (time.thread_time() - began) * 1000, "rows": seen, "kept": kept}], _METRIC_TYPE)
             return pa.RecordBatch.from_arrays([*empty, facts], [*schema.names, "m"])
 
+        def counting() -> Iterator[pa.RecordBatch]:
+            nonlocal seen
+            for more in batches:
+                seen += more.num_rows
+                yield more
+
         for batch in batches:
             if not batch.num_rows:
                 continue
@@ -123,6 +131,11 @@ def _kernel(s: SkylineSpec, choose: dict, counted: bool):
             if pid is None:
                 pid = batch.column("pid")[0].as_py()
                 algorithm = _algorithm(choose.get(pid, choose["default"]), d)
+            if isinstance(algorithm, Bnl):
+                for good in algorithm.stream(itertools.chain([batch], counting()), lambda b: _rows_of(b, names)):
+                    kept += good.num_rows
+                    yield out(good)
+                break
             if algorithm is not None:
                 held.append(batch)
                 continue
@@ -137,8 +150,8 @@ def _kernel(s: SkylineSpec, choose: dict, counted: bool):
             good = whole.take(pa.array(algorithm.skyline(_rows_of(whole, names))))
             kept = good.num_rows
             yield out(good)
-            if counted:
-                yield finish(algorithm.comparisons, getattr(algorithm, "pages", 0))
+        if algorithm is not None and counted:
+            yield finish(algorithm.comparisons, getattr(algorithm, "pages", 0))
         elif window is not None and counted:
             page = 8192 // (8 * d + 8)
             yield finish(window.comparisons, -(-seen // page))
