@@ -34,10 +34,11 @@ import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from .packing import plain_texts, slices
-from .session import discard, materialize, table
+from .session import discard, lean, materialize, table
 
 SHINGLE = 5
 NUM, DEN = 80, 100
@@ -48,9 +49,11 @@ COMMON, COUNTED = 400_000, 2_000_000
 #: Classes and shingles in one part of a group, children of a tree's node.
 BLOCK, TOKENS, FAN = 2048, 4_000_000, 8
 #: Rows and shingles of whole groups that a task handles at once; node pairs opened at once, words of bitmaps compared at once.
-ROWS, HELD, OPENED, COMPARED = 50_000, 2_000_000, 1 << 14, 1 << 21
+ROWS, HELD, OPENED, COMPARED = 50_000, 2_000_000, 1 << 12, 1 << 20
 #: Classes of the largest block that is compared with others; members in a row; sets a task remembers; rows made at once.
 RUN, MEMBERS, REMEMBERED, HELD_ROWS = 1 << 20, 4096, 1 << 20, 100_000
+#: Characters of text handled at once.
+SLICE = 500_000
 #: Bits of the filter for documents whose sets are fetched; a fixed size.
 FILTER_BITS = 1 << 22
 _M1, _M2, _M3 = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB), np.uint64(0x9E3779B97F4A7C15)
@@ -186,7 +189,7 @@ def describe(docs: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held, size = [], 0
         for whole in batches:
-            for batch in slices(whole, "text"):
+            for batch in slices(whole, "text", SLICE):
                 tokens, n = shingle_sets(batch.column("text"))
                 none = pa.nulls(len(n), pa.list_(pa.int64()))
                 yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("mark"), pa.array(n, pa.int64()), *(pa.array(fingerprints(tokens, n, k).view(np.int64)) for k in (1, 2)), pa.array(bitmaps(tokens, n), pa.binary()), none, none], names)
@@ -197,7 +200,7 @@ def describe(docs: DataFrame) -> DataFrame:
         if held:
             yield counted(held)
 
-    return marked(docs).mapInArrow(run, DESCRIBED)
+    return marked(docs).mapInArrow(lean(run), DESCRIBED)
 
 
 def block_tokens(docs: DataFrame, common: np.ndarray) -> DataFrame:
@@ -209,7 +212,7 @@ def block_tokens(docs: DataFrame, common: np.ndarray) -> DataFrame:
         rank = np.argsort(np.argsort(-common["n"].astype(np.int64), kind="stable"), kind="stable")[np.argsort(common["token"])]
         seen: set[int] = set()
         for whole in batches:
-            for batch in slices(whole, "text"):
+            for batch in slices(whole, "text", SLICE):
                 tokens, n = shingle_sets(batch.column("text"))
                 fp, first = fingerprints(tokens, n, 1), np.cumsum(n) - n
                 new = np.zeros(len(n), bool)
@@ -232,7 +235,7 @@ def block_tokens(docs: DataFrame, common: np.ndarray) -> DataFrame:
                 picked = order[_ranges(first, prefix_length(n))]
                 yield pa.RecordBatch.from_arrays([pa.array(x.view(np.int64)) for x in (tokens[picked], fp[row[picked]])], ["token", "fp"])
 
-    return docs.select("text").mapInArrow(run, "token long, fp long")
+    return docs.select("text").mapInArrow(lean(run), "token long, fp long")
 
 
 def block_rows(g: np.ndarray, g2: np.ndarray, fp: np.ndarray, size: np.ndarray, after: int, members: int) -> pa.RecordBatch:
@@ -289,7 +292,7 @@ def block_runs(batches: Iterator[pa.RecordBatch], run: int = RUN, held: int = HE
 def blocks(placed: DataFrame) -> DataFrame:
     """g, fp: the distinct blocks of two classes or more, from token and fp."""
     dealt = placed.repartition(partitions(placed), "token").sortWithinPartitions("token", "fp")
-    found = dealt.mapInArrow(block_runs, "g long, g2 long, chunk long, members array<long>").dropDuplicates(["g", "g2", "chunk"])
+    found = dealt.mapInArrow(lean(block_runs), "g long, g2 long, chunk long, members array<long>").dropDuplicates(["g", "g2", "chunk"])
     return found.select("g", F.explode("members").alias("fp"))
 
 
@@ -315,15 +318,16 @@ def sets_of(docs: DataFrame, wanted: DataFrame) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
-            for batch in slices(whole, "text"):
+            for batch in slices(whole, "text", SLICE):
                 tokens, n = shingle_sets(batch.column("text"))
                 # a row whose mark is another's by chance has another fingerprint
                 true = pa.array(fingerprints(tokens, n, 1).view(np.int64) == batch.column("fp").to_numpy(zero_copy_only=False))
                 own = [tokens[e - k : e].tobytes() for e, k in zip(np.cumsum(n).tolist(), n.tolist(), strict=True)]
                 yield pa.RecordBatch.from_arrays([batch.column("g"), batch.column("fp"), pa.array(n, pa.int64()), pa.array(own, pa.binary())], ["g", "fp", "n", "set"]).filter(true)
 
-    near = marked(docs).select("mark", "text").mapInArrow(some, "mark long, text string")
-    return near.join(wanted.select("mark", "g", "fp"), "mark").select("g", "fp", "text").mapInArrow(run, "g long, fp long, n long, set binary")
+    near = marked(docs).select("mark", "text").mapInArrow(lean(some), "mark long, text string")
+    # shuffled even if wanted is small: a broadcast would put both functions in one stage, with two workers a task
+    return near.join(wanted.select("mark", "g", "fp").hint("merge"), "mark").select("g", "fp", "text").mapInArrow(lean(run), "g long, fp long, n long, set binary")
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -586,7 +590,7 @@ def tree_links(dealt: DataFrame) -> DataFrame:
             if len(pairs):
                 yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(pairs[:, k])) for k in (0, 1)], ["a", "b"])
 
-    return dealt.mapInArrow(run, "a long, b long")
+    return dealt.mapInArrow(lean(run), "a long, b long")
 
 
 def same_component(group: np.ndarray, comp: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -597,8 +601,17 @@ def same_component(group: np.ndarray, comp: np.ndarray) -> tuple[np.ndarray, np.
     return order, first
 
 
-def spanned(rows: DataFrame, payload: str) -> DataFrame:
-    """a, b: edges whose components are those of all links within groups. rows: g, fp, n and a payload.
+def near_in_size(rows: DataFrame) -> DataFrame:
+    """Rows of (g, part) that have another of a size near enough to be similar; rows of large groups all stay."""
+    by = W.partitionBy("g", "part").orderBy("n")
+    before, after = F.lag("n").over(by), F.lead("n").over(by)
+    near = (before * DEN >= F.col("n") * NUM) | (F.col("n") * DEN >= after * NUM)
+    return rows.withColumn("__near", near | F.col("large")).where("__near").drop("__near")
+
+
+def spanned(rows: DataFrame, payload: str, values: DataFrame | None = None) -> DataFrame:
+    """a, b: edges whose components are those of all links within groups. rows: g, fp, n and a payload, which comes from values
+    by fp if they are given; rows without a partner of near size never fetch it.
 
     Large groups are split, first into parts that unite by themselves and with the group's first class, then into pairs of
     parts that still are of several components."""
@@ -607,14 +620,21 @@ def spanned(rows: DataFrame, payload: str) -> DataFrame:
     large = materialize(facts.select("g", "lead", parts.alias("parts")).where("parts > 1"), "large-groups")
     some = bool(large.head(1))
     spot = F.pmod(F.xxhash64("fp"), F.col("parts")).cast("int")
-    met = rows.join(large, "g", "left").withColumn("part", F.explode(F.when(F.col("parts").isNull(), F.array(F.lit(0))).when(F.col("fp") == F.col("lead"), F.sequence(F.lit(0), F.col("parts") - 1)).otherwise(F.array(spot)))) if some else rows.withColumn("part", F.lit(0))
+    if some:
+        dealt = F.when(F.col("parts").isNull(), F.array(F.lit(0))).when(F.col("fp") == F.col("lead"), F.sequence(F.lit(0), F.col("parts") - 1)).otherwise(F.array(spot))
+        met = rows.join(large, "g", "left").withColumn("large", F.col("parts").isNotNull()).withColumn("part", F.explode(dealt)).drop("lead", "parts")
+    else:
+        met = rows.withColumn("large", F.lit(False)).withColumn("part", F.lit(0))
+    if values is not None:
+        met = near_in_size(met).join(values, "fp")
     first = met.select("g", F.col("part").alias("part_a"), F.col("part").alias("part_b"), "part", "fp", F.col("fp").alias("comp"), "n", payload)
     links = materialize(tree_links(in_groups(first)), f"{payload}-links")
     if not some:
         return links
     label = components(links).withColumnRenamed("node", "fp")
     known = rows.select("g", "fp", "n").join(large, "g").join(label, "fp", "left").select("g", "fp", "n", F.coalesce("label", "fp").alias("comp"))
-    again = block_parts(materialize(known, "large-rows")).join(rows.select("g", "fp", payload), ["g", "fp"])
+    again = block_parts(materialize(known, "large-rows"))
+    again = again.join(values, "fp") if values is not None else again.join(rows.select("g", "fp", payload), ["g", "fp"])
     return links.unionByName(materialize(tree_links(in_groups(again)), f"{payload}-more-links"))
 
 
@@ -649,12 +669,13 @@ def similar_components(docs: DataFrame) -> DataFrame:
     top = repeats.orderBy(F.desc("count"), "token").limit(COMMON).toPandas()  # COMMON rows at most
     common = {"token": top["token"].to_numpy(np.int64).view(np.uint64), "n": top["count"].to_numpy(np.int64)}
     block = materialize(blocks(block_tokens(docs, common)), "blocks")
-    near = components(spanned(block.join(classes.select("fp", "n", "wide"), "fp").select("g", "fp", "n", "wide"), "wide"))
+    sized = materialize(block.join(classes.select("fp", "n"), "fp").select("g", "fp", "n"), "sized-blocks")
+    near = components(spanned(sized, "wide", classes.select("fp", "wide")))
     wanted = materialize(near.join(classes.select("fp", "mark"), near["node"] == F.col("fp")).select(F.col("label").alias("g"), "fp", "mark"), "wanted")
     sets = materialize(sets_of(docs, wanted), "candidate-sets")
     links = spanned(sets, "set")
     label = components(links)
-    discard(block, near, wanted, sets)
+    discard(block, sized, near, wanted, sets)
     # nodes of the link graph are 64-bit fingerprints: two different sets that share one (2^-64 a pair) would share their label
     named = classes.drop("wide").join(label.withColumnRenamed("node", "fp"), "fp", "left").withColumn("node", F.coalesce("label", "fp"))
     smallest = named.groupBy("node").agg(F.min("doc_id").alias("component_id"))

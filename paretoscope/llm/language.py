@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 
 from .jaccard import mix
 from .packing import plain_texts, slices
-from .session import table
+from .session import lean, table
 
 UNKNOWN = "und"
 FOLDS = 5
@@ -211,7 +211,7 @@ def drawn_words(docs: DataFrame) -> DataFrame:
                 h, word = zip(*sorted(found)[:SAMPLE_WORDS], strict=True)
                 yield pa.RecordBatch.from_arrays([pa.array([lang] * len(h), pa.string()), pa.array(h, pa.int64()), pa.array(word, pa.binary())], ["lang", "h", "word"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "lang", "text").mapInArrow(run, "lang string, h long, word binary")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "lang", "text").mapInArrow(lean(run), "lang string, h long, word binary")
 
 
 def prepared(text: str) -> list[bytes]:
@@ -255,7 +255,7 @@ def predict(docs: DataFrame, learned: tuple[ByteGru, list[str]] | None) -> DataF
                 score = np.where(letters, np.clip(mean[np.arange(len(best)), best], 0, 1), 0.0)
                 yield _answers(batch, [names[b] if ok else UNKNOWN for b, ok in zip(best.tolist(), letters.tolist(), strict=True)], score)
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, lang_pred string, score double")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(lean(run), "doc_id long, lang_pred string, score double")
 
 
 def _answers(batch: pa.RecordBatch, lang: list[str], score: np.ndarray) -> pa.RecordBatch:

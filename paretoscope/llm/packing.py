@@ -28,12 +28,12 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from .session import materialize, table
+from .session import lean, materialize, table
 
 MAX_LEN = 2048
 END_ID = 0
 #: Words whose ids a worker keeps.
-KEPT_WORDS = 1_200_000
+KEPT_WORDS = 400_000
 #: Characters of text handled at once.
 SLICE_CHARS = 1_000_000
 TOKEN_CHARS = 4_000_000
@@ -181,7 +181,7 @@ def pieces(docs: DataFrame, tokenizer: str, max_len: int = MAX_LEN, keep_ids: bo
                     names.append("ids")
                 yield pa.RecordBatch.from_arrays(out, names)
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(cut, PIECES + ", ids array<int>" * keep_ids)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(lean(cut), PIECES + ", ids array<int>" * keep_ids)
 
 
 def plain_texts(texts: pa.Array) -> pa.Array:
@@ -275,7 +275,7 @@ def place(found: DataFrame, max_len: int = MAX_LEN) -> DataFrame:
 
     with_rank = ranked(found)
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in with_rank.schema if f.name != "rank")
-    return with_rank.mapInArrow(take, f"{fields}, sequence_id long, offset long")
+    return with_rank.mapInArrow(lean(take), f"{fields}, sequence_id long, offset long")
 
 
 def pack(docs: DataFrame, tokenizer: str, max_len: int = MAX_LEN) -> DataFrame:

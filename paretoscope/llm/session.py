@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import functools
 import gc
 import tempfile
 import uuid
@@ -48,6 +49,31 @@ def materialize(df: DataFrame, name: str, sort_within: list[str] | None = None)
     return spark.read.schema(df.schema).parquet(path)
 
 
+def lean(func):
+    """A function over Arrow batches that gives its worker's free memory back when it ends: workers stay for later tasks, and an
+    executor holds several."""
+
+    @functools.wraps(func)
+    def run(batches):
+        try:
+            yield from func(batches)
+        finally:
+            release()
+
+    return run
+
+
+def release() -> None:
+    import ctypes
+
+    import pyarrow as pa
+
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # not every C library has it
+    if trim:
+        trim(0)
+
+
 def _plain(uri: str) -> str:
     return "/" + uri.removeprefix("file:").lstrip("/") if uri.startswith(("file:", "/")) else uri
 

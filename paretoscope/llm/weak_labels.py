@@ -22,7 +22,7 @@ from pyspark.sql import functions as F
 
 from .jaccard import word_hashes
 from .packing import plain_texts, slices
-from .session import materialize, table
+from .session import lean, materialize, table
 
 #: Heuristics in the order of their votes; each has a share of something and two limits: good and bad.
 #: (name, which side is bad, bad beyond, good within).
@@ -152,7 +152,7 @@ def features(docs: DataFrame) -> DataFrame:
                 out = [batch.column("doc_id"), pa.array(n, pa.int64()), pa.array(_codes(votes_of(shares)), pa.int32()), *lists]
                 yield pa.RecordBatch.from_arrays(out, ["doc_id", "n_words", "pattern", "buckets", "weights"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, FEATURES)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(lean(run), FEATURES)
 
 
 def train(rows: Iterator[tuple[np.ndarray, np.ndarray, float]], seed: int = SEED) -> np.ndarray:
@@ -195,7 +195,7 @@ def score(read: DataFrame, weights: np.ndarray) -> DataFrame:
             p = 1 / (1 + np.exp(-np.clip(np.bincount(row, weights[b] * v, batch.num_rows) + weights[-1], -30, 30)))
             yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("doc_id", "n_words", "pattern")), pa.array(p, pa.float64())], ["doc_id", "n_words", "pattern", "score"])
 
-    return read.mapInArrow(run, "doc_id long, n_words long, pattern int, score double")
+    return read.mapInArrow(lean(run), "doc_id long, n_words long, pattern int, score double")
 
 
 def classify(docs: DataFrame) -> DataFrame:
