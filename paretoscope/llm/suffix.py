@@ -8,9 +8,10 @@ scanning buckets of first bytes in order. Each run's text ends in a byte that is
 of their own and their order is that of their first `LENGTH` bytes, whatever follows in the document. Common prefixes of
 neighbours in the order are then computed, up to `LENGTH`, and starts with one of that length are repeated.
 
-Texts that are copies of another as a whole are found by digest before, and one of them stands for all. Keys with more than
-`BLOCK` runs are split over tasks: what is repeated within a part is marked there, and each part's distinct strings are then
-counted over all parts by their 128-bit hashes, so that nothing is lost and no task grows with a key.
+Texts that are copies of another as a whole are found by digest before, and one of them stands for all. Equal strings have
+the key's gram at the same place, so a key with many starts is sorted in slices by that place. Keys with more than twice `BLOCK`
+runs are split over tasks: what is repeated within a part is marked there, and each part's distinct strings are then counted
+over all parts by their 128-bit hashes, so that nothing is lost and no task grows with a key.
 
 Defined cases: null and empty texts have no bytes and nothing removed; texts shorter than `LENGTH` lose nothing; repeated
 rows are copies of each other, and rows that share an id or have none are texts of their own; matches are of bytes, so a cut may fall within a character (`deduplicated` drops such halves);
@@ -31,12 +32,12 @@ from pyspark.sql import functions as F
 
 from .jaccard import _ranges, groups, mark_of, marked, mix
 from .packing import plain_texts, slices
-from .session import discard, materialize, table
+from .session import discard, lean, materialize, table
 
 LENGTH = 400
 GRAM = 100
 #: Runs in one part of a key, starts that are sorted together, bytes of text handled at once.
-BLOCK, SORTED, SLICE = 512, 60_000, 500_000
+BLOCK, SORTED, SLICE = 16_384, 60_000, 500_000
 FILTER_BITS = 1 << 22
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 _BYTE = mix(np.arange(256, dtype=np.uint64) + np.uint64(11))
@@ -115,7 +116,7 @@ def describe(docs: DataFrame) -> DataFrame:
                 )
 
     kinds = "doc_id long, mark long, n_bytes long, d1 long, d2 long, sha string, keys array<long>, firsts array<long>, lasts array<long>"
-    return marked(docs).mapInArrow(run, kinds)
+    return marked(docs).mapInArrow(lean(run), kinds)
 
 
 def with_text(docs: DataFrame, wanted: DataFrame) -> DataFrame:
@@ -132,8 +133,9 @@ def with_text(docs: DataFrame, wanted: DataFrame) -> DataFrame:
             hit = (bits[s // 64] >> (s % 64).astype(np.uint64)) & np.uint64(1)
             yield batch.filter(pa.array(hit.astype(bool)))
 
-    near = marked(docs).select("mark", "text").mapInArrow(some, "mark long, text string")
-    return near.join(wanted, "mark")
+    near = marked(docs).select("mark", "text").mapInArrow(lean(some), "mark long, text string")
+    # shuffled even if wanted is small: a broadcast would put two functions in one stage, with two workers a task
+    return near.join(wanted.hint("merge"), "mark")
 
 
 def contexts(docs: DataFrame, runs: DataFrame) -> DataFrame:
@@ -156,7 +158,7 @@ def contexts(docs: DataFrame, runs: DataFrame) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([*out, pa.array(text, pa.binary())], ["key", "part", "parts", "mark", "first", "starts", "text"])
 
     found = with_text(docs, runs).select("mark", "text", "runs")
-    return found.mapInArrow(run, "key long, part int, parts int, mark long, first long, starts int, text binary")
+    return found.mapInArrow(lean(run), "key long, part int, parts int, mark long, first long, starts int, text binary")
 
 
 def smaller_than_successor(data: np.ndarray) -> np.ndarray:
@@ -248,6 +250,20 @@ def _starts_of(rows: pa.RecordBatch) -> tuple[np.ndarray, ...]:
     return data, _ranges(first, n), np.repeat(np.arange(len(n)), n), _ranges(np.zeros(len(n), np.int64), n)
 
 
+def by_place(data: np.ndarray, starts: np.ndarray, step: np.ndarray, key: int, most: int) -> list[np.ndarray]:
+    """Starts of one key's runs in slices of about so many, such that equal strings are in one: by where the key's gram stands
+    in them."""
+    hit = np.nonzero(gram_hashes(data - np.uint8(1)) == np.uint64(key & 0xFFFFFFFFFFFFFFFF))[0]
+    place = hit[np.searchsorted(hit, starts - step)] - starts
+    order = np.argsort(place, kind="stable")
+    begin = np.nonzero(np.append(True, place[order][1:] != place[order][:-1]))[0]
+    ends, cuts = np.append(begin[1:], len(order)), [0]
+    for b, e in zip(begin.tolist(), ends.tolist(), strict=True):
+        if e - cuts[-1] > most and b > cuts[-1]:
+            cuts.append(b)
+    return np.split(order, cuts[1:])
+
+
 def repeated(found: DataFrame) -> DataFrame:
     """mark, first, last of runs of repeated starts (h1 null), and of split keys' strings: h1, h2, mark, first (null if
     already repeated within its part)."""
@@ -261,12 +277,15 @@ def repeated(found: DataFrame) -> DataFrame:
         number = np.zeros(len(data), np.int64)
         number[starts] = np.arange(len(starts))
         marked = np.zeros(len(starts), bool)
-        ranked, common = two_stage(data, starts)
-        i, same = number[ranked], common >= LENGTH
-        marked[i[same]] = True
-        marked[i[:-1][same[1:]]] = True
         head = np.ones(len(starts), bool)  # of each class of equal strings one
-        head[i[same]] = False
+        key = rows.column("key")
+        alone = len(starts) > SORTED and key[0].as_py() == key[len(key) - 1].as_py()
+        for own in by_place(data, starts, step, key[0].as_py(), SORTED) if alone else [slice(None)]:
+            ranked, common = two_stage(data, np.sort(starts[own]))
+            i, same = number[ranked], common >= LENGTH
+            marked[i[same]] = True
+            marked[i[:-1][same[1:]]] = True
+            head[i[same]] = False
         # runs of marked starts of one text; rows hold rising starts of one text each
         ok = np.nonzero(marked)[0]
         if len(ok):
@@ -304,7 +323,7 @@ def repeated(found: DataFrame) -> DataFrame:
 
     spark = found.sparkSession
     dealt = found.repartition(int(spark.conf.get("spark.sql.shuffle.partitions")), "key", "part").sortWithinPartitions("key", "part")
-    return dealt.mapInArrow(run, "mark long, first long, last long, h1 long, h2 long")
+    return dealt.mapInArrow(lean(run), "mark long, first long, last long, h1 long, h2 long")
 
 
 def removed_spans(firsts: np.ndarray, lasts: np.ndarray) -> list[tuple[int, int]]:
@@ -373,7 +392,7 @@ def _cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def cut_texts(docs: DataFrame, marked: DataFrame) -> DataFrame:
     """mark, n_removed, n_spans, kept_sha256, kept_text of texts without copies that lose something."""
-    return with_text(docs, marked).select("mark", "text", "runs").mapInArrow(_cut, "mark long, n_removed long, n_spans long, kept_sha256 string, kept_text string")
+    return with_text(docs, marked).select("mark", "text", "runs").mapInArrow(lean(_cut), "mark long, n_removed long, n_spans long, kept_sha256 string, kept_text string")
 
 
 def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -382,12 +401,13 @@ def op10(spark: SparkSession, sf_dir: str) -> DataFrame:
     lost = materialize(cut_texts(docs, marked).drop("kept_text"), "cut")
     nothing = hashlib.sha256(b"").hexdigest()
     copy = F.col("copy")
-    return facts.join(lost, "mark", "left").select(
+    found = facts.join(lost, "mark", "left").select(
         "doc_id", "n_bytes",
         F.when(copy, F.col("n_bytes")).otherwise(F.coalesce("n_removed", F.lit(0))).cast("long").alias("n_removed"),
         F.when(copy, F.lit(1)).otherwise(F.coalesce("n_spans", F.lit(0))).cast("long").alias("n_spans"),
         F.when(copy, F.lit(nothing)).otherwise(F.coalesce("kept_sha256", "sha")).alias("kept_sha256"),
     )
+    return found.withColumn("has_repeats", F.col("n_removed") > 0)
 
 
 def deduplicated(docs: DataFrame, key: str = "doc_id") -> DataFrame:

@@ -317,10 +317,17 @@ def test_suffix_dedup(odd, none):
     assert suffix.deduplicated(none).count() == 0
 
 
-def test_split_keys_lose_nothing(odd, monkeypatch):
-    before = {r.doc_id: r.text for r in suffix.deduplicated(odd).collect()}
-    monkeypatch.setattr(suffix, "BLOCK", 0.4)
-    assert {r.doc_id: r.text for r in suffix.deduplicated(odd).collect()} == before
+@pytest.mark.parametrize("block, most", [(0.4, 60_000), (16_384, 200), (2, 150)])
+def test_split_keys_and_slices_lose_nothing(spark, odd, monkeypatch, block, most):
+    shared = passage(31, 100)
+    more = [(100 + i, f"{passage(40 + i, 30)} {shared} {passage(90 + i, 30)}") for i in range(12)] + [(200, "ab" * 700), (201, "ab" * 650 + "c"), (202, shared + shared)]
+    docs = odd.select("doc_id", "text").unionByName(spark.createDataFrame(more, "doc_id long, text string")).repartition(3).cache()
+    rows = sorted((r.doc_id, r.text) for r in docs.collect())
+    monkeypatch.setattr(suffix, "BLOCK", block)
+    monkeypatch.setattr(suffix, "SORTED", most)
+    got = {r.doc_id: r.text for r in suffix.deduplicated(docs).collect()}
+    for (i, t), (_, _, rest) in zip(rows, brute_removed([(t or "").encode() for _, t in rows])):
+        assert (got[i] or "") == rest.decode("utf-8", "ignore"), i
 
 
 def check_order(strings, starts_of):
