@@ -27,7 +27,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import files
-from .session import materialize, scratch_path, table
+from .session import lean, materialize, scratch_path, table
 
 WIDTH = 576
 PAD = 255
@@ -112,13 +112,13 @@ def store(docs: DataFrame, folder: str, shard_bytes: int = SHARD_BYTES) -> DataF
             yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip(zip(*out_rows, strict=True), (pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int64(), pa.int64()), strict=True)], ["doc_id", "n_bytes", "payload_sha256", "shard", "offset", "length"])
 
     kinds = "doc_id long, n_bytes long, payload_sha256 string, shard string, offset long, length long"
-    return materialize(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(write, kinds), "media-rows")
+    return materialize(docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(lean(write), kinds), "media-rows")
 
 
 def read_back(places: DataFrame) -> DataFrame:
-    """A row a stored payload, from range reads: metadata of its header, digests and feature of its samples."""
-    names = ["payload_sha256", "payload_bytes", "tail_crc32", "media_bytes", "media_sha256", "feature", "width", "height", "bit_depth"]
-    kinds = (pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int32(), pa.int32(), pa.int32())
+    """places with metadata of each payload's header, digests and feature of its samples, from range reads."""
+    names = ["payload_sha256", "shard", "offset", "length", "payload_bytes", "tail_crc32", "media_bytes", "media_sha256", "feature", "width", "height", "bit_depth"]
+    kinds = (pa.string(), pa.string(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int32(), pa.int32(), pa.int32())
 
     def read(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -134,7 +134,7 @@ def read_back(places: DataFrame) -> DataFrame:
                 samples = decode(media)
                 if hashlib.sha256(samples).hexdigest() != digest:
                     raise ValueError(f"digest mismatch in {shard} at {offset}")
-                rows.append((digest, len(samples), zlib.crc32(samples[-32:]), len(media), hashlib.sha256(media).hexdigest(), feature(samples), *meta))
+                rows.append((digest, shard, offset, length, len(samples), zlib.crc32(samples[-32:]), len(media), hashlib.sha256(media).hexdigest(), feature(samples), *meta))
             if source:
                 source.__exit__(None, None, None)
             if rows:
@@ -142,7 +142,7 @@ def read_back(places: DataFrame) -> DataFrame:
 
     spark = places.sparkSession
     dealt = places.repartitionByRange(int(spark.conf.get("spark.sql.shuffle.partitions")), "shard", "offset").sortWithinPartitions("shard", "offset")
-    return dealt.mapInArrow(read, "payload_sha256 string, payload_bytes long, tail_crc32 long, media_bytes long, media_sha256 string, feature string, width int, height int, bit_depth int")
+    return dealt.mapInArrow(lean(read), "payload_sha256 string, shard string, offset long, length long, payload_bytes long, tail_crc32 long, media_bytes long, media_sha256 string, feature string, width int, height int, bit_depth int")
 
 
 def media_columns(docs: DataFrame, folder: str) -> DataFrame:
@@ -150,7 +150,8 @@ def media_columns(docs: DataFrame, folder: str) -> DataFrame:
     first = rows.groupBy("payload_sha256").agg(F.min(F.struct("shard", "offset", "length")).alias("__at"))
     places = materialize(first.select("payload_sha256", "__at.*"), "media-places")
     filled = materialize(read_back(places), "media-features")
-    return rows.select("doc_id", "n_bytes", "payload_sha256").join(filled, "payload_sha256").join(places, "payload_sha256")
+    # one join with plain exchanges: a payload that many rows share is read by many tasks
+    return rows.select("doc_id", "n_bytes", "payload_sha256").join(filled, "payload_sha256")
 
 
 def op6(spark: SparkSession, sf_dir: str) -> DataFrame:

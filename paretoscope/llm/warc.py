@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import files
-from .session import materialize, scratch_path, table
+from .session import lean, materialize, scratch_path, table
 
 MIN_REVISIT = 100
 #: Bytes of an archive read at once, and of records in one archive before the next begins.
@@ -96,6 +96,8 @@ def revisits(pages: DataFrame, least: int = MIN_REVISIT) -> DataFrame:
     payload = F.coalesce(F.col("html"), F.lit(""))
     seen = materialize(pages.select("page_id", F.unhex(F.sha2(payload, 256)).alias("digest")).where(F.octet_length(payload) >= least), "digests")
     first = seen.groupBy("digest").agg(F.min("page_id").alias("refers_to"), F.max("page_id").alias("__last")).where("refers_to < __last").drop("__last")
+    # written, so that the join has plain exchanges on both sides and a digest that many pages share is read by many tasks
+    first = materialize(first, "first-pages")
     return seen.join(first, "digest").where("page_id <> refers_to").select("page_id", "refers_to").distinct()
 
 
@@ -118,7 +120,7 @@ def write_archives(pages: DataFrame, folder: str, least: int = MIN_REVISIT) -> D
                     n, row = n + 1, next(rows, None)
             yield pa.RecordBatch.from_pydict({"path": [path], "records": [n], "bytes": [size]})
 
-    return materialize(joined.mapInArrow(write, "path string, records long, bytes long"), "archives")
+    return materialize(joined.mapInArrow(lean(write), "path string, records long, bytes long"), "archives")
 
 
 def read_archives(archives: DataFrame) -> DataFrame:
@@ -142,7 +144,7 @@ def read_archives(archives: DataFrame) -> DataFrame:
                         yield _batch(kept)
 
     n = max(1, archives.count())
-    return archives.select("path").repartition(n).mapInArrow(read, "page_id long, url string, payload binary, payload_bytes long, payload_digest string, record_type string, refers_to long")
+    return archives.select("path").repartition(n).mapInArrow(lean(read), "page_id long, url string, payload binary, payload_bytes long, payload_digest string, record_type string, refers_to long")
 
 
 def _batch(rows: list[tuple]) -> pa.RecordBatch:
