@@ -29,9 +29,9 @@ from .tree import SplitTree, fit_dynamic
 SCHEMES = ("random", "grid_uniform", "grid_dynamic", "angle_equivolume", "angle_dynamic", "centralized")
 SCORES = ("sum", "entropy", "norm", "min")
 #: Rows of the seed sample, whose skyline filters before the shuffle; its size is fixed.
-SEEDS = 2000
+SEEDS = 300
 #: Partitions that one task of a merging tree takes.
-FAN_IN = 16
+FAN_IN = 32
 #: Rows of one partition, where their number decides.
 PART_ROWS = 2_000_000
 
