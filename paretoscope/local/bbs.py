@@ -7,7 +7,7 @@ from collections.abc import Iterator
 
 import numpy as np
 
-from .kernels import Window, first_dominator
+from .kernels import Window
 from .rtree import BUFFER_PAGES, PAGE_BYTES, Buffer, pack
 
 
@@ -53,26 +53,37 @@ class Bbs:
         """
         low, high = tree.low.astype(np.float64), tree.high.astype(np.float64)
         scale = np.where(high > low, high - low, 1.0)
-        key = lambda x: float(((x.astype(np.float64) - low) / scale).sum())
-        heap: list[tuple] = [(key(tree.low), 0, (), tree.root, tree.low)] if tree.root >= 0 else []
+
+        def keys(x: np.ndarray) -> np.ndarray:
+            scaled = (x.astype(np.float64) - low) / scale
+            total = scaled[:, 0]
+            for j in range(1, self.d):
+                total = total + scaled[:, j]
+            return total
+
+        # an entry's last item is the number of window members it was compared with before
+        heap: list[tuple] = [(float(keys(tree.low[None, :])[0]), 0, (), tree.root, tree.low, 0)] if tree.root >= 0 else []
         window = Window(self.d, tree.low.dtype)
         while heap:
-            _, is_point, _, i, corner = heapq.heappop(heap)
-            if self._shaded(corner[None, :], window)[0]:
+            _, is_point, _, i, corner, met = heapq.heappop(heap)
+            first = window.first_of_one(corner, met)
+            self.comparisons += min(first + 1, window.n)
+            if first < window.n:
                 continue
             if is_point:
                 window.add(corner[None, :])
                 yield i, corner
                 continue
             leaf, corners, below = tree.open(i)
-            for c, x, gone in zip(below.tolist(), corners, self._shaded(corners, window).tolist(), strict=True):
-                if not gone:
-                    heapq.heappush(heap, (key(x), 1, tuple(x.tolist()), c, x) if leaf else (key(x), 0, (self.nodes, c), c, x))
+            free = np.flatnonzero(~self._shaded(corners, window))
+            corners = corners[free]
+            for c, x, k, values in zip(below[free].tolist(), corners, keys(corners).tolist(), corners.tolist(), strict=True):
+                heapq.heappush(heap, (k, 1, tuple(values), c, x, window.n) if leaf else (k, 0, (self.nodes, c), c, x, window.n))
             self.nodes += 1
         self.pages, self.nodes = tree.misses, tree.reads
 
     def _shaded(self, corners: np.ndarray, window: Window) -> np.ndarray:
         """Which corners a found point dominates. An equal corner isn't dominated, so a node may still hold an equal point."""
-        first = first_dominator(corners, window.values)
+        first = window.first(corners)
         self.comparisons += int(np.minimum(first + 1, window.n).sum())
         return first < window.n

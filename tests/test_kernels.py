@@ -7,7 +7,7 @@ from hypothesis import strategies as st
 
 from paretoscope.local.bbs import Bbs
 from paretoscope.local.bnl import Bnl
-from paretoscope.local.kernels import Window, first_dominator, matrix, skyline_mask, sort_key
+from paretoscope.local.kernels import Table, Window, first_dominator, matrix, skyline_mask, sort_key
 from paretoscope.local.rtree import capacities, pack
 
 
@@ -74,3 +74,19 @@ def test_page_capacities_and_tree():
 def test_small_inputs(n):
     x = np.zeros((n, 2))
     assert len(Bbs(2).skyline(x)) == len(Bnl(2).skyline(x)) == skyline_mask(x).sum() == n
+
+
+@pytest.mark.parametrize("rows", [
+    np.random.default_rng(1).integers(0, 4, (6000, 4)), np.random.default_rng(2).integers(0, 10**6, (9000, 3)), np.ones((5000, 2), np.int64),
+    np.random.default_rng(3).random((5000, 5)), np.array([[-(1 << 63), (1 << 63) - 1], [0, 0]] * 300),
+])
+def test_tables_find_the_first_dominator(rows):
+    members, block = rows[: len(rows) // 2], rows[len(rows) // 2 :][:700]
+    expected = first_dominator(block, members)
+    assert (Table(members[:4096]).first(block) == first_dominator(block, members[:4096])).all()
+    window = Window(rows.shape[1], rows.dtype)
+    for k in range(0, len(members), 100):  # tables of several sizes, joined as they become many
+        window.add(members[k : k + 100])
+        window.first(block[:20])
+    assert (window.first(block) == expected).all()
+    assert [window.first_of_one(r) for r in block[:50]] == expected[:50].tolist()

@@ -161,3 +161,10 @@ def test_cuts_by_squares_equal_cuts_by_angles(spark, sf):
         n = sum((F.when(p > F.lit(c), 1).otherwise(0) for c in own), F.lit(0))
         assert df.where(b != n).count() == 0
     assert math.isclose(df.select(G.radius(x).alias("r")).first().r, sum(v * v for v in df.select(*x).first()) ** 0.5)
+
+
+def test_the_null_filter_evaluates_no_dimension_again(spark, tmp_path):
+    spark.range(50).select(F.col("id").alias("o_orderkey")).write.parquet(str(tmp_path / "orders.parquet"))
+    w = WORKLOADS["anti5"]
+    plan = with_values(w.load(spark, str(tmp_path)), w.spec)._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("1103515245") == 2  # as often as the generator's own SQL names it, a square, not once a dimension
