@@ -7,8 +7,10 @@ fixed boundaries make (equal-volume angles, a uniform grid, keys dealt in turn),
 from __future__ import annotations
 
 import math
+from concurrent.futures import ThreadPoolExecutor
 from itertools import combinations
 
+from pyspark import inheritable_thread_target
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -87,6 +89,8 @@ def subspaces(spark: SparkSession, sf_dir: str, name: str = "real5", size: int =
 
 #: Fixed boundaries: keys dealt in turn, a uniform grid, equal-volume angles.
 FIXED = ("turn", "grid", "angle")
+#: Runs at once of those that only count.
+AT_ONCE = 3
 
 
 def cell(name: str, scheme: str, n: int):
@@ -123,27 +127,44 @@ def cell_sql(name: str, scheme: str, n: int) -> str:
 def fixed(spark: SparkSession, sf_dir: str, runs: list[tuple[str, int]]) -> DataFrame:
     """Counts over fixed cells: workload, scheme, n, filled, largest, total_local, max_local, min_global_local,
     max_global_local, global_sky and compactness (over filled cells). The skyline is taken once a workload."""
-    rows, tops = [], {}
-    for name, n in runs:
+    taken = {}
+    for name in dict.fromkeys(k for k, _ in runs):
         w = WORKLOADS[name]
         ready = with_values(w.load(spark, sf_dir), w.spec)
-        ready = ready.withColumn("__score", S.score(w.spec, bounds(ready, w.spec)))
-        for scheme in FIXED:
-            pid, cells = cell(name, scheme, n)
-            placed = ready.withColumn("pid", pid)
-            local = S.local_skyline(placed, w.spec, cells).select("pid", "k", "__score", *w.spec.names).cache()
-            if name not in tops:
-                tops[name] = spark.createDataFrame(S.merge_skylines(local, w.spec, cells).select("k").toArrow()).cache()
-            own = local.join(tops[name].withColumn("__g", F.lit(1)), "k", "left").groupBy("pid").agg(F.count("*").alias("local_sky"), F.count("__g").alias("global_local"))
-            parts = placed.groupBy("pid").agg(F.count("*").alias("size")).join(own, "pid")
-            found = parts.agg(
-                F.count("*").alias("filled"), F.max("size").alias("largest"), F.sum("local_sky").alias("total_local"), F.max("local_sky").alias("max_local"),
-                F.min("global_local").alias("min_global_local"), F.max("global_local").alias("max_global_local"), F.sum("global_local").alias("global_sky"),
-                F.round(F.avg(100.0 * F.col("global_local") / F.col("local_sky")), 6).alias("compactness"),
-            )
-            r = found.first()  # one row
-            rows.append((name, scheme, n, *r))
-            local.unpersist()
+        taken[name] = ready.withColumn("__score", S.score(w.spec, bounds(ready, w.spec)))
+
+    def local_of(name: str, scheme: str, n: int) -> tuple[DataFrame, int]:
+        pid, cells = cell(name, scheme, n)
+        names = ["pid", "k", "__score", *WORKLOADS[name].spec.names]
+        return S.local_skyline(taken[name].withColumn("pid", pid).select(*names), WORKLOADS[name].spec, cells, counted=True).cache(), cells
+
+    # the skyline once a workload, from the cells that leave fewest rows to the merge
+    tops, held = {}, {}
+    for name, n in runs:
+        if name not in tops:
+            local, cells = held[name, FIXED[-1], n] = local_of(name, FIXED[-1], n)
+            tops[name] = spark.createDataFrame(S.merge_skylines(local.where("m IS NULL").drop("m"), WORKLOADS[name].spec, cells).select("k").toArrow()).cache()
+
+    def one(run: tuple[str, int, str]) -> tuple:
+        name, n, scheme = run
+        local, _ = held.pop((name, scheme, n), None) or local_of(name, scheme, n)
+        own = local.where("m IS NULL").join(tops[name].withColumn("__g", F.lit(1)), "k", "left").groupBy("pid").agg(F.count("*").alias("local_sky"), F.count("__g").alias("global_local"))
+        # the row of counts that ends each cell has its size
+        parts = local.where("m IS NOT NULL").select("m.pid", F.col("m.rows").alias("size")).join(own, "pid")
+        found = parts.agg(
+            F.count("*").alias("filled"), F.max("size").alias("largest"), F.sum("local_sky").alias("total_local"), F.max("local_sky").alias("max_local"),
+            F.min("global_local").alias("min_global_local"), F.max("global_local").alias("max_global_local"), F.sum("global_local").alias("global_sky"),
+            F.round(F.avg(100.0 * F.col("global_local") / F.col("local_sky")), 6).alias("compactness"),
+        )
+        r = found.first()  # one row
+        local.unpersist()
+        return (name, scheme, n, *r)
+
+    # some runs at once: the last cells of one leave cores to the next
+    with ThreadPoolExecutor(AT_ONCE) as pool:
+        rows = list(pool.map(inheritable_thread_target(spark)(one), [(name, n, scheme) for name, n in runs for scheme in FIXED]))
+    for top in tops.values():
+        top.unpersist()
     kinds = "workload string, scheme string, n int, filled long, largest long, total_local long, max_local long, min_global_local long, max_global_local long, global_sky long, compactness double"
     return spark.createDataFrame(rows, kinds)
 
