@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import heapq
+import math
 from dataclasses import dataclass, field
 
 import numpy as np
@@ -83,8 +84,8 @@ def fit_dynamic(df: DataFrame, coords: list[Column], n: int, exact: bool = False
     """Splits every leaf of 2 * rows / n rows or more at its median, then the heaviest until there are n.
 
     The medians are those of one bounded random sample, drawn by one scan; the tree is built on the driver and its counts are
-    estimates. rows saves a count where it is known. exact takes medians of all rows instead, level by level, which holds every
-    value of a leaf in one task: for tests and small inputs.
+    estimates. rows saves a count where it is known. exact takes medians of all rows instead, level by level, by counting rows in
+    ever narrower ranges: a few scans a level.
     """
     if not exact:
         total = df.count() if rows is None else rows
@@ -165,20 +166,24 @@ def _split_all(tree: SplitTree, base: DataFrame, cols: list[Column], todo: list[
     """One split of each leaf, on the axis its depth says or, where that has one value only, on the next."""
     located = base.withColumn("__leaf", tree.locate(cols))
     own = located.where(F.col("__leaf").isin(todo))
-    middle = (lambda c: F.expr(f"percentile_disc(0.5) WITHIN GROUP (ORDER BY {c})")) if exact else (lambda c: F.percentile_approx(c, F.lit(0.5), F.lit(10_000)))
     names = base.columns
-    facts = own.groupBy("__leaf").agg(*[f(c).alias(f"{k}{i}") for i, c in enumerate(names) for k, f in (("m", middle), ("lo", F.min), ("hi", F.max))]).collect()
-    cuts = {}
+    # an exact median is looked for on the chosen axis only
+    wanted = (("lo", F.min), ("hi", F.max)) if exact else (("m", lambda c: F.percentile_approx(c, F.lit(0.5), F.lit(10_000))), ("lo", F.min), ("hi", F.max))
+    facts = own.groupBy("__leaf").agg(F.count("*").alias("n"), *[f(c).alias(f"{k}{i}") for i, c in enumerate(names) for k, f in wanted]).collect()
+    cuts, chosen = {}, {}
     for r in facts:
         i = r["__leaf"]
         for k in range(tree.axes):
             axis = (tree.nodes[i].depth + k) % tree.axes
-            low, high, mid = r[f"lo{axis}"], r[f"hi{axis}"], r[f"m{axis}"]
-            if low < high:
-                cuts[i] = (axis, mid if mid < high else None, high)
+            if r[f"lo{axis}"] < r[f"hi{axis}"]:
+                chosen[i] = (axis, r)
                 break
         else:
             tree.nodes[i].stuck = True
+    medians = _medians(own, cols, {i: (axis, r[f"lo{axis}"], r[f"hi{axis}"], (r["n"] - 1) // 2) for i, (axis, r) in chosen.items()}) if exact else {i: r[f"m{axis}"] for i, (axis, r) in chosen.items()}
+    for i, (axis, r) in chosen.items():
+        high = r[f"hi{axis}"]
+        cuts[i] = (axis, medians[i] if medians[i] < high else None, high)
     # where the median is the largest value, rows below it go left: the cut is the largest value beneath
     late = {i: (axis, high) for i, (axis, mid, high) in cuts.items() if mid is None}
     if late:
@@ -199,6 +204,42 @@ def _split_all(tree: SplitTree, base: DataFrame, cols: list[Column], todo: list[
             tree.split(r["__leaf"], axis, float(cut), r["l"], r["n"] - r["l"])
 
 
+#: Ranges into which the values around a rank are counted at once.
+RANGES = 4096
+
+
+def _medians(own: DataFrame, cols: list[Column], todo: dict[int, tuple]) -> dict[int, float]:
+    """The value at a rank of each leaf, todo being leaf: (axis, low, high, rank from 0). Each scan counts the rows between low and high
+    in equal ranges and goes on with the range that has the rank; no task holds values. Ranges follow the values' order, whatever
+    rounding does to their edges, so ranks are exact."""
+    found: dict[int, float] = {}
+    while todo:
+        value, low, width, factor = (F.lit(None).cast("double") for _ in range(4))
+        last = F.lit(None).cast("double")
+        for i, (axis, lo, hi, _) in todo.items():
+            here, k = F.col("__leaf") == i, 0.5 if math.isinf(hi - lo) else 1.0
+            value, low, last = F.when(here, cols[axis].cast("double")).otherwise(value), F.when(here, F.lit(float(lo))).otherwise(low), F.when(here, F.lit(float(hi))).otherwise(last)
+            width, factor = F.when(here, F.lit(float(hi * k - lo * k))).otherwise(width), F.when(here, F.lit(k)).otherwise(factor)
+        inside = own.where(F.col("__leaf").isin(list(todo))).select("__leaf", value.alias("x"), low.alias("lo"), last.alias("hi"), width.alias("w"), factor.alias("k")).where("x BETWEEN lo AND hi")
+        # the last value has a range of its own
+        part = F.when(F.col("x") >= F.col("hi"), RANGES).otherwise(F.least(F.floor((F.col("x") * F.col("k") - F.col("lo") * F.col("k")) / F.col("w") * RANGES).cast("int"), F.lit(RANGES - 1)))
+        counts: dict[int, list] = {}
+        for r in inside.groupBy("__leaf", part.alias("p")).agg(F.count("*").alias("n"), F.min("x").alias("a"), F.max("x").alias("b")).collect():
+            counts.setdefault(r["__leaf"], []).append((r["p"], r["n"], r["a"], r["b"]))
+        rest = {}
+        for i, (axis, _, _, rank) in todo.items():
+            for _, n, a, b in sorted(counts[i]):
+                if rank < n:
+                    if a == b:
+                        found[i] = a
+                    else:
+                        rest[i] = (axis, a, b, rank)
+                    break
+                rank -= n
+        todo = rest
+    return found
+
+
 def insert_stream(points: list[tuple[float, ...]], n: int) -> SplitTree:
     """The same rules in order of arrival, for samples on the driver: a leaf splits when it holds 2 * rows / n rows."""
     axes = len(points[0])
