@@ -168,3 +168,23 @@ def test_the_null_filter_evaluates_no_dimension_again(spark, tmp_path):
     w = WORKLOADS["anti5"]
     plan = with_values(w.load(spark, str(tmp_path)), w.spec)._jdf.queryExecution().optimizedPlan().toString()
     assert plan.count("1103515245") == 2  # as often as the generator's own SQL names it, a square, not once a dimension
+
+
+def test_exact_medians_hold_no_values(spark):
+    """Ranks by counting, on values spread over many magnitudes and with many ties; the plan has no percentile."""
+    from paretoscope.plans import tree as tree_module
+
+    values = [1e-300, 2e-300, 5e-324, 0.0, 1e-9, 1e-9, 1e-9, 0.25, 0.25, 1.0, 1e300, -1.7e308, 1.7e308] * 3 + [float(i) for i in range(40)]
+    own = spark.createDataFrame([(1 if i % 3 else 2, v) for i, v in enumerate(values)], "__leaf int, c double")
+    for leaf in (1, 2):
+        mine = sorted(v for i, v in enumerate(values) if (1 if i % 3 else 2) == leaf)
+        for rank in (0, (len(mine) - 1) // 2, len(mine) - 1):
+            assert tree_module._medians(own, [F.col("c")], {leaf: (0, mine[0], mine[-1], rank)}) == {leaf: mine[rank]}
+
+
+def test_pruning_curve_is_of_the_tables_rows(spark):
+    from paretoscope.functions import pruning
+
+    got = spark.createDataFrame([(r[0],) for r in pruning.pruning_curve()], "x double").select("x", *pruning.curve_columns(F.col("x"))).collect()
+    for row, want in zip(got, pruning.pruning_curve(), strict=True):
+        assert all(math.isclose(a, b, abs_tol=1e-9) for a, b in zip(row, want, strict=True))
