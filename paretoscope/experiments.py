@@ -8,6 +8,7 @@ from __future__ import annotations
 
 import math
 from concurrent.futures import ThreadPoolExecutor
+from functools import partial
 from itertools import combinations
 
 from pyspark import inheritable_thread_target
@@ -27,6 +28,8 @@ SHOWN = (
 )
 SCHEMES = ("random", "grid_dynamic", "angle_dynamic")
 COUNTS = (10, 20, 30, 40, 50)
+#: Runs at once.
+AT_ONCE = 3
 #: Repetitions of a timed run.
 TIMES = 10
 
@@ -43,14 +46,21 @@ def _all(runs: list[DataFrame]) -> DataFrame:
     return out
 
 
+def _at_once(spark: SparkSession, runs: list) -> DataFrame:
+    """The runs' measures, some runs at a time: partitions' times are of CPU, so that runs beside each other don't add to them."""
+    with ThreadPoolExecutor(AT_ONCE) as pool:
+        return _all(list(pool.map(inheritable_thread_target(spark)(lambda run: run()), runs)))
+
+
 def distributions(spark: SparkSession, sf_dir: str, local: str = "bbs", n: int = 20) -> DataFrame:
     """Three distributions, and a thin form of one, by three schemes."""
-    return _all([_run(WORKLOADS[w].load(spark, sf_dir), w, s, n, local) for w in ("unif3", "cor3", "anti3", "anti_thin3") for s in SCHEMES])
+    return _at_once(spark, [partial(_run, WORKLOADS[w].load(spark, sf_dir), w, s, n, local) for w in ("unif3", "cor3", "anti3", "anti_thin3") for s in SCHEMES])
 
 
 def cardinality(spark: SparkSession, sf_dir: str, times: tuple[int, ...] = (1, 5, 10), local: str = "bbs", n: int = 20) -> DataFrame:
     """Anticorrelated data at growing sizes: the table's keys, and as many new ones again and again."""
-    return _all([_run(enlarged(spark, sf_dir, "anti3", k), "anti3", s, n, local).withColumn("times", F.lit(k)) for k in times for s in SCHEMES])
+    one = lambda k, s: _run(enlarged(spark, sf_dir, "anti3", k), "anti3", s, n, local).withColumn("times", F.lit(k))
+    return _at_once(spark, [partial(one, k, s) for k in times for s in SCHEMES])
 
 
 def dimensionality(spark: SparkSession, sf_dir: str, dims: tuple[int, ...] = (3, 4, 5, 6, 7), n: int = 20) -> DataFrame:
@@ -61,7 +71,7 @@ def dimensionality(spark: SparkSession, sf_dir: str, dims: tuple[int, ...] = (3,
 def partitions(spark: SparkSession, sf_dir: str, name: str = "anti5", counts: tuple[int, ...] = COUNTS) -> DataFrame:
     """Growing numbers of partitions; name='real5' gives the real-data experiment."""
     df = WORKLOADS[name].load(spark, sf_dir)
-    return _all([_run(df, name, s, n, "sfs") for n in counts for s in SCHEMES])
+    return _at_once(spark, [partial(_run, df, name, s, n, "sfs") for n in counts for s in SCHEMES])
 
 
 def gains(runs: DataFrame) -> DataFrame:
@@ -89,8 +99,6 @@ def subspaces(spark: SparkSession, sf_dir: str, name: str = "real5", size: int =
 
 #: Fixed boundaries: keys dealt in turn, a uniform grid, equal-volume angles.
 FIXED = ("turn", "grid", "angle")
-#: Runs at once of those that only count.
-AT_ONCE = 3
 
 
 def cell(name: str, scheme: str, n: int):
