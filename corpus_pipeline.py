@@ -47,8 +47,8 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without passages that stand elsewhere too; those with no word left go."""
-    return suffix.deduplicated(docs).where(F.col("text").rlike(r"[^\x20\x09-\x0D]"))
+    """Documents without passages (400 bytes, or 50 words) that stand elsewhere too; those with no word left go."""
+    return suffix.deduplicated(docs, words=True).where(F.col("text").rlike(r"[^\x20\x09-\x0D]"))
 
 
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -88,16 +88,21 @@ def word_hashes(words: pa.Array) -> np.ndarray:
     return h
 
 
-def shingle_sets(texts: pa.Array, width: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
-    """Sorted distinct shingle hashes of all texts one after another, and each text's number of them."""
-    split = pc.ascii_split_whitespace(pc.ascii_lower(plain_texts(texts)))
+def hashed_words(texts: pa.Array) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Hashes of the words of all plain texts one after another, each word's text, and each text's number of words."""
+    split = pc.ascii_split_whitespace(texts)
     flat = split.flatten()
     row = np.repeat(np.arange(len(texts)), pc.list_value_length(split).to_numpy(zero_copy_only=False))
     real = pc.not_equal(pc.binary_length(flat), 0).to_numpy(zero_copy_only=False)
     words = flat.dictionary_encode()
     h = word_hashes(words.dictionary)[words.indices.to_numpy(zero_copy_only=False)][real] if len(flat) else np.zeros(0, np.uint64)
     row = row[real]
-    n = np.bincount(row, minlength=len(texts))
+    return h, row, np.bincount(row, minlength=len(texts))
+
+
+def shingle_sets(texts: pa.Array, width: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
+    """Sorted distinct shingle hashes of all texts one after another, and each text's number of them."""
+    h, row, n = hashed_words(pc.ascii_lower(plain_texts(texts)))
     if not len(h):
         return h, n
     # shingles start at each word with width - 1 words of its text after it; short texts have one of all their words

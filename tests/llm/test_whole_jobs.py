@@ -4,6 +4,7 @@ import re
 
 import duckdb
 import numpy as np
+import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
@@ -317,3 +318,43 @@ def test_pipeline_of_an_empty_table(spark):
     for name, stage in corpus_pipeline.STAGES:
         docs = corpus_pipeline.materialize(stage(spark, docs, ""), "stage")
         assert docs.count() == 0, name
+
+
+def without_repeats(texts):
+    """Texts without what repeated strings of 400 bytes, or of 50 words, cover, by counting all of them."""
+    raws = [t.encode() for t in texts]
+    places = [[m.span() for m in re.finditer(rb"[^\x20\x09-\x0D]+", r)] for r in raws]
+    words = [[r[a:b] for a, b in p] for r, p in zip(raws, places)]
+    count, out = {}, []
+    for r, w in zip(raws, words):
+        for s in [r[i : i + 400] for i in range(len(r) - 399)] + [tuple(w[i : i + 50]) for i in range(len(w) - 49)]:
+            count[s] = count.get(s, 0) + 1
+    for r, w, p in zip(raws, words, places):
+        gone = np.zeros(len(r), bool)
+        for i in range(len(r) - 399):
+            gone[i : i + 400] |= count[r[i : i + 400]] > 1
+        for i in range(len(w) - 49):
+            gone[p[i][0] : p[i + 49][1]] |= count[tuple(w[i : i + 50])] > 1
+        out.append(np.frombuffer(r, np.uint8)[~gone].tobytes().decode("utf-8", "ignore"))
+    return out
+
+
+@pytest.mark.parametrize("block, most", [(16_384, 60_000), (0.4, 60_000), (16_384, 60), (2, 40)])
+def test_pipeline_removes_passages_of_over_50_words(spark, monkeypatch, block, most):
+    rng = np.random.default_rng(12)
+    prose = lambda n, least=2: [("é" if x % 9 == 0 else "") + "".join(rng.choice(list("abcdefgh"), least + x % 4)) for x in rng.integers(0, 99, n)]
+    short, long, wide, few = prose(55), prose(49), prose(120), prose(45, 9)
+    assert len(" ".join(short).encode()) < 400 and len(" ".join(long).encode()) < 400 < len(" ".join(few).encode())
+    texts = [" ".join(prose(30) + short + prose(20)) for _ in range(3)]
+    texts += [" ".join(prose(30)) + "\n\n" + "\n".join(short) + "\t" + " ".join(prose(5)), "\n " + "  ".join(short[:52]) + " "]
+    texts += [" ".join(prose(10) + x + prose(10)) for x in (long, long, few, few, wide, wide[:70], wide[60:], wide[40:95])]
+    texts += [" ".join(short)] * 2 + [" ".join(prose(80)), "da " * 75, "da\n" * 75, "", " \n"]
+    monkeypatch.setattr(suffix, "BLOCK", block)
+    monkeypatch.setattr(suffix, "SORTED", most)
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").repartition(3)
+    want = without_repeats(texts)
+    assert want[5] == texts[5] and all(" ".join(short) not in " ".join(t.split()) for t in want)
+    got = {r.doc_id: r.text for r in suffix.deduplicated(docs, words=True).collect()}
+    assert {k: " ".join(t.split()) for k, t in got.items()} == {k: " ".join(t.split()) for k, t in enumerate(want)}
+    kept = {r.doc_id: r.text for r in corpus_pipeline.passages(spark, docs, "").collect()}
+    assert kept == {k: t for k, t in got.items() if t.split()}
