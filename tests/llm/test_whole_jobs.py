@@ -1,5 +1,6 @@
 """Cases that a bounded form of an operator gets wrong."""
 
+import hashlib
 import re
 
 import duckdb
@@ -358,3 +359,33 @@ def test_pipeline_removes_passages_of_over_50_words(spark, monkeypatch, block, m
     assert {k: " ".join(t.split()) for k, t in got.items()} == {k: " ".join(t.split()) for k, t in enumerate(want)}
     kept = {r.doc_id: r.text for r in corpus_pipeline.passages(spark, docs, "").collect()}
     assert kept == {k: t for k, t in got.items() if t.split()}
+
+
+@pytest.mark.parametrize("room", [1_000_000, 3_000])
+def test_op10_tells_passages_of_over_50_words(spark, tmp_path, monkeypatch, room):
+    monkeypatch.setattr(suffix, "ROOM", room)
+    rng = np.random.default_rng(14)
+    prose = lambda n, least=2: ["".join(rng.choice(list("abcdefgh"), least + x % 4)) for x in rng.integers(0, 99, n)]
+    short, long = prose(60), prose(55, 9)
+    assert len(" ".join(short)) < 400 < len(" ".join(long))
+    texts = [" ".join(prose(30) + x + prose(20)) for x in (short, short, long, long)] + [" ".join(prose(20)) + "\n" + "\n ".join(short)]
+    texts += [" ".join(short)] * 2 + [" ".join(long + prose(30, 9))] * 2 + [" ".join(prose(90)), " ".join(prose(12)) + " \n é", "", None]
+    rows = [*enumerate(texts), (None, texts[0]), (0, texts[1]), (0, texts[1])]
+    spark.createDataFrame(rows, "doc_id long, text string").repartition(3).write.parquet(f"{tmp_path}/documents.parquet")
+    found = suffix.op10(spark, str(tmp_path))
+    got = found.collect()
+    assert found.columns == ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "has_repeats", "n_passages", "text"]
+    raws = [(t or "").encode() for _, t in rows]
+    count, want = {}, []
+    for r in raws:
+        for i in range(len(r) - 399):
+            count[r[i : i + 400]] = count.get(r[i : i + 400], 0) + 1
+    for (k, t), r, left in zip(rows, raws, without_repeats([t or "" for _, t in rows])):
+        gone = np.zeros(len(r), bool)
+        for i in range(len(r) - 399):
+            gone[i : i + 400] |= count[r[i : i + 400]] > 1
+        kept = np.frombuffer(r, np.uint8)[~gone].tobytes()
+        spans = int((gone & ~np.append(False, gone[:-1])).sum()) if len(r) else 0
+        want.append((k, len(r), int(gone.sum()), spans, hashlib.sha256(kept).hexdigest(), bool(gone.any()), None if t is None else left))
+    assert sorted(map(str, ((r.doc_id, r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256, r.has_repeats, r.text) for r in got))) == sorted(map(str, want))
+    assert {r.doc_id: r.n_passages for r in got if r.doc_id} == {k: int(k < 9) for k in range(1, len(texts))}
