@@ -74,13 +74,16 @@ def word_hashes(words: pa.Array) -> np.ndarray:
     size = pc.binary_length(raw).to_numpy(zero_copy_only=False).astype(np.int64)
     if not len(size):
         return np.zeros(0, np.uint64)
-    data = np.frombuffer(b"".join(raw.to_pylist()) + bytes(8), np.uint8)
-    start = np.cumsum(size) - size
+    start = np.frombuffer(raw.buffers()[1], np.int64)[raw.offset : raw.offset + len(size)]
+    data = (raw.buffers()[2] or pa.py_buffer(b"")).slice(int(start[0]), int(size.sum())).to_pybytes() + bytes(8)
+    start = start - start[0]
+    # eight bytes from each place on
+    data = np.ndarray(len(data) - 7, "<u8", data, strides=(1,))
     h = mix(size.astype(np.uint64) + _M3)
     todo = np.arange(len(size))
     at = 0
     while len(todo := todo[size[todo] > at]):
-        piece = data[start[todo][:, None] + at + np.arange(8)].copy().view("<u8")[:, 0]
+        piece = data[start[todo] + at]
         left = np.minimum(size[todo] - at, 8).astype(np.uint64)
         piece &= np.where(left >= 8, np.uint64(0xFFFFFFFFFFFFFFFF), (np.uint64(1) << (left % np.uint64(8) * np.uint64(8))) - np.uint64(1))
         h[todo] = mix(h[todo] * _M3 ^ piece)

@@ -5,6 +5,7 @@ import re
 
 import duckdb
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -389,3 +390,67 @@ def test_op10_tells_passages_of_over_50_words(spark, tmp_path, monkeypatch, room
         want.append((k, len(r), int(gone.sum()), spans, hashlib.sha256(kept).hexdigest(), bool(gone.any()), None if t is None else left))
     assert sorted(map(str, ((r.doc_id, r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256, r.has_repeats, r.text) for r in got))) == sorted(map(str, want))
     assert {r.doc_id: r.n_passages for r in got if r.doc_id} == {k: int(k < 9) for k in range(1, len(texts))}
+
+
+class Dealt:
+    """Stands for a table of runs that is dealt already: gives the function that a task runs."""
+
+    columns = sparkSession = conf = property(lambda self: self)
+    get = staticmethod(lambda name: "1")
+    repartition = sortWithinPartitions = lambda self, *_: self
+    mapInArrow = staticmethod(lambda func, kinds: func)
+
+
+def runs_of(rows):
+    """A batch of (key, part, parts, mark, first, text)."""
+    key, part, parts, mark, first, text = zip(*rows)
+    starts = [len(t) - suffix.LENGTH + 1 for t in text]
+    kinds = {"key": pa.int64(), "part": pa.int32(), "parts": pa.int32(), "mark": pa.int64(), "first": pa.int64(), "starts": pa.int32(), "text": pa.binary()}
+    return pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in zip((key, part, parts, mark, first, starts, text), kinds.values())], list(kinds))
+
+
+def test_op10_sorts_runs_of_one_text_once(monkeypatch):
+    rng = np.random.default_rng(15)
+    text, other = (rng.choice(np.frombuffer(b"abcdefgh ", np.uint8), 450).tobytes() for _ in range(2))
+    longer = b"xy" + text + b"z"
+    sorted_starts = []
+    order = suffix.two_stage
+    monkeypatch.setattr(suffix, "two_stage", lambda data, starts: sorted_starts.append(len(starts)) or order(data, starts))
+    rows = [(1, 0, 1, k, 10 * k, text) for k in range(40)] + [(1, 0, 1, 40, 7, longer), (2, 0, 1, 41, 0, other), (2, 0, 1, 42, 5, other[:420]), (2, 0, 1, 41, 900, other)]
+    whole = runs_of(rows)
+    got = []
+    for out in suffix.repeated(Dealt())(iter([whole.slice(k, 9) for k in range(0, len(rows), 9)])):
+        got += [tuple(r.values()) for r in out.to_pylist()]
+    want = [(k, 10 * k, 10 * k + 50, None, None) for k in range(40)] + [(40, 9, 59, None, None), (41, 0, 50, None, None), (42, 5, 25, None, None), (41, 900, 950, None, None)]
+    assert sorted(got) == sorted(want)
+    assert sum(sorted_starts) == 51 + 54 + 51 + 21  # 41 runs of text or around it made 2,094 starts before
+
+
+@pytest.mark.parametrize("most, room, step", [(60_000, 1_000_000, 7), (120, 1_000_000, 1), (60_000, 1_500, 5), (1, 1, 50)])
+def test_portions_hold_whole_parts_of_keys(most, room, step):
+    rng = np.random.default_rng(16)
+    texts = [rng.choice(np.frombuffer(b"abcdefgh ", np.uint8), 400 + 15 * k).tobytes() for k in range(4)]
+    rows = [(key, part, 3, 100 * key + k, k, texts[int(rng.integers(0, 4))]) for key in range(8) for part in range(3) for k in range(int(rng.integers(1, 9)))]
+    rows += [(9, 0, 1, 900, 0, texts[0]), *((10, 0, 1, k, 0, texts[1]) for k in range(30)), (11, 0, 1, 1, 1, texts[1])]
+    whole = runs_of(rows)
+    met, sizes = [], []
+    for part, one, kind in suffix.portions(iter([whole.slice(k, step) for k in range(0, len(rows), step)]), most, room):
+        found = part.to_pylist()
+        texts_of = [found[i]["text"] for i in one.tolist()]
+        assert len(set(texts_of)) == len(texts_of) and [texts_of[k] for k in kind.tolist()] == [r["text"] for r in found]
+        assert len({(r["key"], r["part"]) for r in found}) == 1 or (sum(len(t) - 399 for t in texts_of) <= most and sum(map(len, texts_of)) <= room)
+        met.append({(r["key"], r["part"]) for r in found})
+        sizes.append(len(found))
+    alone = [r for r in rows if r[2] == 1 and r[0] in (9, 11)]  # parts of one run may be left out
+    assert len(rows) - len(alone) <= sum(sizes) <= len(rows) and len(set().union(*met)) == sum(map(len, met))
+
+
+@pytest.mark.parametrize("width, least", [(301, 1), (35, 4), (5, 300), (2, 3)])
+def test_window_minima_take_the_first_of_the_least(width, least):
+    rng = np.random.default_rng(width)
+    for n in (width, width + 1, 3 * width, 1_000 + width):
+        values = rng.integers(0, least + 1, n).astype(np.uint64) << np.uint64(40)
+        values[rng.integers(0, n, n // 4)] = np.uint64(2**64 - 1)
+        low, place = suffix.window_minima(values, width)
+        want = [i + int(values[i : i + width].argmin()) for i in range(n - width + 1)]
+        assert place.tolist() == want and low.tolist() == values[want].tolist()
